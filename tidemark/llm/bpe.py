@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import base64
 import re
+import struct
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -82,17 +83,25 @@ def tokenizer_json(path: str = RANKS, pattern: str | None = None) -> str:
     return made.to_str()
 
 
+def _packed(ids: list[int]) -> bytes:
+    return struct.pack(f"<{len(ids)}I", *ids)
+
+
 class Coder:
     """Encodes texts with a tokenizer; pieces between spaces are looked up before they are encoded."""
 
     def __init__(self, tokenizer: Tokenizer):
         tokenizer.encode_special_tokens = True  # the strings of special tokens are ordinary text
-        self.tokenizer = tokenizer
+        self.tokenizer, self.model = tokenizer, tokenizer.model
+        self.characters = dict(enumerate(byte_characters()))
         self.heads = _Memo(self.piece, "", None)
         self.tails = _Memo(self.piece, " ", self.heads)
 
     def piece(self, text: str) -> bytes:
-        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        if _LETTERS.issuperset(text.removeprefix(" ")) and text != " ":  # one match of the split pattern: straight to the merges
+            spelled = text.encode().decode("latin-1").translate(self.characters)
+            return _packed([t.id for t in self.model.tokenize(spelled)])
+        return _packed(self.tokenizer.encode(text, add_special_tokens=False).ids)
 
     def ids(self, text: str) -> bytes:
         """The ids of a whole text, as little-endian unsigned 32-bit integers."""

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tidemark.llm import bpe, licenses, media, mixing, token_store
+from tidemark.llm import bpe, licenses, media, mixing, simhash, substrings, token_store
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -16,6 +16,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_pareto_mix": mixing.op3_pareto_mix,
         "op4_license_scan": licenses.op4_license_scan,
         "op5_media": media.op5_media,
+        "op6_simhash": simhash.op6_simhash,
+        "op9_substrings": substrings.op9_substrings,
     }
 
 
