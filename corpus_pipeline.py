@@ -11,10 +11,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tidemark.llm import bpe, mixing
+from tidemark.llm import bpe, mixing, quality, simhash, substrings
 from tidemark.llm.common import scratch_dir, table
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
+    ("quality", quality.pipeline_quality),
+    ("near_duplicates", simhash.pipeline_near_duplicates),
+    ("substrings", substrings.pipeline_substrings),
     ("mix", mixing.pipeline_mix),
     ("tokens", bpe.pipeline_encode),
 ]

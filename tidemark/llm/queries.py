@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tidemark.llm import bpe, licenses, media, mixing, simhash, substrings, token_store
+from tidemark.llm import bpe, chat, licenses, media, mixing, quality, simhash, substrings, token_store
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -17,9 +17,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_license_scan": licenses.op4_license_scan,
         "op5_media": media.op5_media,
         "op6_simhash": simhash.op6_simhash,
+        "op7_chat": chat.op7_chat,
         "op9_substrings": substrings.op9_substrings,
+        "op10_quality": quality.op10_quality,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_pareto_mix": mixing.ORACLE_MIX.format(documents="documents")}
+    return {"op3_pareto_mix": mixing.ORACLE_MIX.format(documents="documents"), "op10_quality": quality.oracle()}
