@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from tidemark.llm.common import documents, schema_plus, shuffle_partitions, slices, texts_of
 
 BLOCK, WINDOW = 25, 50
-FLUSH_WORDS, LAST = 1 << 21, (1 << 63) - 1
+FLUSH_WORDS, LAST = 1 << 20, (1 << 63) - 1
 #: Odd multipliers for digests of words and of windows.
 _BYTE, _WORD, _SECOND = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F
 _LONG_WORD = 1 << 16
@@ -282,22 +282,25 @@ def _gather(batches: Iterator[pa.RecordBatch], kind: str, decide) -> Iterator[pa
                 yield from out(s["id"], s["tag"], s["lo"], s["hi"])
             if row["keys"]:
                 parts.append(_unpack(row, kind))
-    if parts:
-        keys, ids, tags, place, marks = (np.concatenate(c) for c in zip(*parts))
-        parts.clear()
-        order = np.argsort(keys, kind="stable")
-        sorted_ = keys[order]
-        starts = np.concatenate([[0], np.flatnonzero(sorted_[1:] != sorted_[:-1]) + 1])
-        del sorted_
-        size = np.diff(np.concatenate([starts, [len(order)]]))
-        ids_ = ids[order]
-        picked = decide(starts, size, ids_, marks[order])
-        chosen = order[picked]
+    if not parts:
+        return
+    keys, ids, tags, place, marks = (np.concatenate(c) for c in zip(*parts))
+    parts.clear()
+    for quarter in range(4):  # a part of the digests at a time needs a part of the memory
+        of = np.flatnonzero(keys & keys.dtype.type(3) == quarter)
+        if not len(of):
+            continue
+        of = of[np.argsort(keys[of], kind="stable")]
+        starts = np.concatenate([[0], np.flatnonzero(np.diff(keys[of])) + 1])
+        picked = decide(starts, np.diff(np.concatenate([starts, [len(of)]])), ids[of], marks[of])
+        chosen = of[picked]
         chosen = chosen[np.lexsort((place[chosen], tags[chosen], ids[chosen]))]
+        if not len(chosen):
+            continue
         # Places of one document that follow each other go as one span.
-        who = np.concatenate([[0], np.cumsum((np.diff(ids[chosen]) != 0) | (np.diff(tags[chosen]) != 0))]) if len(chosen) else chosen
+        who = np.concatenate([[0], np.cumsum((np.diff(ids[chosen]) != 0) | (np.diff(tags[chosen]) != 0))])
         _, lo, hi = _runs(who, place[chosen])
-        edge = np.flatnonzero(np.concatenate([[True], (np.diff(who) != 0) | (np.diff(place[chosen]) > 1)])) if len(chosen) else chosen
+        edge = np.flatnonzero(np.concatenate([[True], (np.diff(who) != 0) | (np.diff(place[chosen]) > 1)]))
         yield from out(ids[chosen][edge], tags[chosen][edge], lo, hi)
 
 
