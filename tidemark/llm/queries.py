@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tidemark.llm import bpe, chat, licenses, media, mixing, quality, simhash, substrings, token_store
+from tidemark.llm import bpe, chat, licenses, media, mixing, quality, simhash, substrings, token_store, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -18,6 +18,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_media": media.op5_media,
         "op6_simhash": simhash.op6_simhash,
         "op7_chat": chat.op7_chat,
+        "op8_toxicity": toxicity.op8_toxicity,
         "op9_substrings": substrings.op9_substrings,
         "op10_quality": quality.op10_quality,
     }
