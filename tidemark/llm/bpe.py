@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from tokenizers import Regex, Tokenizer, decoders, models, pre_tokenizers
 
-from tidemark.llm.common import documents, schema_with, slices, texts_of, with_column
+from tidemark.llm.common import documents, schema_plus, schema_with, slices, texts_of, with_column
 
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 
@@ -219,10 +219,24 @@ def decode(df: DataFrame, definition: str, ids: str = "ids", out: str = "decoded
     return df.mapInArrow(run, shape)
 
 
+def round_trip(df: DataFrame, definition: str, text: str = "text") -> DataFrame:
+    """`encode` and `decode` in one pass: adds `ids` and `decoded` in place of the text, with one Python worker a task instead of two."""
+    shape = schema_plus(df.schema, {"ids": "binary", "decoded": "binary"}, drop=text)
+    sent = df.sparkSession.sparkContext.broadcast(definition)  # one vocabulary: a few MB at any input size
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        code, back = coder(sent.value), byte_table(sent.value)
+        for batch in slices(batches, text, 4 << 20):
+            made = [code.ids(t) for t in texts_of(batch, text)]
+            batch = with_column(batch, "ids", pa.array(made, pa.binary()))
+            yield with_column(batch, "decoded", pa.array([back.join(b) for b in made], pa.binary())).select(shape.names)
+
+    return df.mapInArrow(run, shape)
+
+
 def op1_byte_bpe(spark: SparkSession, sf_dir: str, ranks: str = RANKS) -> DataFrame:
     """Every whole text encoded by the rank file and decoded again, with digests of both."""
-    definition = tokenizer_json(ranks)
-    coded = decode(encode(documents(spark, sf_dir, "doc_id", "text"), definition), definition)
+    coded = round_trip(documents(spark, sf_dir, "doc_id", "text"), tokenizer_json(ranks))
     return coded.select(
         "doc_id", F.floor(F.length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256")
     )
@@ -230,9 +244,8 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str, ranks: str = RANKS) -> DataFr
 
 def pipeline_encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The last stage: doc_id, the number of ids, the ids, and whether decoding gives the text back."""
-    definition = tokenizer_json(RANKS)
     kept = docs.select("doc_id", "lang", "source", F.coalesce("text", F.lit("")).alias("text"))
-    coded = decode(encode(kept.withColumn("text_sha256", F.sha2(F.encode("text", "UTF-8"), 256)), definition), definition)
+    coded = round_trip(kept.withColumn("text_sha256", F.sha2(F.encode("text", "UTF-8"), 256)), tokenizer_json(RANKS))
     return coded.select(
         "doc_id", "lang", "source", F.floor(F.length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), "ids",
         (F.sha2("decoded", 256) == F.col("text_sha256")).alias("round_trip"),

@@ -44,7 +44,7 @@ def _power(base: int, n: int) -> np.ndarray:
     """base ** 0 ... base ** (n - 1), modulo 2 ** 64."""
     have = _powers.get(base)
     if have is None or len(have) < n:
-        size = 1 << max(20, (n - 1).bit_length())
+        size = 1 << max(16, (n - 1).bit_length())
         have = np.ones(size, np.uint64)
         have[1:] = base
         have = _powers[base] = np.multiply.accumulate(have)
@@ -71,7 +71,7 @@ def word_digests(words: list[bytes]) -> np.ndarray:
         while part:
             # Bounded bytes at a time, whatever the words' lengths.
             ends = np.cumsum(np.fromiter(map(len, part), np.int64, len(part)) + 1)
-            n = max(1, int(np.searchsorted(ends, 1 << 22, "right")))
+            n = max(1, int(np.searchsorted(ends, 1 << 20, "right")))
             raw = np.frombuffer(b" ".join(part[:n]), np.uint8)
             stops = ends[:n] - 1
             starts = np.concatenate([[0], ends[: n - 1]])
@@ -321,7 +321,7 @@ def repeats(docs: DataFrame, spread: DataFrame, buckets: int) -> DataFrame:
 
     def probes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         flush, turn = _Flush(), TaskContext.get().partitionId()
-        for batch in slices(batches, "text", 1 << 22):
+        for batch in slices(batches, "text", 1 << 21):
             flush.add(batch.column(0).to_pylist(), batch.column(1).to_pylist(), texts_of(batch))
             if flush.words >= FLUSH_WORDS:
                 if (made := _probe(flush, buckets, turn)) is not None:
@@ -332,7 +332,7 @@ def repeats(docs: DataFrame, spread: DataFrame, buckets: int) -> DataFrame:
 
     def windows(batches):
         flush, turn = _Flush(), TaskContext.get().partitionId()
-        for batch in slices(batches, "text", 1 << 22):
+        for batch in slices(batches, "text", 1 << 21):
             spans = []
             for s in batch.column(3).to_pylist():
                 spans.append(np.asarray(s, "<i8").view([("lo", "<i4"), ("hi", "<i4")]))
@@ -391,7 +391,7 @@ def dedup(df: DataFrame, buckets: int | None = None) -> DataFrame:
         return len(words), len(words) - len(kept), hashlib.sha256(b" ".join(kept)).hexdigest(), b"".join(pieces).decode("utf-8", "surrogatepass")
 
     def run(batches):
-        for batch in slices(batches, "text"):
+        for batch in slices(batches, "text", 1 << 22):
             rows = [one(t, s) for t, s in zip(texts_of(batch), batch.column(batch.schema.get_field_index("spans")).to_pylist())]
             columns = {n: batch.column(batch.schema.get_field_index(n)) for n in shape.names if n not in kept_type}
             columns |= {n: pa.array([r[k] for r in rows], t) for k, (n, t) in enumerate(kept_type.items())}
