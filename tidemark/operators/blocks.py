@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tidemark.config import EngineConfig
@@ -95,8 +95,8 @@ def pad_uploads(df: DataFrame, owner: str, slot: str, size: int, row_id: str, ow
     grid = (owners.select(owner, slot).distinct() if owners is not None else counts.select(owner, slot)).unionByName(counts.select(owner, slot)).distinct().join(slots, slot)
     grid = grid.join(counts, [owner, slot], "left").fillna(0, ["count"])
     w = _window([owner]).orderBy("_n")
-    before = F.coalesce(F.sum("count").over(w.rowsBetween(-(1 << 62), -1)), F.lit(0))
-    grid = grid.withColumn("_before", before).withColumn("_shift", F.max(F.col("_n") * size - F.col("_before")).over(w.rowsBetween(-(1 << 62), 0)))
+    before = F.coalesce(F.sum("count").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    grid = grid.withColumn("_before", before).withColumn("_shift", F.max(F.col("_n") * size - F.col("_before")).over(w.rowsBetween(Window.unboundedPreceding, 0)))
     placed = real.withColumn("_at", F.row_number().over(_window([owner, slot]).orderBy(row_id)) - 1).join(grid.select(owner, slot, "_before", "_shift"), [owner, slot])
     placed = placed.withColumn("_n", F.floor((F.col("_before") + F.col("_at") + F.col("_shift")) / size)).select(owner, "_n", row_id, F.lit(True).alias("is_real"))
     wanted = grid.select(owner, "_n").unionByName(placed.select(owner, "_n")).distinct()
@@ -105,9 +105,7 @@ def pad_uploads(df: DataFrame, owner: str, slot: str, size: int, row_id: str, ow
     return placed.unionByName(fill).join(slots, "_n", "left").select(owner, slot, F.col("_n").alias("slot_no"), row_id, "is_real")
 
 
-def _window(keys):
-    from pyspark.sql import Window
-
+def _window(keys: list[str]):
     return Window.partitionBy(*keys)
 
 

@@ -56,7 +56,7 @@ def full_domain(parts: list[tuple[list[str], DataFrame]], method: str = "product
         for g, df in clean:
             sums = now.groupBy(*g).agg(F.sum("est").alias("s")).join(df, g).select(*g, F.when(F.col("s") > 0, F.col("w") / F.col("s")).otherwise(0.0).alias("f"))
             now = now.join(sums, g).select(*have, (F.col("est") * F.col("f")).alias("est"))
-        if k % 4 == 3:
+        if k % 2:
             now = now.checkpoint()
     return now
 

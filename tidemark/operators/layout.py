@@ -93,7 +93,7 @@ def stitch_bins(heads: DataFrame, patched: DataFrame) -> DataFrame:
 def oblivious_sort(df: DataFrame, key: str, network: str = "bitonic") -> DataFrame:
     """df in ascending order of `key` as (place, key), by a bitonic network whose comparisons do not depend on the data.
 
-    Every round joins each place with its partner. For small inputs: log2(n) * (log2(n) + 1) / 2 rounds.
+    Every round groups each place with its partner. For small inputs: log2(n) * (log2(n) + 1) / 2 rounds.
     """
     if network != "bitonic":
         raise ValueError(network)
@@ -103,19 +103,18 @@ def oblivious_sort(df: DataFrame, key: str, network: str = "bitonic") -> DataFra
     spark, kind = df.sparkSession, dict(df.dtypes)[key]
     pad = spark.range(n, size).select(F.lit(None).cast(kind).alias(key), F.col("id").cast("int").alias("place"))
     # Nulls are the padding and stand last.
-    now = rows.select(key, F.col("place").cast("int").alias("place")).unionByName(pad).checkpoint()
+    now = rows.select(key, F.col("place").cast("int").alias("place")).unionByName(pad)
+    now = now.select("place", F.struct(F.col(key).isNull().alias("last"), F.col(key).alias("key")).alias("item")).checkpoint()
     k = 2
     while k <= size:
         j = k // 2
         while j:
-            other = now.select(F.col(key).alias("_o"), F.col("place").alias("_p"))
-            met = now.join(other, F.col("place").bitwiseXOR(F.lit(j)) == F.col("_p"))
-            up = F.col("place").bitwiseAND(F.lit(k)) == 0
-            low = F.col("place").bitwiseAND(F.lit(j)) == 0
-            less = F.coalesce(F.least(key, "_o"), key, "_o")
-            more = F.when(F.col(key).isNull() | F.col("_o").isNull(), F.lit(None)).otherwise(F.greatest(key, "_o"))
-            now = met.select(F.when(up == low, less).otherwise(more).alias(key), "place")
+            # Partners differ in one bit of their place: a pair is a group of two, and its order is known from the place alone.
+            pair = now.groupBy((F.col("place") - F.col("place").bitwiseAND(F.lit(j))).alias("p")).agg(F.min("item").alias("lo"), F.max("item").alias("hi"))
+            up = F.col("p").bitwiseAND(F.lit(k)) == 0
+            first, second = F.when(up, F.col("lo")).otherwise(F.col("hi")), F.when(up, F.col("hi")).otherwise(F.col("lo"))
+            now = pair.select(F.explode(F.array(F.struct(F.col("p").alias("place"), first.alias("item")), F.struct((F.col("p") + j).alias("place"), second.alias("item")))).alias("x")).select("x.*")
             j //= 2
         now = now.checkpoint()
         k *= 2
-    return now.where(F.col("place") < n)
+    return now.where(F.col("place") < n).select("place", F.col("item.key").alias(key))
