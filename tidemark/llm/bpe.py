@@ -26,14 +26,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from tokenizers import Regex, Tokenizer, decoders, models, pre_tokenizers
 
-from tidemark.llm.common import documents, schema_plus, schema_with, slices, texts_of, with_column
+from tidemark.llm.common import documents, in_workers, schema_plus, schema_with, slices, texts_of, with_column
 
 RANKS = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 
 #: A space before something other than a visible character, for which the quick cut is not valid.
 _ODD_SPACE = re.compile(r" (?!\S)")
 _CUT = re.compile(r" (?=\S)")
-_MEMO_WORDS, _MEMO_LENGTH = 500_000, 200
+_MEMO_LENGTH = 200
 _MARKS = ".,;:!?|#*$%&"
 _LETTERS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyzÀÁÂÃÄÅÆÇÈÉÊËÌÍÎÏÑÒÓÔÕÖØÙÚÛÜßàáâãäåæçèéêëìíîïñòóôõöøùúûüÿ")
 
@@ -90,12 +90,12 @@ def _packed(ids: list[int]) -> bytes:
 class Coder:
     """Encodes texts with a tokenizer; pieces between spaces are looked up before they are encoded."""
 
-    def __init__(self, tokenizer: Tokenizer):
+    def __init__(self, tokenizer: Tokenizer, memo: int = 150_000):
         tokenizer.encode_special_tokens = True  # the strings of special tokens are ordinary text
         self.tokenizer, self.model = tokenizer, tokenizer.model
         self.characters = dict(enumerate(byte_characters()))
-        self.heads = _Memo(self.piece, "", None)
-        self.tails = _Memo(self.piece, " ", self.heads)
+        self.heads = _Memo(self.piece, "", None, memo // 4)
+        self.tails = _Memo(self.piece, " ", self.heads, memo)
 
     def piece(self, text: str) -> bytes:
         if _LETTERS.issuperset(text.removeprefix(" ")) and text != " ":  # one match of the split pattern: straight to the merges
@@ -122,7 +122,8 @@ class Coder:
 class _Memo(dict):
     """Ids by piece, for pieces that stand after `before`; rare pieces are put together from their parts."""
 
-    def __init__(self, encode, before: str, inner: "_Memo | None"):
+    def __init__(self, encode, before: str, inner: "_Memo | None", most: int):
+        self.most = most
         self.encode, self.before, self.inner = encode, before, self if inner is None else inner
 
     def __missing__(self, piece: str) -> bytes:
@@ -135,15 +136,15 @@ class _Memo(dict):
             if 0 < i < len(piece) - 1 and not piece[i - 1].isspace() and not piece[i + 1].isspace():
                 return self[piece[:i]] + self.inner["\n"] + self.inner[piece[i + 1 :]]
         ids = self.encode(self.before + piece)
-        if len(piece) <= _MEMO_LENGTH and len(self) < _MEMO_WORDS:
+        if len(piece) <= _MEMO_LENGTH and len(self) < self.most:
             self[piece] = ids
         return ids
 
 
 @lru_cache(maxsize=2)
-def coder(definition: str) -> Coder:
-    """One for each Python worker; its memo lasts over batches and tasks."""
-    return Coder(Tokenizer.from_str(definition))
+def coder(definition: str, memo: int = 150_000) -> Coder:
+    """One for each Python worker; its memo of up to `memo` pieces lasts over batches and tasks."""
+    return Coder(Tokenizer.from_str(definition), memo)
 
 
 class ByteTable:
@@ -187,7 +188,7 @@ def encode(df: DataFrame, definition: str, text: str = "text", out: str = "ids",
             done = with_column(batch, out, pa.array([code.ids(t) for t in texts_of(batch, text)], pa.binary()))
             yield done.select(shape.names)
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 def encode_with_offsets(df: DataFrame, definition: str, text: str = "text", out: str = "tokens") -> DataFrame:
@@ -202,7 +203,7 @@ def encode_with_offsets(df: DataFrame, definition: str, text: str = "text", out:
             rows = [[{"id": i, "start": a, "end": b} for i, a, b in code.offsets(t)] for t in texts_of(batch, text)]
             yield with_column(batch, out, pa.array(rows, kind)).select(shape.names)
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 def decode(df: DataFrame, definition: str, ids: str = "ids", out: str = "decoded") -> DataFrame:
@@ -216,7 +217,7 @@ def decode(df: DataFrame, definition: str, ids: str = "ids", out: str = "decoded
             made = [back.join(b or b"") for b in batch.column(batch.schema.get_field_index(ids)).to_pylist()]
             yield with_column(batch, out, pa.array(made, pa.binary())).select(shape.names)
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 def round_trip(df: DataFrame, definition: str, text: str = "text") -> DataFrame:
@@ -231,7 +232,7 @@ def round_trip(df: DataFrame, definition: str, text: str = "text") -> DataFrame:
             batch = with_column(batch, "ids", pa.array(made, pa.binary()))
             yield with_column(batch, "decoded", pa.array([back.join(b) for b in made], pa.binary())).select(shape.names)
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 def op1_byte_bpe(spark: SparkSession, sf_dir: str, ranks: str = RANKS) -> DataFrame:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import schema_plus, shuffle_partitions, table
+from tidemark.llm.common import in_workers, schema_plus, shuffle_partitions, table
 
 PREFIX = 8
 Turn = tuple[str, str]
@@ -128,7 +128,7 @@ def format_turns(df: DataFrame, template: Callable[[list[Turn]], str] = render)
             if out:
                 yield _emit(out, kinds)
 
-    return rows.mapInArrow(run, shape)
+    return in_workers(rows, run, shape)
 
 
 _DIGEST = {"conv_id": "long", "n_turns": "long", "turns_sha256": "string", "loss_chars": "long", "loss_sha256": "string", "formatted_chars": "long", "rewrites": "boolean"}
@@ -166,7 +166,7 @@ def digests(formatted: DataFrame) -> DataFrame:
         if row is not None:
             yield _emit([close()], _DIGEST)
 
-    return formatted.mapInArrow(run, ", ".join(f"{k} {v}" for k, v in _DIGEST.items()))
+    return in_workers(formatted, run, ", ".join(f"{k} {v}" for k, v in _DIGEST.items()))
 
 
 def with_test_conversation(rows: DataFrame) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import os
 import tempfile
 import uuid
@@ -68,6 +70,20 @@ def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 8 << 20)
             yield batch.slice(start)
 
 
+def in_workers(df: DataFrame, run, shape) -> DataFrame:
+    """df.mapInArrow(run, shape), after which the worker gives back the memory that its allocators keep: it waits beside others for its next task."""
+
+    def tidy(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):  # not glibc
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+    return df.mapInArrow(tidy, shape)
+
+
 def texts_of(batch: pa.RecordBatch, column: str = "text") -> list[str]:
     return ["" if t is None else t for t in batch.column(batch.schema.get_field_index(column)).to_pylist()]
 

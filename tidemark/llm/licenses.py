@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, schema_with, slices, texts_of, with_column
+from tidemark.llm.common import documents, in_workers, schema_with, slices, texts_of, with_column
 
 #: Base phrases and their labels (fixed values of the contract).
 PHRASES = {"mit license": "mit", "apache license": "apache", "general public license": "gpl"}
@@ -112,7 +112,7 @@ def rarity(df: DataFrame, index: Index, text: str = "text") -> dict[bytes, float
                 n += 1
         yield pa.RecordBatch.from_pydict({"word": pa.array([b"", *counts], pa.binary()), "n": pa.array([n, *counts.values()], pa.int64())})
 
-    rows = df.select(text).mapInArrow(run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()
+    rows = in_workers(df.select(text), run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()
     seen = {bytes(r.word): r.n for r in rows}
     total = seen.pop(b"", 0)
     return {w: math.log((1 + total) / (1 + seen.get(w, 0))) for w in index.vocabulary}
@@ -148,7 +148,7 @@ def scan(df: DataFrame, index: Index | None = None, text: str = "text", out: str
             rows = [one(t, *sent.value) for t in texts_of(batch, text)]
             yield with_column(batch, out, pa.array(rows, _KIND)).select(shape.names)
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

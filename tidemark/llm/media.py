@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, schema_plus, schema_with, slices, texts_of, with_column
+from tidemark.llm.common import documents, in_workers, schema_plus, schema_with, slices, texts_of, with_column
 
 UNIT, WIDTH, HEIGHT, RATE = 64, 64, 16, 25
 FRAME = WIDTH * HEIGHT
@@ -179,7 +179,7 @@ def to_media(df: DataFrame, text: str = "text", out: str = "media") -> DataFrame
             made = pa.array([write_avi(payload_of(t)) for t in texts_of(batch, text)], pa.binary())
             yield with_column(batch, out, made).select(shape.names)
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 _CLIP = pa.list_(pa.struct([("clip", pa.int32()), ("start_s", pa.float64()), ("end_s", pa.float64()), ("frames", pa.int32())]))
@@ -207,7 +207,7 @@ def read_media(df: DataFrame, media: str = "media") -> DataFrame:
                 batch = with_column(batch, name, pa.array([r[k] for r in rows], kind))
             yield batch.select(shape.names)
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 def clips(df: DataFrame) -> DataFrame:

@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, schema_with, shuffle_partitions, slices, stored, texts_of, with_column
+from tidemark.llm.common import documents, in_workers, schema_with, shuffle_partitions, slices, stored, texts_of, with_column
 
 SHINGLE, RADIUS, SEED, REFERENCES = 3, 2, 42, 24
 
@@ -66,7 +66,7 @@ def fingerprints(df: DataFrame, text: str = "text", out: str = "fp") -> DataFram
             made = np.array([fingerprint(t) for t in texts_of(batch, text)], np.uint64).view(np.int64)
             yield with_column(batch, out, pa.array(made)).select(shape.names)
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 def _split(bits: list[int], parts: int) -> list[list[int]]:
@@ -190,7 +190,7 @@ def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
         if held is not None and len(held[0]):
             yield work(*held)
 
-    return spread.select("table", "key", "fp", "node").mapInArrow(run, "a long, b long")
+    return in_workers(spread.select("table", "key", "fp", "node"), run, "a long, b long")
 
 
 def components(edges: DataFrame, most: int = 60) -> DataFrame:

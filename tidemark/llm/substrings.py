@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, schema_plus, shuffle_partitions, slices, texts_of
+from tidemark.llm.common import documents, in_workers, schema_plus, shuffle_partitions, slices, texts_of
 
 BLOCK, WINDOW = 25, 50
 FLUSH_WORDS, LAST = 1 << 20, (1 << 63) - 1
@@ -345,13 +345,13 @@ def repeats(docs: DataFrame, spread: DataFrame, buckets: int) -> DataFrame:
             yield made
 
     # All columns of `spread` go into the function, so that both uses of it are the same exchange.
-    sent = docs.select("id", "tag", "text").mapInArrow(probes, _ROW).repartitionById(buckets, F.col("bucket"))
-    anchors = sent.mapInArrow(lambda b: _gather(b, "<u4", _meets), _SPANS)
+    sent = in_workers(docs.select("id", "tag", "text"), probes, _ROW).repartitionById(buckets, F.col("bucket"))
+    anchors = in_workers(sent, lambda b: _gather(b, "<u4", _meets), _SPANS)
     near = spread.join(by_document(anchors), ["id", "tag"])
     near = near.select("id", "tag", "text", "spans", *[c for c in near.columns if c not in ("id", "tag", "text", "spans")])
     near = near.sortWithinPartitions("id", "tag")  # so that a task that runs again makes the same flushes
-    sent = near.mapInArrow(windows, _ROW).repartitionById(buckets, F.col("bucket"))
-    return sent.mapInArrow(lambda b: _gather(b, "<u8", _later), _SPANS)
+    sent = in_workers(near, windows, _ROW).repartitionById(buckets, F.col("bucket"))
+    return in_workers(sent, lambda b: _gather(b, "<u8", _later), _SPANS)
 
 
 def by_document(spans: DataFrame) -> DataFrame:
@@ -397,7 +397,7 @@ def dedup(df: DataFrame, buckets: int | None = None) -> DataFrame:
             columns |= {n: pa.array([r[k] for r in rows], t) for k, (n, t) in enumerate(kept_type.items())}
             yield pa.RecordBatch.from_pydict({n: columns[n] for n in shape.names})
 
-    return met.select(*names, "spans").mapInArrow(run, shape)
+    return in_workers(met.select(*names, "spans"), run, shape)
 
 
 def op9_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:

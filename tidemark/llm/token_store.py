@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tidemark.llm.bpe import coder
-from tidemark.llm.common import documents, shuffle_partitions, slices, stored, texts_of
+from tidemark.llm.common import documents, in_workers, shuffle_partitions, slices, stored, texts_of
 
 TOKENIZER = _tokenizer_assets.path("byte_bpe_50k.json")
 END_ID = 2
@@ -136,7 +136,7 @@ def write_store(df: DataFrame, definition: str, end_id: int | None = END_ID, seg
     tail = b"" if end_id is None else np.asarray([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        code, part, number = coder(sent.value), TaskContext.get().partitionId(), 0
+        code, part, number = coder(sent.value, 500_000), TaskContext.get().partitionId(), 0
         docs, coded, held = [], [], 0
 
         def close() -> pa.RecordBatch:
@@ -159,7 +159,7 @@ def write_store(df: DataFrame, definition: str, end_id: int | None = END_ID, seg
         if docs:
             yield close()
 
-    return stored(ordered.mapInArrow(run, _KIND), "token-store")
+    return stored(in_workers(ordered, run, _KIND), "token-store")
 
 
 def with_starts(store: DataFrame) -> DataFrame:
@@ -189,7 +189,7 @@ def read_documents(store: DataFrame) -> DataFrame:
                     "n_tokens": pa.array(segment.lengths.astype(np.int64)), "ids": pa.array([raw[4 * starts[i] : 4 * ends[i]] for i in range(rows)], pa.binary()),
                 })
 
-    return with_starts(store).select("start", "image").mapInArrow(run, "doc_id long, start long, n_tokens long, ids binary")
+    return in_workers(with_starts(store).select("start", "image"), run, "doc_id long, start long, n_tokens long, ids binary")
 
 
 def tokens_at(store: DataFrame, places: DataFrame) -> DataFrame:
@@ -209,7 +209,7 @@ def tokens_at(store: DataFrame, places: DataFrame) -> DataFrame:
                 levels = Segment.read(row["image"]).levels
                 yield pa.RecordBatch.from_pydict({"place": pa.array(row["places"], pa.int64()), "token": pa.array([levels.get(p - row["start"]) for p in row["places"]], pa.int64())})
 
-    return met.select("start", "places", "image").mapInArrow(run, "place long, token long")
+    return in_workers(met.select("start", "places", "image"), run, "place long, token long")
 
 
 def op2_token_store(spark: SparkSession, sf_dir: str, tokenizer: str = TOKENIZER) -> DataFrame:

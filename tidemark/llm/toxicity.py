@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, schema_plus, slices, table, texts_of
+from tidemark.llm.common import documents, in_workers, schema_plus, slices, table, texts_of
 from tidemark.llm.licenses import words
 
 BUCKETS, DIM, FILTERS, WIDTHS = 1 << 17, 8, 8, (1, 2, 3)
@@ -218,7 +218,7 @@ def score(df: DataFrame, net: Net, text: str = "text", lang: str | None = "lang"
                 columns |= {"lang_threshold": pa.array(t, pa.float64()), "lang_predicted": pa.array((s >= t).astype(np.int32))}
             yield pa.RecordBatch.from_pydict({n: columns[n] for n in shape.names})
 
-    return df.mapInArrow(run, shape)
+    return in_workers(df, run, shape)
 
 
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
