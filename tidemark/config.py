@@ -49,7 +49,9 @@ class BinSpec:
             return F.when(value.isNotNull(), F.when(at < 0, self.m - 1).otherwise(at)).cast("int")
         if self.kind == "edges":
             return F.when(value.isNotNull(), sum(((value >= p).cast("int") for p in self.points), F.lit(0))).cast("int")
-        return F.least(F.lit(self.m - 1), F.greatest(F.lit(0), F.floor((value - F.lit(self.low)) / F.lit(self.width)))).cast("int")
+        # least() and greatest() pass over nulls, so that a null needs a case of its own.
+        at = F.least(F.lit(self.m - 1), F.greatest(F.lit(0), F.floor((value - F.lit(self.low)) / F.lit(self.width))))
+        return F.when(value.isNotNull(), at).cast("int")
 
     def representative(self, bin: Column) -> Column:
         """A value that stands for a bin: its middle, its lower edge where it has no middle, or its category."""

@@ -58,4 +58,5 @@ class SealedReader(DataSourceReader):
 
 
 def register(spark: SparkSession) -> None:
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")  # a reader with pushFilters needs it
     spark.dataSource.register(SealedStore)
