@@ -130,12 +130,14 @@ def thresholds(sketch: DataFrame) -> DataFrame:
     return rows.groupBy("level", "lang", "source").agg(*out, F.max("total").alias("n_docs"))
 
 
-def verdicts(df: DataFrame, text: str = "text") -> DataFrame:
+def verdicts(df: DataFrame, text: str = "text", keep_text: bool = True) -> DataFrame:
     """df with its measures, `failed` (names of rules, comma-joined) and `kept`.
 
-    The texts are read twice, for the sketches and for the verdicts, and moved never: what is joined has a row for each group.
+    The measures, by far the most work, are written once, beside the text if it is kept; sketches and verdicts read what they need
+    of that. No text is shuffled: what is joined has a row for each group.
     """
     measured = measures(df, text)
+    measured = stored(measured if keep_text else measured.drop(text), "quality-measures")
     limits = stored(thresholds(sketches(measured)), "quality-thresholds")
     names = [f"most_{r[0]}" for r in RULES]
     group = limits.where((F.col("level") == 0) & (F.col("n_docs") >= LEAST)).select(F.col("lang").alias("g_lang"), F.col("source").alias("g_source"), *[F.col(n).alias(f"g_{n}") for n in names])
@@ -149,7 +151,7 @@ def verdicts(df: DataFrame, text: str = "text") -> DataFrame:
 
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Measures and verdict of every document."""
-    found = verdicts(table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source"))
+    found = verdicts(table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source"), keep_text=False)
     return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "failed")
 
 
