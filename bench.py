@@ -101,7 +101,7 @@ def long_run(spark: SparkSession) -> dict:
         per[name] = metrics.count_error(query.count_query(query.prepared(spark, S.synopses(rows, cfg, k), cfg, k), q)).select("c", (F.col("abs_error") / F.col("queries")).alias(name))
     both = per["leaf"].join(per["tree"], "c").cache()
     at = {r.c: (round(r.leaf, 2), round(r.tree, 2)) for r in both.where("c in (50, 100, 200, 300, 400, 500, 600)").collect()}
-    return {"updates": k, "leaf_tree_error_at": at, "leaf_stays_above_from": metrics.crossing(both, "leaf", "tree")}
+    return {"updates": k, "leaf_tree_error_at": at, "leaf_first_above_at": metrics.crossing(both, "leaf", "tree")}
 
 
 def main() -> None:

@@ -16,6 +16,7 @@ from tidemark import catalogue_sql as Q
 from tidemark.config import BinSpec, EngineConfig
 from tidemark.functions import intervals as I
 from tidemark.functions import noise as N
+from tidemark.functions.lineage import shared_folder
 from tidemark.functions import privacy, sharing
 from tidemark.operators import baselines as B
 from tidemark.operators import blocks, joint, layout, metrics, query, views
@@ -930,7 +931,7 @@ def _(spark, d):
     from tidemark.sources.tables import stream_upload
     from tidemark.streaming.ingest import run_stream
 
-    folder = f"{_shared(spark)}/stream-{uuid.uuid4().hex}"
+    folder = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
     rows = load(spark, d, "events")
     part = (rows.count() + 3) // 4
     for i in range(4):
@@ -940,13 +941,6 @@ def _(spark, d):
     return engine.view()
 
 
-def _shared(spark: SparkSession) -> str:
-    import tempfile
-
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    return folder.rstrip("/") if folder else tempfile.gettempdir()
-
-
 def flagship(spark: SparkSession, d: str) -> DataFrame:
     """(bin, answer, fetched, reals, exact) of 40 point queries after 20 updates of 50 rows on a tail-patched store."""
     cfg = EVENTS.but(rows_per_update=50)

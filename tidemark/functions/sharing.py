@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tidemark.functions.lineage import cut
+
 RING = 1 << 32
 
 
@@ -20,7 +22,7 @@ def split_shares(df: DataFrame, key: str, columns: list[str], kind: str = "sum",
     masked = df.select(key, *[_mask(seed, F.col(key), c).alias(f"_{c}") for c in columns], *columns)
     if seed is None:
         # Random masks must be the same for both frames.
-        masked = masked.checkpoint()
+        masked = cut(masked)
     ring = lambda c: F.pmod(F.col(c).cast("long"), F.lit(RING))
     other = (lambda c: F.pmod(ring(c) - F.col(f"_{c}"), F.lit(RING))) if kind == "sum" else (lambda c: ring(c).bitwiseXOR(F.col(f"_{c}")))
     return masked.select(key, *[F.col(f"_{c}").alias(c) for c in columns]), masked.select(key, *[other(c).alias(c) for c in columns])

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tidemark.config import BinSpec, EngineConfig
+from tidemark.functions.lineage import cut
 from tidemark.functions.noise import laplace, rounded
 
 
@@ -57,7 +58,7 @@ def full_domain(parts: list[tuple[list[str], DataFrame]], method: str = "product
             sums = now.groupBy(*g).agg(F.sum("est").alias("s")).join(df, g).select(*g, F.when(F.col("s") > 0, F.col("w") / F.col("s")).otherwise(0.0).alias("f"))
             now = now.join(sums, g).select(*have, (F.col("est") * F.col("f")).alias("est"))
         if k % 2:
-            now = now.checkpoint()
+            now = cut(now)
     return now
 
 

@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tidemark.config import EngineConfig
+from tidemark.functions.lineage import cut
 from tidemark.operators.ranks import sharded_rank
 
 
@@ -104,7 +105,8 @@ def oblivious_sort(df: DataFrame, key: str, network: str = "bitonic") -> DataFra
     pad = spark.range(n, size).select(F.lit(None).cast(kind).alias(key), F.col("id").cast("int").alias("place"))
     # Nulls are the padding and stand last.
     now = rows.select(key, F.col("place").cast("int").alias("place")).unionByName(pad)
-    now = now.select("place", F.struct(F.col(key).isNull().alias("last"), F.col(key).alias("key")).alias("item")).checkpoint()
+    now = now.select("place", F.struct(F.col(key).isNull().alias("last"), F.col(key).alias("key")).alias("item"))
+    now = cut(now)
     k = 2
     while k <= size:
         j = k // 2
@@ -115,6 +117,6 @@ def oblivious_sort(df: DataFrame, key: str, network: str = "bitonic") -> DataFra
             first, second = F.when(up, F.col("lo")).otherwise(F.col("hi")), F.when(up, F.col("hi")).otherwise(F.col("lo"))
             now = pair.select(F.explode(F.array(F.struct(F.col("p").alias("place"), first.alias("item")), F.struct((F.col("p") + j).alias("place"), second.alias("item")))).alias("x")).select("x.*")
             j //= 2
-        now = now.checkpoint()
+        now = cut(now)
         k *= 2
     return now.where(F.col("place") < n).select("place", F.col("item.key").alias(key))
