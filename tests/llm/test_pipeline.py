@@ -51,7 +51,9 @@ def test_odd_rows_pass_every_stage(spark, odd, sf):  # noqa: F811
         out = f(spark, odd, sf)
         assert out.columns == odd.columns and out.count() <= 30
         assert f(spark, odd.limit(0), sf).count() == 0
-    extra = odd.withColumn("size", F.lit(1)).withColumn("copies", F.lit(2)).withColumn("kept", F.lit(True)).withColumn("component_id", F.lit(0)).withColumn("n_words", F.lit("x"))
+    extra = odd.withColumn("size", F.lit(1)).withColumn("copies", F.lit(2)).withColumn("kept", F.lit(True)).withColumn("component_id", F.lit(0)).withColumn("n_words", F.lit("x")).withColumn("id", F.lit(3)).withColumn("tag", F.lit("t")).withColumn("_m", F.lit(1)).withColumn("a.b", F.lit(1))
     for f in (quality.pipeline_quality, simhash.pipeline_near_duplicates, substrings.pipeline_substrings, mixing.pipeline_mix):
-        assert "text" in f(spark, extra, sf).columns and f(spark, extra, sf).count() == f(spark, odd, sf).count()
+        got = f(spark, extra, sf)
+        assert got.columns == extra.columns and got.count() == f(spark, odd, sf).count()
+        assert got.where("size <> 1 or copies <> 2 or not kept or component_id <> 0 or n_words <> 'x' or id <> 3").count() == 0
     assert bpe.pipeline_encode(spark, odd, sf).where("round_trip").count() == 15

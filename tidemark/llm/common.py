@@ -45,6 +45,21 @@ def documents(spark: SparkSession, sf_dir: str, *columns: str) -> DataFrame:
     return df.select(*[F.coalesce("text", F.lit("")).alias("text") if c == "text" else F.col(c) for c in columns])
 
 
+REST = "_tidemark_rest"
+
+
+def packed(docs: DataFrame, *keep: str) -> DataFrame:
+    """docs with the columns in `keep` and all others in one struct, so that their names clash with none of an operator's."""
+    others = [F.col(f"`{c}`") for c in docs.columns if c not in keep]
+    return docs.select(*keep, F.struct(*others, F.lit(0).alias("_")).alias(REST))
+
+
+def unpacked(df: DataFrame, docs: DataFrame, *keep: str, **changed) -> DataFrame:
+    """df, made from packed(docs, *keep), with the columns of docs; `changed` are new ones by name."""
+    column = lambda c: F.col(c) if c in keep else F.col(f"{REST}.`{c}`")
+    return df.select(*[changed.get(c, column(c)).alias(c) for c in docs.columns])
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -20,10 +20,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import WORD, stored, table
+from tidemark.llm.common import WORD, packed, stored, table, unpacked
 
-#: Working columns; input columns of these names are replaced.
-OWN = {"size", "source_size", "target", "whole", "rest", "wanted", "rank", "bin", "edge_bin", "last", "copies", "copy"}
 SHARE, MOST, WEIGHTS, SEED, BINS = 1.5, 2.0, (3, 1, 2), "mix-1", 1 << 14
 
 
@@ -122,8 +120,10 @@ def pipeline_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     sizes = sized(spark, docs)
     cut = stored(cuts(sizes, stored(targets(sizes), "mix-targets")), "mix-cuts")
     size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
-    taken = copies(docs.select(*[F.col(c) for c in docs.columns if c not in OWN], size.alias("size")), cut)
-    return taken.where("copies > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(*[c for c in docs.columns if c not in OWN])
+    keep = ("doc_id", "source", "text")
+    taken = copies(packed(docs, *keep).withColumn("size", size), cut)
+    every = taken.where("copies > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
+    return unpacked(every, docs, *keep)
 
 
 ORACLE_MIX = r"""

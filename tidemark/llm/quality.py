@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import stored, table
+from tidemark.llm.common import packed, stored, table, unpacked
 
 GRAM, SUB, LEAST = 8, 32, 50
 MIN_WORDS, MOST_REPEATED = 20, 30
@@ -207,4 +207,5 @@ SELECT {columns} FROM (SELECT *, failed = '' AS kept FROM judged) WHERE {where}
 
 def pipeline_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the rules keep."""
-    return verdicts(docs).where("kept").select(*docs.columns)
+    keep = ("text", "lang", "source")
+    return unpacked(verdicts(packed(docs, *keep)).where("kept"), docs, *keep)

@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, in_workers, schema_plus, shuffle_partitions, slices, texts_of
+from tidemark.llm.common import REST, documents, in_workers, packed, schema_plus, shuffle_partitions, slices, texts_of, unpacked
 
 BLOCK, WINDOW = 25, 50
 FLUSH_WORDS, LAST = 1 << 20, (1 << 63) - 1
@@ -407,6 +407,8 @@ def op9_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def pipeline_substrings(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without repeated passages; those that had words and have none left go."""
-    done = dedup(docs).where("n_words = 0 or n_removed < n_words")
-    length = F.when(F.col("n_removed") > 0, F.length("kept").cast("long")).otherwise(F.col("n_chars")) if "n_chars" in docs.columns else None
-    return done.select(*[F.col("kept").alias("text") if c == "text" else length.alias(c) if c == "n_chars" else F.col(c) for c in docs.columns])
+    done = dedup(packed(docs, "doc_id", "text")).where("n_words = 0 or n_removed < n_words")
+    changed = {"text": F.col("kept")}
+    if "n_chars" in docs.columns:
+        changed["n_chars"] = F.when(F.col("n_removed") > 0, F.length("kept").cast("long")).otherwise(F.col(f"{REST}.n_chars"))
+    return unpacked(done, docs, "doc_id", **changed)
