@@ -11,7 +11,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tidemark.llm import bpe, mixing, quality, simhash, substrings
+from tidemark.llm import bpe, common, mixing, quality, simhash, substrings
 from tidemark.llm.common import scratch_dir, table
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
@@ -27,9 +27,13 @@ ORACLE_SQL: str | None = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    """The rows of the last stage. What the stages wrote on the way is deleted as soon as the next one has read it."""
+    docs, last = table(spark, sf_dir, "documents"), []
     for name, stage in STAGES:
+        before = len(common.written)
         path = f"{scratch_dir(spark)}/pipeline-{name}-{uuid.uuid4().hex}"
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        common.remove(spark, [*last, *common.written[before:]])
+        last = [path]
     return docs

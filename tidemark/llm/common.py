@@ -27,11 +27,25 @@ def scratch_dir(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
+#: Paths of this process's scratch tables, in order.
+written: list[str] = []
+
+
+def remove(spark: SparkSession, paths: list[str]) -> None:
+    """Deletes scratch tables that nothing will read again."""
+    for path in paths:
+        at = spark._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+        if path in written:
+            written.remove(path)
+
+
 def stored(df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
     """df written as Parquet to the shared folder and read again: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", compression).parquet(path)
+    written.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
