@@ -195,9 +195,11 @@ def training_rows(docs: DataFrame, labels: DataFrame, most: int = TRAIN_ROWS) ->
     known = known.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     order = F.md5(F.col("doc_id").cast("string").cast("binary"))
     chosen = known.orderBy(order).limit(most)  # the documented bound of the sample
-    rows = docs.select("doc_id", "text", "lang").join(F.broadcast(chosen), "doc_id")
-    got = [(r.doc_id, r.text or "", r.lang, int(r.toxic)) for r in rows.toLocalIterator()]
-    return sorted(got, key=lambda r: (hashlib.md5(str(r[0]).encode()).hexdigest(), r[1]))[: 2 * most]
+    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "lang").join(F.broadcast(chosen), "doc_id")
+    # One row for each chosen id, however often it occurs.
+    one = rows.groupBy("doc_id").agg(F.min(F.struct("text", "lang")).alias("x"), F.max("toxic").alias("toxic"))
+    got = [(r.doc_id, r.x.text, r.x.lang, int(r.toxic)) for r in one.collect()]
+    return sorted(got, key=lambda r: (hashlib.md5(str(r[0]).encode()).hexdigest(), r[1]))
 
 
 def score(df: DataFrame, net: Net, text: str = "text", lang: str | None = "lang") -> DataFrame:
