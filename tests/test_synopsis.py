@@ -84,3 +84,14 @@ def test_range_counts_by_cdf_equal_sums(spark):
     live = {(r.lo, r.hi): r.est for r in made.where("bin = 1").collect()}
     for r in view.where("bin = 1").collect():
         assert r.est == sum(live[n] for n in I.cover_nodes(r.c))
+
+
+def test_epochs_are_fresh_trees_over_disjoint_rows(spark):
+    cfg = CFG.but(max_updates=3)
+    rows = _rows(spark, 8)
+    got = {(r.lo, r.hi, r.bin): (r.true_cnt, r.est) for r in S.epoch_synopses(rows, cfg, 8).collect()}
+    assert {(a, b) for a, b, _ in got} == {(1, 1), (1, 2), (3, 3), (4, 4), (4, 5), (6, 6), (7, 7), (7, 8)}
+    alone = S.synopses(rows.where("update_no between 4 and 6").withColumn("update_no", F.col("update_no") - 3), cfg.but(seed="1/1"), 3)
+    assert all(got[r.lo + 3, r.hi + 3, r.bin] == (r.true_cnt, r.est) for r in alone.collect())
+    live = [(1, 2), (3, 3), (4, 5), (6, 6), (7, 8)]
+    assert sum(got[a, b, k][0] for a, b in live for k in range(4)) == 160

@@ -148,6 +148,13 @@ def _(spark, d):
     return blocks.assign_updates(load(spark, d, "lineitem"), Counter("l_orderkey", 250)).groupBy("update_no").agg(F.count("*").alias("n"))
 
 
+@query_of("blocks_month_O", "SELECT CAST((year(o_orderdate) - 1995) * 12 + month(o_orderdate) AS BIGINT) AS update_no, count(*) AS n FROM orders GROUP BY 1")
+def _(spark, d):
+    # Uneven blocks: calendar months.
+    month = ((F.year("o_orderdate") - 1995) * 12 + F.month("o_orderdate")).cast("long")
+    return load(spark, d, "orders").groupBy(month.alias("update_no")).agg(F.count("*").alias("n"))
+
+
 @query_of("blocks_noisy_volume_E")
 def _(spark, d):
     rows = load(spark, d, "events").select(F.to_date("ts").alias("day"))
@@ -517,6 +524,24 @@ def _(spark, d):
     return layout.oblivious_sort(few, "value").select("place", "value")
 
 
+@query_of("epochs_E")
+def _(spark, d):
+    """Stores of a run over several epochs of 6 updates each."""
+    cfg = EVENTS.but(max_updates=6)
+    rows = event_rows(spark, d, cfg)
+    k = last_update(rows)
+    segments, _ = planner.plan(S.leaf_histograms(rows, cfg, k), S.epoch_synopses(rows, cfg, k), cfg)
+    kind = lambda real: F.coalesce(F.sum(F.when(F.col("is_real") == real, F.col("n"))), F.lit(0)).cast("long")
+    return segments.groupBy("epoch", "lo", "hi").agg(kind(True).alias("reals"), kind(False).alias("dummies"))
+
+
+@query_of("speedups_E")
+def _(spark, d):
+    """Work of the full and the tail form at each update."""
+    work = lambda s: metrics.secure_cost(event_plan(spark, d, EVENTS.but(strategy=s))[1], EVENTS.m).select("update_no", F.col("work").alias(s))
+    return work("full").join(work("tail"), "update_no").withColumn("ratio", F.round(F.col("full") / F.col("tail"), 4))
+
+
 # Queries
 
 
@@ -891,6 +916,24 @@ def _(spark, d):
     return out.select("update_no", *[F.col(str(b)).alias(f"b{b}") for b in range(4)])
 
 
+@query_of("owners_E", "SELECT event_id // 500 + 1 AS update_no, count(DISTINCT user_id) AS owners FROM events GROUP BY 1")
+def _(spark, d):
+    return event_rows(spark, d).groupBy("update_no").agg(F.count_distinct("user_id").alias("owners"))
+
+
+@query_of("interval_join_E", "SELECT CAST(d.day AS VARCHAR) AS day, count(*) AS n FROM (SELECT DISTINCT CAST(ts AS DATE) AS day FROM events) d JOIN events e ON e.ts >= d.day AND e.ts < d.day + INTERVAL 36 HOUR GROUP BY d.day")
+def _(spark, d):
+    # Uploads within 36 hours from each day's start: each row meets the days that can hold it by equality, then the bound is tested.
+    rows = load(spark, d, "events").select("ts", F.to_date("ts").alias("own"))
+    met = rows.select("ts", F.explode(F.array("own", F.date_sub("own", 1))).alias("day")).join(rows.select(F.col("own").alias("day")).distinct(), "day")
+    return met.where(F.col("ts") < F.col("day").cast("timestamp") + F.expr("INTERVAL 36 HOURS")).groupBy(F.col("day").cast("string").alias("day")).agg(F.count("*").alias("n"))
+
+
+@query_of("percentile_E", "SELECT event_type, round(quantile_cont(value, 0.5), 6) AS median, round(quantile_cont(value, 0.9), 6) AS p90 FROM events GROUP BY event_type")
+def _(spark, d):
+    return load(spark, d, "events").groupBy("event_type").agg(F.round(F.percentile("value", 0.5), 6).alias("median"), F.round(F.percentile("value", 0.9), 6).alias("p90"))
+
+
 @query_of("sessions_E", "SELECT owner, count(*) AS sessions, CAST(max(n) AS BIGINT) AS longest FROM (SELECT owner, s, count(*) AS n FROM (SELECT owner, sum(CASE WHEN before IS NULL OR ts - before > INTERVAL 10 MINUTE THEN 1 ELSE 0 END) OVER (PARTITION BY owner ORDER BY ts, event_id) AS s FROM (SELECT user_id % 8 AS owner, ts, event_id, lag(ts) OVER (PARTITION BY user_id % 8 ORDER BY ts, event_id) AS before FROM events)) GROUP BY owner, s) GROUP BY owner")
 def _(spark, d):
     from tidemark.streaming.ingest import bursts

@@ -109,6 +109,17 @@ def synopses(rows: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
     return boosted(noisy_histograms(node_histograms(leaf_histograms(rows, cfg, updates), cfg, updates), cfg), cfg, updates)
 
 
+def epoch_synopses(rows: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
+    """`synopses` of a run longer than cfg.max_updates: a fresh tree with noise of its own for each epoch, over disjoint rows. lo and hi count over all epochs."""
+    size, out = cfg.max_updates, None
+    for e in range(-(-updates // size)):
+        own = rows.where((F.col("update_no") > e * size) & (F.col("update_no") <= (e + 1) * size)).withColumn("update_no", F.col("update_no") - e * size)
+        one = synopses(own, cfg.but(seed=f"{cfg.seed}/{e}"), min(size, updates - e * size))
+        one = one.withColumn("lo", F.col("lo") + e * size).withColumn("hi", F.col("hi") + e * size)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def consistent_tree(noisy: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
     """(lo, hi, level, bin, value): estimates of every node below each root that add up to their parents'. A join for each level."""
     b, top = cfg.branching, _levels(cfg, updates)
