@@ -40,11 +40,14 @@ def remove(spark: SparkSession, paths: list[str]) -> None:
             written.remove(path)
 
 
-def stored(df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
-    """df written as Parquet to the shared folder and read again: cuts lineage, survives lost executors."""
+def stored(df: DataFrame, name: str, compression: str = "zstd", few: bool = False) -> DataFrame:
+    """df written as Parquet to the shared folder and read again: cuts lineage, survives lost executors.
+
+    few: for a row for each source or group, in one file, not one for each shuffle partition.
+    """
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", compression).parquet(path)
+    (df.coalesce(1) if few else df).write.option("compression", compression).parquet(path)
     written.append(path)
     return spark.read.schema(df.schema).parquet(path)
 

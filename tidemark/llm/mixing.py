@@ -111,14 +111,14 @@ def sized(spark: SparkSession, docs: DataFrame) -> DataFrame:
 def op3_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The mix of all documents: words each gives, repeats counted."""
     sizes = sized(spark, table(spark, sf_dir, "documents"))
-    mixed = copies(sizes, stored(cuts(sizes, stored(targets(sizes), "mix-targets")), "mix-cuts"))
+    mixed = copies(sizes, stored(cuts(sizes, stored(targets(sizes), "mix-targets", few=True)), "mix-cuts", few=True))
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"), "source")
 
 
 def pipeline_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The mix as documents: one row for each copy taken; wordless documents, which weigh nothing, stay once."""
     sizes = sized(spark, docs)
-    cut = stored(cuts(sizes, stored(targets(sizes), "mix-targets")), "mix-cuts")
+    cut = stored(cuts(sizes, stored(targets(sizes), "mix-targets", few=True)), "mix-cuts", few=True)
     size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
     keep = ("doc_id", "source", "text")
     taken = copies(packed(docs, *keep).withColumn("size", size), cut)

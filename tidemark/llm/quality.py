@@ -138,7 +138,7 @@ def verdicts(df: DataFrame, text: str = "text", keep_text: bool = True) -> DataF
     """
     measured = measures(df, text)
     measured = stored(measured if keep_text else measured.drop(text), "quality-measures")
-    limits = stored(thresholds(sketches(measured)), "quality-thresholds")
+    limits = stored(thresholds(sketches(measured)), "quality-thresholds", few=True)
     names = [f"most_{r[0]}" for r in RULES]
     group = limits.where((F.col("level") == 0) & (F.col("n_docs") >= LEAST)).select(F.col("lang").alias("g_lang"), F.col("source").alias("g_source"), *[F.col(n).alias(f"g_{n}") for n in names])
     everything = limits.where("level = 1").agg(*[F.max(n).alias(f"a_{n}") for n in names])
