@@ -47,7 +47,7 @@ def stored(df: DataFrame, name: str, compression: str = "zstd", few: bool = Fals
     """
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    (df.coalesce(1) if few else df).write.option("compression", compression).parquet(path)
+    (df.repartition(1) if few else df).write.option("compression", compression).parquet(path)
     written.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
