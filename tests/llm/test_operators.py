@@ -2,6 +2,7 @@
 
 import base64
 import collections
+import itertools
 import hashlib
 import random
 import re
@@ -222,6 +223,35 @@ def test_templates_are_found_where_they_stand():
     assert index.matches(w, index.vocabulary.intersection(w), {}) == []
 
 
+def _every_start(index, of):
+    """The uncapped search: every template at every start."""
+    found = []
+    for label, ws, keys in index.templates:
+        for start in range(-len(ws), len(of)):
+            n = sum(0 <= start + k < len(of) and of[start + k] == w for k, w in enumerate(ws))
+            near = of[max(0, start - licenses.NEAR) : max(0, start + len(ws) + licenses.NEAR)]
+            if n >= licenses.LEAST_VOTES and n / len(ws) >= licenses.LEAST_SHARE and all(any(near[i : i + len(k)] == k for i in range(len(near))) for k in keys):
+                found.append((label, max(start, 0), n / len(ws)))
+    return sorted(found)
+
+
+def test_no_notice_hides_another(spark):
+    index = licenses.Index()
+    notices = [t for _, t, _ in licenses.TEMPLATES]
+    prose = "in any case you use this form of the source files under the terms of work for any purpose and the following conditions may not obtain a copy "
+    cut = [" ".join(w for i, w in enumerate(t.split()) if i % 5 != 2) for t in notices]
+    files = [f"{a} and then {b}" for a, b in itertools.combinations(notices, 2)] + [" or ".join(x) for x in itertools.combinations(notices, 3)]
+    files += [prose * 5 + t for t in (*notices, *cut)] + [" ".join(t.split()[2:]) for t in notices] + ["\n".join(cut)]
+    rarities = [{}, {w: len(w) for w in index.vocabulary}, {w: -len(w) for w in index.vocabulary}]
+    for n, f in enumerate(files):
+        w = licenses.words(f)
+        assert index.matches(w, index.vocabulary.intersection(w), rarities[n % 3]) == _every_start(index, w)
+    rows = licenses.scan(spark.createDataFrame(list(enumerate(files)), "doc_id long, text string")).select("doc_id", "license.labels").collect()
+    for r in rows:
+        w = licenses.words(files[r.doc_id])
+        assert r.labels == ",".join(sorted({x for _, x in index.base(w, frozenset(w))} | {x[0] for x in _every_start(index, w)}))
+
+
 # 5
 
 

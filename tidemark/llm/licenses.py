@@ -1,10 +1,11 @@
 """License scans with a positional index of rare words.
 
-Templates of licence notices are cut into words and indexed: word -> (template, position). A file is
-looked up by its rarest licence words, rare by their document counts over the whole corpus; each place of
-such a word votes, through the posting, for the place in the file where the template would start. Starts
+Templates of licence notices are cut into words and indexed: word -> (template, position). Each template is
+looked up by its rarest places, rare by the document counts of their words over the whole corpus, and by so many of them that
+a start with the least share of aligned words has LEAST_VOTES among them: no start is missed, whatever else
+the file holds. Each such word in a file votes, through the posting, for the place where the template would start. Starts
 with enough votes are verified: the aligned words are compared and the template's key phrases must all stand
-near. Beside that, fixed phrases give base labels.
+near; a template with a key word that the file lacks does not vote. Beside that, fixed phrases give base labels.
 
 Defined results: a null text counts as empty: no words, no labels, score 0, null places. Repeated
 rows give repeated rows. An empty table gives no rows.
@@ -41,7 +42,7 @@ TEMPLATES = [
     ("mpl", "this source code form is subject to the terms of the mozilla public license v 2 0", ["mozilla public license"]),
 ]
 
-RARE_WORDS, LEAST_VOTES, LEAST_SHARE, NEAR = 8, 2, 0.6, 3
+LEAST_VOTES, LEAST_SHARE, NEAR = 2, 0.6, 3
 
 _TABLE = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
 
@@ -72,20 +73,40 @@ class Index:
         for t, (_, ws, _) in enumerate(self.templates):
             for i, w in enumerate(ws):
                 self.postings[w].append((t, i))
-        self.vocabulary = frozenset(self.postings) | {w for p, _ in self.phrases for w in p}
+        self.key_words = [frozenset(w for k in keys for w in k) for _, _, keys in self.templates]
+        self._last: tuple[dict[bytes, float], list[list[int]]] | None = None
+        self.vocabulary = frozenset(self.postings).union({w for p, _ in self.phrases for w in p}, *self.key_words)
 
     def base(self, of: list[bytes], present: frozenset) -> list[tuple[int, str]]:
         return sorted((i, label) for p, label in self.phrases if present.issuperset(p) for i in _places(of, p))
 
+    def voting(self, rarity: dict[bytes, float]) -> list[list[int]]:
+        """The voting places of each template, its rarest; kept for the last rarity given.
+
+        A start with the least share misses L - least of the template's L places, so that of any L - least + LEAST_VOTES places it has LEAST_VOTES.
+        """
+        if self._last is None or self._last[0] is not rarity:
+            chosen = []
+            for _, ws, _ in self.templates:
+                least = next((n for n in range(1, len(ws) + 1) if n / len(ws) >= LEAST_SHARE), 0)
+                chosen.append(sorted(range(len(ws)), key=lambda q: (-rarity.get(ws[q], 0.0), q))[: len(ws) - least + LEAST_VOTES])  # noqa: B023
+            self._last = rarity, chosen
+        return self._last[1]
+
     def matches(self, of: list[bytes], present: frozenset, rarity: dict[bytes, float]) -> list[tuple[str, int, float]]:
         """(label, place, share of the template's words that stand where they should) of verified templates."""
-        rare = sorted((w for w in present if w in self.postings), key=lambda w: (-rarity.get(w, 0.0), w))[:RARE_WORDS]
-        if len(rare) < LEAST_VOTES:
+        rare = self.voting(rarity)
+        chosen = defaultdict(list)
+        for t, (_, ws, _) in enumerate(self.templates):
+            if present.issuperset(self.key_words[t]):
+                for q in rare[t]:
+                    chosen[ws[q]].append((t, q))
+        if not chosen:
             return []
-        votes, chosen = Counter(), frozenset(rare)
+        votes = Counter()
         for i, w in enumerate(of):
             if w in chosen:
-                for t, q in self.postings[w]:
+                for t, q in chosen[w]:
                     votes[t, i - q] += 1
         found = []
         for (t, start), n in votes.items():
