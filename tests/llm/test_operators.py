@@ -508,3 +508,16 @@ def test_op10_keeps_good_and_drops_junk(spark):
     lab = spark.read.parquet(f"{d}/labels.parquet")
     by = {(r.quality, r.kept): r["count"] for r in quality.op10_quality(spark, d).where("not base_failed").join(lab, "doc_id").groupBy("quality", "kept").count().collect()}
     assert by.get((1, False), 0) == 0 and by.get((0, True), 0) <= 0.05 * (by.get((0, False), 0) + 1)
+
+
+def test_op10_junk_does_not_lift_its_own_threshold(spark):
+    """30 of 100 documents of a source are junk of one kind; a group whose documents all have many symbols keeps them."""
+    w = [f"w{i}" for i in range(60)]
+    junk = {
+        "symbols": " ".join(f"{x}#*#" for x in w), "lines": "\n".join(f"{x}\na b\nc d" for x in w), "stutters": " ".join(f"{x} {x}" for x in w),
+    }
+    rows = [(1000 * k + i, text if i < 30 else " ".join(w), "en", name) for k, (name, text) in enumerate(junk.items()) for i in range(100)]
+    rows += [(9000 + i, " ".join(x + "#" * (j % 10 < 2 + i % 3) for j, x in enumerate(w)), "en", "code") for i in range(100)]
+    found = quality.verdicts(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).where("not base_failed").select("doc_id", "source", "kept").collect()
+    assert len(found) == 400
+    assert all(r.kept == (r.source == "code" or r.doc_id % 1000 >= 30) for r in found)

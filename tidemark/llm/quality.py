@@ -5,8 +5,10 @@ to the one before) and from them ratios in thousandths. For each language and so
 quantile sketch: counts by bucket, exact below 64, then SUB buckets for each power of two. Such sketches
 merge by adding counts, whatever the order, so the thresholds are the same at every run; a quantile is
 off by at most one part in SUB. A ratio's threshold is its upper quantile plus a multiple of the spread between that and
-the median, not below a floor: a group whose documents are alike loses none, outliers go. Documents
-are then joined with their group's thresholds.
+the median, not below a floor: a group whose documents are alike loses none, outliers go. Junk of more than the upper share of a group
+would lift its own threshold; a threshold is therefore no higher than where it would be if the ratios above the median spread as those
+below it, which junk of less than half of a group does not move. Documents are then joined with their group's thresholds.
+The SQL of `oracle` has no such limit: it gives the same verdicts as long as no threshold in use is above its floor.
 
 Defined results: a null text has no words and fails the base rule; null languages and sources are groups of their
 own; repeated rows get the same verdict; groups of fewer than LEAST documents take the thresholds of all documents;
@@ -126,7 +128,9 @@ def thresholds(sketch: DataFrame) -> DataFrame:
     out = []
     for i, (name, upper, times, floor) in enumerate(RULES):
         quantile = lambda q: F.min(F.when((F.col("rule") == i) & (F.col("upto") >= F.col("total") * F.lit(q)), F.col("bucket")))  # noqa: B023, E731
-        out.append(F.greatest(F.lit(floor).cast("long"), quantile(upper) + times * (quantile(upper) - quantile(0.5))).alias(f"most_{name}"))
+        spread = quantile(upper) + times * (quantile(upper) - quantile(0.5))
+        mirrored = quantile(0.5) + (times + 1) * (quantile(0.5) - quantile(1 - upper))
+        out.append(F.greatest(F.lit(floor).cast("long"), F.least(spread, mirrored)).alias(f"most_{name}"))
     return rows.groupBy("level", "lang", "source").agg(*out, F.max("total").alias("n_docs"))
 
 
