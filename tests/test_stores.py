@@ -204,3 +204,40 @@ def test_roles(spark):
     with pytest.raises(PermissionError):
         query.Analyst("untrusted", stores, view).fetch(bins)
     assert query.Analyst("untrusted", stores, view).count(bins).first().answer == 2
+
+
+def test_more_updates_than_a_tree_is_planned_for(spark, sf):
+    """Live stores, the deferred buffer and what was cut hold each row once, however many updates a run has."""
+    from collections import Counter as Count
+
+    from tidemark import catalogue as C
+
+    cfg = C.EVENTS.but(max_updates=6, rows_per_update=50)
+    segments, costs, made, k = C.event_plan(spark, sf, cfg)
+    rows = C.event_rows(spark, sf, cfg).where("bin is not null")
+    assert k > 2 * cfg.max_updates
+    costs = costs.orderBy("update_no").toPandas()
+    assert list(costs.update_no) == list(range(1, k + 1))
+    stored = C.store_rows(spark, sf, cfg).toPandas()
+    real = stored[stored.is_real]
+    assert len(real) == real.item.nunique() == rows.count() - costs.deferred_real.iloc[-1] - costs.cut_real.sum()
+    cover, est = I.cover_nodes(k, 2, cfg.levels), {(r.lo, r.hi, r.bin): r.est for r in made.collect()}
+    assert set(zip(stored.lo, stored.hi)) == set(cover)
+    if not costs.shortfall.sum() and not costs.negative_targets.sum():
+        size = Count(zip(stored.lo, stored.hi, stored["index_bin"]))
+        assert all(size[lo, hi, b] == max(0, est[lo, hi, b]) for lo, hi in cover for b in range(cfg.m))
+
+
+def test_deferred_rows_go_on_in_the_next_epoch(spark, sf):
+    from tidemark import catalogue as C
+
+    cfg = C.EVENTS.but(max_updates=6, rows_per_update=50)
+    rows = C.event_rows(spark, sf, cfg)
+    k = C.last_update(rows)
+    segments, costs = planner.plan(S.leaf_histograms(rows, cfg, k), S.epoch_synopses(rows, cfg, k), cfg)
+    costs, runs = costs.orderBy("epoch", "update_no").toPandas(), segments.where("is_real").toPandas()
+    n = 0
+    for e in range(-(-k // 6)):
+        own = runs[(runs.epoch == e) & np.array([x in I.cover_nodes(min(6, k - 6 * e), 2, cfg.levels) for x in zip(runs.lo, runs.hi)])]
+        n += own.n.sum()
+    assert n == rows.where("bin is not null").count() - costs.deferred_real.iloc[-1] - costs.cut_real.sum()

@@ -89,7 +89,8 @@ def event_view(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> tuple
 def event_plan(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> tuple[DataFrame, DataFrame, DataFrame, int]:
     leaf, k = event_leaf(spark, d, cfg)
     made = S.boosted(S.noisy_histograms(S.node_histograms(leaf, cfg, k), cfg), cfg, k)
-    segments, costs = planner.plan(leaf, made, cfg)
+    # The synopses are of trees of cfg's levels side by side, whatever the updates: one epoch, at the same levels, noise and bounds.
+    segments, costs = planner.plan(leaf, made, cfg.but(max_updates=max(cfg.max_updates, k), height=cfg.levels))
     return segments, costs, made, k
 
 
@@ -479,11 +480,11 @@ query_of("patch_store_strict_E")(_stores("tail", False))
 
 
 @query_of("store_rows_E")
-def _(spark, d):
+def store_rows(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> DataFrame:
     """Rows of the live stores in full: bulk layout of every row, and dummies, after all updates."""
-    segments, _, _, k = event_plan(spark, d)
-    live = planner.live(spark, segments.drop("epoch"), I.cover_nodes(k, 2, EVENTS.levels))
-    ranked = blocks_ranked(event_rows(spark, d))
+    segments, _, _, k = event_plan(spark, d, cfg)
+    live = planner.live(spark, segments.drop("epoch"), I.cover_nodes(k, cfg.branching, cfg.levels))
+    ranked = blocks_ranked(event_rows(spark, d, cfg))
     rows = planner.lay_out(ranked, live).select("lo", "hi", "index_bin", "pos", "bin", F.lit(True).alias("is_real"), F.col("event_id").alias("item"))
     return rows.unionByName(planner.lay_out_dummies(live).select("lo", "hi", "index_bin", "pos", "bin", F.lit(False).alias("is_real"), F.col("serial").alias("item")))
 

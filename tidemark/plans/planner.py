@@ -122,9 +122,9 @@ SEGMENTS = "epoch int, update_no int, lo int, hi int, index_bin int, pos0 long,
 COSTS = "epoch int, update_no int, lo int, hi int, secure_rows long, dummies_added long, deferred_real long, deferred_dummy long, cut_real long, cut_dummy long, shortfall long, negative_targets long, head_rows long"
 
 
-def simulate(cfg: EngineConfig, new: dict[int, list[int]], estimates: dict[int, list[int]]) -> tuple[list[tuple], list[tuple]]:
-    """(segments, costs) of all updates of one epoch, as rows without the epoch."""
-    state, segments, costs = State(), [], []
+def simulate(cfg: EngineConfig, new: dict[int, list[int]], estimates: dict[int, list[int]], state: State | None = None) -> tuple[list[tuple], list[tuple]]:
+    """(segments, costs) of all updates of one epoch, as rows without the epoch. state: what earlier epochs left."""
+    state, segments, costs = state or State(), [], []
     for c in sorted(new):
         made = step(state, cfg, c, new[c], estimates[c])
         pos = 0
@@ -147,7 +147,11 @@ def _epoch_inputs(pdf: pd.DataFrame, m: int) -> tuple[dict, dict]:
 
 
 def plan(leaf: DataFrame, synopsis: DataFrame, cfg: EngineConfig) -> tuple[DataFrame, DataFrame]:
-    """(segments, costs): every root store ever made. leaf: (update_no, bin, cnt); synopsis: (hi, bin, est). One task for each epoch, T * m small rows in it."""
+    """(segments, costs): every root store ever made. leaf: (update_no, bin, cnt); synopsis: (hi, bin, est), a fresh tree for each epoch.
+
+    The stores of an epoch stay as they are when it ends; its deferred buffer, ranks and serials go on in the next. So all epochs
+    are one task, with T * m small rows in it.
+    """
     both = leaf.join(synopsis.select(F.col("hi").alias("update_no"), "bin", "est"), ["update_no", "bin"])
     both = both.withColumn("epoch", F.floor((F.col("update_no") - 1) / cfg.max_updates).cast("int")).withColumn("update_no", (F.pmod(F.col("update_no") - 1, F.lit(cfg.max_updates)) + 1).cast("int"))
 
@@ -155,12 +159,15 @@ def plan(leaf: DataFrame, synopsis: DataFrame, cfg: EngineConfig) -> tuple[DataF
         def one(pdf: pd.DataFrame) -> pd.DataFrame:
             if not len(pdf):
                 return pd.DataFrame(columns=[c.split()[0] for c in (SEGMENTS, COSTS)[want].split(", ")])
-            made = simulate(cfg, *_epoch_inputs(pdf, cfg.m))[want]
-            return pd.DataFrame([(int(pdf["epoch"].iloc[0]), *row) for row in made], columns=[c.split()[0] for c in (SEGMENTS, COSTS)[want].split(", ")])
+            state, made = State(), []
+            for epoch, own in pdf.groupby("epoch"):
+                state.stores = {}
+                made += [(int(epoch), *row) for row in simulate(cfg, *_epoch_inputs(own, cfg.m), state)[want]]
+            return pd.DataFrame(made, columns=[c.split()[0] for c in (SEGMENTS, COSTS)[want].split(", ")])
 
         return one
 
-    grouped = both.groupBy("epoch")
+    grouped = both.groupBy()
     return grouped.applyInPandas(run(0), SEGMENTS), grouped.applyInPandas(run(1), COSTS)
 
 
