@@ -390,6 +390,20 @@ def test_rewriting_templates_are_flagged():
     assert ends.add("user", "x")["start"] == 3
 
 
+def test_templates_see_every_turn_before():
+    turns = [(("system", "user", "assistant")[min(i, 1 + i % 2)], f"text {i}") for i in range(40)]
+    assert chat.render(turns) == "".join(chat.render([t]) for t in turns)  # by_turn
+    numbered = lambda ts: "".join(f"<{i}|{len(ts[0][1])}>" + chat.render([t]) for i, t in enumerate(ts, 1))
+    spans = chat.Spans(numbered)
+    out = [spans.add(*t) for t in turns]
+    whole = numbered(turns)
+    assert "".join(o["piece"] for o in out) == whole and not any(o["rewrites"] for o in out)
+    assert all(whole[o["start"] : o["end"]] == o["piece"] for o in out)
+    assert all(whole[o["loss_start"] : o["loss_end"]] == text for (role, text), o in zip(turns, out) if role == "assistant")
+    late = chat.Spans(lambda ts: chat.render(ts[-12:]))
+    assert [late.add(*t)["rewrites"] for t in turns] == [i >= 12 for i in range(40)]
+
+
 # 8
 
 

@@ -3,11 +3,12 @@
 A template is any function from a list of turns to a text. The texts for k and k + 1 turns are compared: if
 the longer starts with the shorter, turn k + 1 is what follows; if not, the template rewrites history, which is flagged, and
 the turn's span starts where the two part. Where the text stands inside an assistant's span comes from two more
-renderings with other texts in its place. Prefixes start anew every PREFIX turns from the last
-turn before, so a conversation costs in proportion to its turns; template state that reaches further back than that
-shows as a rewrite.
+renderings with other texts in its place. Prefixes are whole, from the first turn on: a template may number turns, move the system
+text or drop old turns at any length. That costs the square of a conversation's turns and holds the conversation in memory.
 
-Turns go through in order as a stream, a window at a time: a conversation of any length needs the memory of a window.
+A template that says `by_turn = True` writes each turn from that turn alone, as the production template does; its prefixes
+start anew every PREFIX turns, which changes nothing in the pieces: a conversation then costs in proportion to its turns and needs
+the memory of a window.
 
 Defined results: null texts and roles count as empty; turns with the same number stand in order of role and text; a
 null conv_id is one conversation; conversations without rows do not exist; an empty table gives no rows (the fixed test
@@ -17,6 +18,7 @@ conversation of the query aside).
 from __future__ import annotations
 
 import hashlib
+import math
 import os.path
 import re
 from collections.abc import Callable, Iterator
@@ -51,6 +53,8 @@ def render(turns: list[Turn]) -> str:
     return "".join(f"{OPEN}{escape(role, True)}:\n{escape(text)}{CLOSE}\n" for role, text in turns)
 
 
+render.by_turn = True
+
 def parse(text: str) -> list[Turn]:
     """The turns that `render` wrote."""
     out, at = [], 0
@@ -64,10 +68,11 @@ def parse(text: str) -> list[Turn]:
 
 
 class Spans:
-    """Finds the span of each turn as turns come in."""
+    """Finds the span of each turn as turns come in. prefix: turns after which prefixes start anew; by default never, but for templates with by_turn."""
 
-    def __init__(self, template: Callable[[list[Turn]], str], masked: str = "assistant", prefix: int = PREFIX):
-        self.template, self.masked, self.prefix = template, masked, prefix
+    def __init__(self, template: Callable[[list[Turn]], str], masked: str = "assistant", prefix: float | None = None):
+        self.template, self.masked = template, masked
+        self.prefix = prefix if prefix is not None else PREFIX if getattr(template, "by_turn", False) else math.inf
         self.window: list[Turn] = []
         self.before = template([])
         self.head, self.at = self.before, len(self.before)
