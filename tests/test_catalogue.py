@@ -46,3 +46,9 @@ def test_shapes_of_errors(spark, sf):
     total = lambda name: sum(r.abs_error / r.queries for r in catalogue.queries()[name](spark, sf).collect())
     scan, leaf, tree, wide = (total(f"count_error_{n}_E") for n in ("scan", "leaf", "tail", "range_tail"))
     assert scan > 5 * leaf and scan > 5 * tree and wide > tree
+
+
+@pytest.mark.parametrize("name", ["asof_query_log_all_E", "asof_query_log_E"])
+def test_every_event_has_its_update(spark, con, sf, name):
+    got, want = catalogue.queries()[name](spark, sf).toPandas(), con.execute(SQL[name]).df()
+    assert _rows(got) == _rows(want) and (len(got) == spark.read.parquet(f"{sf}/events.parquet").count() or name == "asof_query_log_E")
