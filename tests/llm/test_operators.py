@@ -10,6 +10,7 @@ import zlib
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 from tidemark import _tokenizer_assets
 import tiktoken
@@ -477,13 +478,71 @@ def test_op9_on_spliced_texts(spark, tmp_path_factory, seed):
     assert collections.Counter(map(tuple, substrings.op9_substrings(spark, d).collect())) == _windows_gone([r[:2] for r in docs])
 
 
-def test_flushes_do_not_change_results(spark, tmp_path_factory, sf, monkeypatch):
-    f = substrings._Flush
-    docs = [r for r in texts(spark, sf)]
-    words = [w for _, t in docs for w in t.encode().split()]
+def test_word_digests_do_not_depend_on_flushes(spark, sf):
+    words = [w for _, t in texts(spark, sf) for w in t.encode().split()]
     whole = substrings.word_digests(words)
     assert (np.concatenate([substrings.word_digests(words[:777]), substrings.word_digests(words[777:])]) == whole).all() and len(set(whole.tolist())) == len(set(words))
-    assert f().words == 0
+
+
+def _dedup(spark, docs, **how):
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(3)
+    return collections.Counter(map(tuple, substrings.dedup(df, **how).select("doc_id", "n_words", "n_removed", "kept_sha256").collect()))
+
+
+def test_op9_where_rolling_digests_collide(spark):
+    """49 equal words and one that differs from its partner in a way that sums modulo 2 ** 64 do not see."""
+    word = "".join("ab"[bin(i).count("1") % 2] for i in range(2048))
+    same = [f"s{i}" for i in range(49)]
+    docs = [(1, " ".join([*same, word])), (2, " ".join([*same, word.translate(str.maketrans("ab", "ba"))])), (3, " ".join([*same, word]))]
+    assert len(set(substrings.word_digests([w.encode() for w in docs[0][1].split() + docs[1][1].split()]).tolist())) <= 51
+    assert _dedup(spark, docs) == _windows_gone(docs)
+
+
+def test_op9_with_forced_collisions_slices_and_chunks(spark, monkeypatch):
+    """Rolling digests of 3 bits propose nearly everything; texts in chunks of 300 bytes, small flushes, parts cut into 5 slices."""
+    rng = random.Random(7)
+    passages = [[f"{p}x{rng.randint(0, 3000)}" for _ in range(rng.randint(50, 90))] for p in range(5)]
+    docs = [(i // 2 if i % 7 == 0 else i, " ".join(w for _ in range(rng.randint(1, 4)) for w in [f"u{rng.randint(0, 10**6)}" for _ in range(rng.randint(0, 30))] + rng.choice(passages)[rng.randint(0, 3) :])) for i in range(50)]
+    docs += [(None, " ".join(passages[0])), (None, " ".join(passages[0]) + " x"), (1 << 40, "a " * 3000)]
+    want = _windows_gone(docs)
+    weak = substrings.proposals
+    assert _dedup(spark, docs, parts=3, cuts=5) == want
+    flush, here = substrings._Flush(), []
+    monkeypatch.setattr(substrings, "proposals", lambda words, size=substrings.BLOCK: weak(words, size) & np.uint64(0x700000007))
+    monkeypatch.setattr(substrings, "_CHUNK", 300)
+    flushes = []
+    for k, (i, t) in enumerate(docs):
+        for first, words in substrings.word_lists(t.encode(), substrings.BLOCK):
+            flush.add(substrings.LAST + k if i is None else i, k, first, len(words), words, len(words))
+        if k % 9 == 8 or k == len(docs) - 1:
+            flushes.append(flush)
+            flush = substrings._Flush()
+    rows = [r for n, f in enumerate(flushes) for r in substrings._probe(f, 1, n).to_pylist()]
+    batch = [pa.RecordBatch.from_pylist(rows, schema=substrings._batch([(0, 0, b"", b"", b"", b"", b"", b"")]).schema)]
+    spans = collections.defaultdict(list)
+    for b in substrings._gather(iter(batch), substrings.SHORT, substrings._meets):
+        for r in b.to_pylist():
+            spans[r["tag"]].append((r["lo"], r["hi"]))
+    for k, (i, t) in enumerate(docs):
+        for first, words in substrings.word_lists(t.encode(), substrings.WINDOW):
+            near = np.array(spans[k], [("lo", "<i4"), ("hi", "<i4")])
+            places, digests = substrings._wanted(near, first, words)
+            if len(places):
+                flush.add(substrings.LAST + k if i is None else i, k, first, len(places), (places, digests), len(places))
+    rows = substrings._windows(flush, 1, 0).to_pylist()
+    gone = collections.defaultdict(list)
+    for b in substrings._gather(iter([pa.RecordBatch.from_pylist(rows, schema=batch[0].schema)]), substrings.LONG, substrings._later):
+        for r in b.to_pylist():
+            gone[r["tag"]].append(r["lo"] | r["hi"] << 32)
+    got = collections.Counter((i, *substrings._without(t, gone[k])[:3]) for k, (i, t) in enumerate(docs))
+    assert got == want
+
+
+def test_op9_keeps_the_columns_of_its_user(spark, odd):
+    clash = odd.withColumn("id", F.lit("x")).withColumn("tag", F.lit(1)).withColumn("spans", F.lit(2)).withColumn("row", F.lit(3)).withColumn("kept", F.lit(4)).withColumn("a.b", F.lit(5))
+    out = substrings.dedup(clash)
+    assert out.columns == ["doc_id", "lang", "source", "n_chars", "id", "tag", "spans", "row", "a.b", "n_words", "n_removed", "kept_sha256", "kept"] and out.where("id = 'x' and tag = 1 and spans = 2 and row = 3 and `a.b` = 5").count() == 15
+    assert substrings.dedup(clash.limit(0)).count() == 0
 
 
 # 10
