@@ -62,7 +62,8 @@ def event_rows(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> DataF
 
 
 def line_rows(spark: SparkSession, d: str, cfg: EngineConfig = LINES) -> DataFrame:
-    return blocks.encode(blocks.assign_updates(load(spark, d, "lineitem"), Volume(cfg.rows_per_update, LINE_ORDER)), cfg, "l_extendedprice")
+    rows = load(spark, d, "lineitem").select(*LINE_ORDER)  # what is ranked is written: only the columns that the queries need
+    return blocks.encode(blocks.assign_updates(rows, Volume(cfg.rows_per_update, LINE_ORDER)), cfg, "l_extendedprice")
 
 
 def last_update(rows: DataFrame) -> int:

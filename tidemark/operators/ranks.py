@@ -5,30 +5,46 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tidemark.functions.lineage import stored
+
+#: Rows of a frame up to which it is broadcast: keys of a rank are bins, of which a domain has few. Beyond, the join is shuffled.
+MOST_BROADCAST = 200_000
+_INSIDE = (1 << 33) - 1
+
 
 def sharded_rank(df: DataFrame, order: list[Column | str], keys: list[str] | tuple = (), out: str = "rank", chunks: int | None = None) -> DataFrame:
     """Adds `out`, the row's place (from 0) in `order` within `keys`; ties need a total order to be told apart.
 
-    Rows go to ranges of (keys, order); each range counts its rows by key, the counts before a range are summed over
-    one row for each range and key, and rows are numbered inside their range. A key of any size spreads over many ranges.
+    One exchange puts rows into sorted ranges of (keys, order), in which each row is numbered as it is written. Everything after reads that
+    one table, so that rows, their ranges and the counts of ranges can't disagree, whatever columns a later plan wants: a
+    range's rows stand behind those of all ranges before it (a row for each range), a key's behind the place of its first row (a row for
+    each key). A key of any size spreads over many ranges, and no row moves a second time.
+
+    An empty table gives no rows; null keys are one key; null order values come first, as in Spark's sorts.
     """
-    spark, keys = df.sparkSession, list(keys)
-    chunks = chunks or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    spread = df.repartitionByRange(chunks, *keys, *order).withColumn("_chunk", F.spark_partition_id())
-    counts = spread.groupBy(*keys, "_chunk").count()
-    before = Window.partitionBy(*keys).orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)
-    counts = counts.select(*keys, "_chunk", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_before"))
-    inside = F.row_number().over(Window.partitionBy(*keys, "_chunk").orderBy(*order))
-    local = spread.withColumn("_local", inside)
-    met = local.join(counts.select(*[F.col(k).alias(f"_k_{k}") for k in keys], F.col("_chunk").alias("_c"), "_before"), _same(local, keys))
-    return met.withColumn(out, F.col("_before") + F.col("_local") - 1).select(*df.columns, out)
-
-
-def _same(df: DataFrame, keys: list[str]) -> Column:
-    on = F.col("_chunk") == F.col("_c")
+    keys = list(keys)
+    by = [*[F.col(k) for k in keys], *order]
+    spread = (df.repartitionByRange(chunks, *by) if chunks else df.repartitionByRange(*by)).sortWithinPartitions(*by)
+    # The number of the range in the upper bits, that of the row in the lower 33.
+    numbered = stored(spread.withColumn("_at", F.monotonically_increasing_id()), "ranks")
+    chunk = F.shiftright("_at", 33)
+    sizes = numbered.groupBy(chunk.alias("_chunk")).agg(F.count("*").alias("_n"))
+    before = Window.orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)  # one row for each range
+    offsets = sizes.select("_chunk", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    placed = numbered.join(F.broadcast(offsets), chunk == F.col("_chunk"))  # one row for each range
+    placed = placed.withColumn("_at", F.col("_before") + F.col("_at").bitwiseAND(F.lit(_INSIDE)))
+    if not keys:
+        return placed.select(*df.columns, F.col("_at").alias(out))
+    starts = small(stored(placed.groupBy(*[F.col(k).alias(f"_k_{k}") for k in keys]).agg(F.min("_at").alias("_start")), "rank-starts"))
+    same = F.lit(True)
     for k in keys:
-        on = on & F.col(k).eqNullSafe(F.col(f"_k_{k}"))
-    return on
+        same = same & F.col(k).eqNullSafe(F.col(f"_k_{k}"))
+    return placed.join(starts, same).select(*df.columns, (F.col("_at") - F.col("_start")).alias(out))
+
+
+def small(df: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
+    """df with a hint to broadcast it, if it is counted to have at most `most` rows; df as it is beyond that. Use it on what is cheap to count."""
+    return F.broadcast(df) if df.count() <= most else df
 
 
 def cell_join(rows: DataFrame, place: str, spans: DataFrame, low: str, high: str, keys: list[str], cell: int = 1024) -> DataFrame:
