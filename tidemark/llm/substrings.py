@@ -489,10 +489,11 @@ def dedup(df: DataFrame, parts: int | None = None, cuts: int | None = None) -> D
         parts, cuts = parts or sized[0], cuts or sized[1]
     others = [c for c in df.columns if c not in ("doc_id", "text", *_MADE)]
     text = F.coalesce("text", F.lit(""))
-    # Rows of one doc_id with different texts are told apart by bits of the text's hash; rows without a doc_id by more of them.
+    # Rows of one doc_id with different texts are told apart by bits of the text's hash; rows without a doc_id by more of them. Neither key is ever
+    # null for the optimizer: a filter that only one of the two joins needed would make its exchange of the texts another one.
     bits = F.xxhash64(text)
     keyed = df.select(
-        F.when(F.col("doc_id").isNull(), F.lit(LAST).bitwiseOR(F.shiftrightunsigned(bits, 2))).otherwise(F.col("doc_id").cast("long")).alias("id"), bits.bitwiseAND(F.lit((1 << 31) - 1)).cast("int").alias("tag"), text.alias("text"),
+        F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST).bitwiseOR(F.shiftrightunsigned(bits, 2))).alias("id"), bits.bitwiseAND(F.lit((1 << 31) - 1)).cast("int").alias("tag"), text.alias("text"),
         F.struct(F.col("doc_id"), *[F.col(f"`{c}`") for c in others]).alias("row"),
     )
     spread = keyed.repartition(parts, "id", "tag")
