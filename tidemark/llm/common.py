@@ -13,6 +13,7 @@ import pyarrow as pa
 import pyarrow.compute
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: What the contracts call white space between words: space and the bytes 9 to 13.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -20,9 +21,11 @@ SPACE = " \t\n\x0b\x0c\r"
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir. One of our own only where it is unset and everything runs on this machine."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         folder = os.path.join(tempfile.gettempdir(), f"tidemark-{os.getpid()}")
     return folder.rstrip("/")
 
@@ -49,6 +52,8 @@ def stored(df: DataFrame, name: str, compression: str = "zstd", few: bool = Fals
     path = f"{scratch_dir(spark)}/{name}-{uuid.uuid4().hex}"
     (df.repartition(1) if few else df).write.option("compression", compression).parquet(path)
     written.append(path)
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(at)  # what a lazy result still reads goes with the session's JVM
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -81,6 +86,29 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+#: Rows up to which a table of one row for each source or group is broadcast.
+MOST_ROWS = 100_000
+
+
+def few_rows(df: DataFrame) -> DataFrame:
+    """df with a hint to broadcast it if it is counted to have at most MOST_ROWS rows; beyond that the join is shuffled. For written tables, which are cheap to count."""
+    return F.broadcast(df) if df.count() <= MOST_ROWS else df
+
+
+#: Bytes that a task should get of an exchange.
+TASK_BYTES = 128 << 20
+
+
+def parts_for(spark: SparkSession, size: int, task: int = TASK_BYTES) -> int:
+    """Partitions for an exchange of `size` bytes: as many as the session has for shuffles, more where a task would get more than `task` bytes."""
+    return max(shuffle_partitions(spark), -(-int(size) // task))
+
+
+def text_bytes(df: DataFrame, column: str = "text") -> int:
+    """Bytes of all texts: one narrow scan."""
+    return df.agg(F.sum(F.octet_length(column).cast("long"))).first()[0] or 0
+
+
 def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """The same rows in batches of at most about `limit` bytes of `column`, one row at least.
 
@@ -103,17 +131,31 @@ def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 8 << 20)
 
 
 def in_workers(df: DataFrame, run, shape) -> DataFrame:
-    """df.mapInArrow(run, shape), after which the worker gives back the memory that its allocators keep: it waits beside others for its next task."""
+    """df.mapInArrow(run, shape), after which the worker gives back the memory that its allocators keep: it waits beside others for its next task.
+
+    Names with dots, which mapInArrow refuses, travel under others; `run` sees and gives the true ones.
+    """
+    shape = T._parse_datatype_string(shape) if isinstance(shape, str) else shape
+    given, made = list(df.columns), list(shape.names)
+    plain = lambda names: [f"_{i}_{c.replace('.', '_')}" if "." in c else c for i, c in enumerate(names)]
+    odd = plain(given) != given or plain(made) != made
 
     def tidy(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         try:
-            yield from run(batches)
+            if odd:
+                for batch in run(b.rename_columns(given) for b in batches):
+                    yield batch.rename_columns(plain(made))
+            else:
+                yield from run(batches)
         finally:
             pa.default_memory_pool().release_unused()
             with contextlib.suppress(OSError, AttributeError):  # not glibc
                 ctypes.CDLL("libc.so.6").malloc_trim(0)
 
-    return df.mapInArrow(tidy, shape)
+    if not odd:
+        return df.mapInArrow(tidy, shape)
+    safe = T.StructType([T.StructField(n, f.dataType, True) for n, f in zip(plain(made), shape.fields)])
+    return df.toDF(*plain(given)).mapInArrow(tidy, safe).toDF(*made)
 
 
 def texts_of(batch: pa.RecordBatch, column: str = "text") -> list[str]:
@@ -137,8 +179,6 @@ def schema_with(df: DataFrame, name: str, kind: str, drop: str | None = None):
 
 
 def schema_plus(schema, more: dict[str, str], drop: str | None = None):
-    from pyspark.sql import types as T
-
     kinds = {k: T._parse_datatype_string(v) for k, v in more.items()}
     fields = [T.StructField(f.name, kinds.get(f.name, f.dataType), True) for f in schema.fields if f.name != drop or f.name in kinds]
     have = {f.name for f in fields}
