@@ -1,18 +1,23 @@
 """SimHash near-duplicates with tables of distances to reference fingerprints.
 
-Fingerprints that differ in at most r bits differ by at most r in their distance to any reference. So each
-fingerprint gets the distances to REFERENCES fixed ones, a pair is discarded as soon as one of these coordinates
+Fingerprints that differ in at most r bits differ by at most r in their distance to any reference. So a table is made once that
+has, beside each distinct fingerprint, its distances to REFERENCES fixed ones; a pair is discarded as soon as one of these coordinates
 differs by more than r, and only what is left is compared bit by bit. All pairs are never formed: cut the 64 bits
 into r + 1 blocks, and what is outside a block into r + 1 parts; linked fingerprints agree on a block and on one of its
-parts. Those bits are the key under which pairs meet before the distance tables are read.
+parts. Those bits are the key under which rows of the table meet.
+
+A key that more than MOST fingerprints share is not compared: its rows pass through and meet again under r + 1 longer keys, each with one part
+of the bits that were free. Linked fingerprints agree on one of these, too, so none is lost; and as the
+free bits run out, no group can stay large, whatever the data. A worker never holds more than MOST rows and a batch.
 
 Each distinct fingerprint is one row from here on: copies cost nothing. Inside a key links join in a forest, so a
 group of m sends m - 1 edges on, not m * m. Components come from alternating star steps, each written to
-the shared folder.
+the shared folder, where the step before it is then deleted.
 
 Defined results: a null text counts as empty; texts without words have fingerprint zero and are linked with each
 other; texts of fewer words than a shingle hash their whole word sequence; repeated rows share a component; a null doc_id
-keeps its fingerprint and has the component of its group, null if the group has no other id.
+keeps its fingerprint and has the component of its group, null if the group has no other id; an empty table gives no rows; other columns pass
+through, but for those named like an output, which are replaced. Texts of any length are read whole, their bits counted in parts.
 """
 
 from __future__ import annotations
@@ -25,9 +30,11 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, in_workers, schema_with, shuffle_partitions, slices, stored, texts_of, with_column
+from tidemark.llm.common import documents, in_workers, parts_for, remove, schema_plus, schema_with, slices, stored, texts_of, with_column
 
 SHINGLE, RADIUS, SEED, REFERENCES = 3, 2, 42, 24
+#: Fingerprints that are compared under one key; more of them are told apart by longer keys.
+MOST = 4096
 
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 
@@ -73,15 +80,32 @@ def _split(bits: list[int], parts: int) -> list[list[int]]:
     return [bits[len(bits) * i // parts : len(bits) * (i + 1) // parts] for i in range(parts)]
 
 
-def masks(radius: int = RADIUS) -> list[int]:
-    """The bits of each key: one block, and one part of all other bits. Linked fingerprints agree on one of these masks at least."""
-    bits, out = list(range(64)), []
-    for block in _split(bits, radius + 1):
-        for part in _split([b for b in bits if b not in block], radius + 1):
-            out.append(sum(1 << b for b in (*block, *part)))
+def masks(radius: int = RADIUS, depth: int = 1) -> list[int]:
+    """The bits of each key: one block, and one part of all other bits, `depth` times. Linked fingerprints agree on one of these masks at least.
+
+    Those of one more level that come from mask t are at (radius + 1) * t and the radius places after it.
+    """
+    bits = list(range(64))
+    out = [sum(1 << b for b in block) for block in _split(bits, radius + 1)]
+    for _ in range(depth):
+        out = [m | sum(1 << b for b in part) for m in out for part in _split([b for b in bits if not m >> b & 1], radius + 1)]
     return out
 
 
+def pivot_table(nodes: DataFrame) -> DataFrame:
+    """nodes (fp, ...) with `pivots`: the distances to each reference, a byte each."""
+    shape = schema_plus(nodes.schema, {"pivots": "binary"})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        refs = references()
+        for batch in batches:
+            values = batch.column(batch.schema.get_field_index("fp")).to_numpy(zero_copy_only=False).view(np.uint64)
+            raw = table_rows(values, refs).astype(np.uint8).tobytes()
+            yield with_column(batch, "pivots", pa.array([raw[i : i + len(refs)] for i in range(0, len(raw), len(refs))], pa.binary()))
+
+    return in_workers(nodes, run, shape)
+
+
 def table_rows(values: np.ndarray, refs: np.ndarray) -> np.ndarray:
     """Distances of each fingerprint to each reference."""
     return np.bitwise_count(values[:, None] ^ refs[None, :])
@@ -131,66 +155,113 @@ def _group_links(values: np.ndarray, rows: np.ndarray, radius: int, tile: int =
     return out
 
 
-def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
-    """(a, b): links between distinct fingerprints of (fp, node), as nodes, that connect what all links would."""
-    keys = F.array(*[F.struct(F.lit(i).alias("table"), F.col("fp").bitwiseAND(F.lit(m - (1 << 64) if m >> 63 else m)).alias("key")) for i, m in enumerate(masks(radius))])
-    spread = distinct.select("fp", "node", F.explode(keys).alias("k")).select("k.*", "fp", "node")
-    spread = spread.repartition(shuffle_partitions(distinct.sparkSession), "table", "key").sortWithinPartitions("table", "key", "fp")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        refs, held = references(), None
-
-        def emit(a: list, b: list) -> pa.RecordBatch:
-            return pa.RecordBatch.from_pydict({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
-
-        def work(table, key, fp, node):
-            values = fp.view(np.uint64)
-            edge = np.flatnonzero((table[1:] != table[:-1]) | (key[1:] != key[:-1])) + 1
-            starts, ends = np.concatenate([[0], edge]), np.concatenate([edge, [len(key)]])
-            sizes = ends - starts
-            small = np.flatnonzero((sizes > 1) & (sizes <= 16))
-            inside = np.zeros(len(key), np.int64)  # rows that follow in the same small group
-            for s, e in zip(starts[small], ends[small]):
-                inside[s:e] = np.arange(e - s - 1, -1, -1)
-            used = np.flatnonzero(inside)
-            a, b = [], []
-            if len(used):
-                rows = np.zeros((len(key), len(refs)), np.uint8)
-                need = np.unique(np.concatenate([used, used + 1]))
-                rows[need] = table_rows(values[need], refs)
-                for gap in range(1, 16):
-                    i = np.flatnonzero(inside >= gap)
-                    if not len(i):
-                        break
-                    k = i[_near(values, rows, i, i + gap, radius)]
-                    a += node[k].tolist()
-                    b += node[k + gap].tolist()
-            for g in np.flatnonzero(sizes > 16):
-                part = slice(starts[g], ends[g])
-                own = node[part]
-                for i, j in _group_links(values[part], table_rows(values[part], refs), radius):
-                    a.append(int(own[i]))
-                    b.append(int(own[j]))
-            return emit(a, b)
-
-        for batch in batches:
-            columns = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(4)]
+def _bits(mask: int) -> int:
+    """A mask as a signed 64-bit number."""
+    return mask - (1 << 64) if mask >> 63 else mask
+
+
+def _small_links(starts: np.ndarray, ends: np.ndarray, n: int, values: np.ndarray, rows: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """All links inside many small groups at once."""
+    inside = np.zeros(n, np.int64)  # rows that follow in the same group
+    for s, e in zip(starts, ends):
+        inside[s:e] = np.arange(e - s - 1, -1, -1)
+    a, b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    for gap in range(1, int(inside.max(initial=0)) + 1):
+        i = np.flatnonzero(inside >= gap)
+        k = i[_near(values, rows, i, i + gap, radius)]
+        a.append(k)
+        b.append(k + gap)
+    return np.concatenate(a), np.concatenate(b)
+
+
+_MET = "a long, b long, table int, fp long, node long, pivots binary"
+
+
+def _compare(batches: Iterator[pa.RecordBatch], radius: int, most: int) -> Iterator[pa.RecordBatch]:
+    """Rows (table, key, fp, node, pivots) in order of table and key: links (a, b) of groups, rows of groups of more than `most` as they are."""
+    held, hot = None, None
+
+    def emit(a=(), b=(), passed=None) -> pa.RecordBatch:
+        n = len(passed[0]) if passed else 0
+        nulls, none = pa.nulls(n, pa.int64()), pa.nulls(len(a), pa.int64())
+        whole = lambda x, kind: pa.array(np.asarray(x), kind)
+        return pa.RecordBatch.from_arrays(
+            [
+                pa.concat_arrays([whole(a, pa.int64()), nulls]), pa.concat_arrays([whole(b, pa.int64()), nulls]),
+                pa.concat_arrays([pa.nulls(len(a), pa.int32()), whole(passed[0] if n else [], pa.int32())]), pa.concat_arrays([none, whole(passed[2] if n else [], pa.int64())]),
+                pa.concat_arrays([none, whole(passed[3] if n else [], pa.int64())]), pa.concat_arrays([pa.nulls(len(a), pa.binary()), pa.array([r.tobytes() for r in passed[4]] if n else [], pa.binary())]),
+            ],
+            names=[c.split()[0] for c in _MET.split(", ")],
+        )
+
+    def work(part) -> Iterator[pa.RecordBatch]:
+        table, key, fp, node, rows = part
+        values = fp.view(np.uint64)
+        edge = np.flatnonzero((table[1:] != table[:-1]) | (key[1:] != key[:-1])) + 1
+        starts, ends = np.concatenate([[0], edge]), np.concatenate([edge, [len(key)]])
+        size = ends - starts
+        few = (size > 1) & (size <= 16)
+        a, b = _small_links(starts[few], ends[few], len(key), values, rows, radius)
+        if len(a):
+            yield emit(node[a], node[b])
+        for s, e in zip(starts[size > 16], ends[size > 16]):
+            if e - s > most:
+                yield emit(passed=[c[s:e] for c in part])
+            elif found := _group_links(values[s:e], rows[s:e], radius):
+                a, b = (node[s:e][np.array(x)] for x in zip(*found))
+                yield emit(a, b)
+
+    for batch in batches:
+        for at in range(0, batch.num_rows, max(most, 4096)):
+            piece = batch.slice(at, max(most, 4096))
+            columns = [piece.column(i).to_numpy(zero_copy_only=False) for i in range(4)]
+            columns.append(np.frombuffer(b"".join(piece.column(4).to_pylist()), np.uint8).reshape(piece.num_rows, -1))
+            if hot is not None:  # a large group goes on
+                own = (columns[0] == hot[0]) & (columns[1] == hot[1])
+                n = len(own) if own.all() else int(np.argmin(own))
+                if n:
+                    yield emit(passed=[c[:n] for c in columns])
+                    columns = [c[n:] for c in columns]
+                if not len(columns[0]):
+                    continue
+                hot = None
             if held is not None:
                 columns = [np.concatenate([h, c]) for h, c in zip(held, columns)]
-            # The last group may go on in the next batch.
-            table, key = columns[0], columns[1]
-            n = len(key)
-            if not n:
-                continue
-            same = np.flatnonzero((table != table[-1]) | (key != key[-1]))
-            cut = int(same[-1]) + 1 if len(same) else 0
-            held = [c[cut:] for c in columns]
+            # The last group may go on in the next piece.
+            other = np.flatnonzero((columns[0] != columns[0][-1]) | (columns[1] != columns[1][-1]))
+            cut = int(other[-1]) + 1 if len(other) else 0
             if cut:
-                yield work(*[c[:cut] for c in columns])
-        if held is not None and len(held[0]):
-            yield work(*held)
-
-    return in_workers(spread.select("table", "key", "fp", "node"), run, "a long, b long")
+                yield from work([c[:cut] for c in columns])
+            held = [c[cut:] for c in columns]
+            if len(held[0]) > most:
+                hot = (held[0][0], held[1][0])
+                yield emit(passed=held)
+                held = None
+    if held is not None:
+        yield from work(held)
+
+
+def links(nodes: DataFrame, radius: int = RADIUS, most: int = MOST) -> tuple[DataFrame, list[str]]:
+    """((a, b): links between distinct fingerprints of (fp, node), as nodes, that connect what all links would; the tables it is read from)."""
+    from tidemark.llm import common
+
+    before = len(common.written)
+    rows = stored(pivot_table(nodes.select("fp", "node")), "pivots").withColumn("table", F.lit(0))
+    found, depth = None, 1
+    while True:
+        every = F.array(*[F.lit(_bits(m)) for m in masks(radius, depth)])
+        # The first level has a key for each mask; each further one r + 1 for the mask of the level before.
+        own = F.sequence(F.lit(0), F.size(every) - 1) if depth == 1 else F.sequence(F.col("table") * (radius + 1), F.col("table") * (radius + 1) + radius)
+        keyed = rows.select(F.explode(F.transform(own, lambda t: t.cast("int"))).alias("table"), "fp", "node", "pivots")
+        keyed = keyed.select("table", F.col("fp").bitwiseAND(F.element_at(every, F.col("table") + 1)).alias("key"), "fp", "node", "pivots")
+        spread = keyed.repartition(parts_for(nodes.sparkSession, rows.count() * 9 * 60), "table", "key").sortWithinPartitions("table", "key", "fp")
+        met = stored(in_workers(spread, lambda b: _compare(b, radius, most), _MET), "met")
+        one = met.where("a is not null").select("a", "b")
+        found = one if found is None else found.unionByName(one)
+        rows = met.where("a is null").select("fp", "node", "pivots", "table")
+        if rows.isEmpty():
+            return found, common.written[before:]
+        depth += 1
 
 
 def components(edges: DataFrame, most: int = 60) -> DataFrame:
@@ -200,15 +271,20 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
     neighbour; a small star does so for the smaller ones. Both keep components; a fixed point is a star around each smallest node. Counts of
     neighbours are reduced before the shuffle; what joins back is each node's minimum.
     """
+    from tidemark.llm import common
+
+    spark = edges.sparkSession
     now = stored(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "links")
     before = None
     for _ in range(most):
+        path = common.written[-1]
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         lowest = both.groupBy("u").agg(F.min("v").alias("m"))
         large = both.join(lowest, "u").where("v > u").select(F.col("v").alias("u"), F.least("u", "m").alias("v")).distinct()
         lowest = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(lowest, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(lowest.select("u", F.col("m").alias("v")))
         now = stored(small.where("u <> v").distinct(), "links")
+        common.remove(spark, [path])
         state = now.agg(F.count("*"), F.sum(F.hash("u", "v").cast("long"))).first()
         if state == before:
             return now.select(F.col("u").alias("node"), F.col("v").alias("root"))
@@ -216,21 +292,34 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
     raise RuntimeError("components did not settle")
 
 
-def near_duplicates(df: DataFrame, radius: int = RADIUS) -> DataFrame:
-    """(doc_id, fp, component_id) of (doc_id, text): the smallest doc_id reachable over links."""
-    prints = stored(fingerprints(df.select(F.col("doc_id").cast("long").alias("doc_id"), "text")), "fingerprints")
+_GHOST = -(1 << 62)
+
+
+def near_duplicates(df: DataFrame, radius: int = RADIUS, group: str | None = None) -> DataFrame:
+    """df (doc_id, text, ...) without its text, with fp and component_id, the smallest doc_id reachable over links. group: a name for a column that is equal for rows of one component."""
+    from tidemark.llm import common
+
+    spark, own = df.sparkSession, ("doc_id", "fp", "component_id", group)
+    others = [F.col(f"`{c}`") for c in df.columns if c not in (*own, "text")]
+    rows = df.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.struct(*others, F.lit(0).alias("_")).alias("row"))
+    prints = stored(fingerprints(rows), "fingerprints")
     distinct = prints.where("doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("node"))
     # Documents without an id stand in their group, under no id of their own.
     lone = prints.where("doc_id is null").select("fp").distinct().join(distinct, "fp", "left_anti")
-    nodes = stored(distinct.unionByName(lone.select("fp", (F.lit(-(1 << 62)) - F.abs(F.xxhash64("fp") % (1 << 60))).alias("node"))), "nodes")
+    nodes = stored(distinct.unionByName(lone.select("fp", (F.lit(_GHOST) - F.abs(F.xxhash64("fp") % (1 << 60))).alias("node"))), "nodes")
+    edges, used = links(nodes, radius)
+    joined = components(edges)
+    used.append(common.written[-1])
     # The smallest real id of each component: ghosts may only pass links on.
-    joined = components(links(nodes, radius))
-    real = joined.unionByName(joined.select(F.col("root").alias("node"), "root").distinct()).where(F.col("node") > -(1 << 62)).groupBy("root").agg(F.min("node").alias("component_id"))
-    named = joined.unionByName(joined.select(F.col("root").alias("node"), "root").distinct()).join(real, "root", "left")
-    named = nodes.join(named.select("node", "component_id", F.lit(True).alias("linked")), "node", "left")
-    named = named.select("fp", F.when(F.col("linked"), F.col("component_id")).when(F.col("node") > -(1 << 62), F.col("node")).alias("component_id"))
-    # Only groups of one fingerprint or linked ones that are not their own first document change; the join's hot keys are left to adaptive splitting.
-    return prints.join(stored(named, "components"), "fp")
+    whole = joined.unionByName(joined.select(F.col("root").alias("node"), "root").distinct())
+    real = whole.where(F.col("node") > _GHOST).groupBy("root").agg(F.min("node").alias("component_id"))
+    named = nodes.join(whole.join(real, "root", "left").select("node", "root", "component_id", F.lit(True).alias("linked")), "node", "left")
+    named = named.select("fp", F.coalesce("root", "node").alias("root"), F.when(F.col("linked"), F.col("component_id")).when(F.col("node") > _GHOST, F.col("node")).alias("component_id"))
+    named = stored(named, "components")
+    common.remove(spark, used)
+    # Copies of a frequent text share one fingerprint: the join's hot keys are left to adaptive splitting.
+    out = prints.join(named, "fp").select("doc_id", *[F.col(f"row.`{c}`") for c in df.columns if c not in (*own, "text")], "fp", "component_id", *([F.col("root").alias(group)] if group else []))
+    return out
 
 
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -240,7 +329,25 @@ def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def pipeline_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component stays, that with the smallest id; rows without an id stay, rows of one id are one document."""
-    found = near_duplicates(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")))
-    out = found.where("component_id is not null and doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(out, "doc_id", "left_anti")
+    """One document of each component stays: that with the smallest id (null after all), of rows of one id that with the least hash of its text, of equal rows one.
+
+    A row is known by its id and text, so that rows of one id with different texts are judged apart.
+    """
+    text = F.coalesce("text", F.lit(""))
+    found = near_duplicates(docs.select("doc_id", text.alias("text"), F.xxhash64(text).alias("h")), group="g")
+    rows = found.groupBy("g", "doc_id", "h").agg(F.count("*").alias("n"))
+    first = rows.groupBy("g").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("doc_id"), F.col("h").alias("h"))).alias("first"))
+    judged = rows.join(first, "g").select(
+        F.col("doc_id").alias("k_doc"), F.col("h").alias("k_h"), (F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("h") == F.col("first.h"))).alias("stays"), "n"
+    )
+    out = stored(judged.where("not stays or n > 1"), "near-copies")
+    key = F.col("doc_id").eqNullSafe(F.col("k_doc")) & (F.xxhash64(text) == F.col("k_h"))
+    gone = docs.join(out, key, "left_anti")
+    more = out.where("stays")
+    if more.isEmpty():
+        return gone
+    # Equal rows of a document that stays: one of each. Only these few rows move.
+    again = docs.join(more.select("k_doc", "k_h"), key, "left_semi").withColumn("_h", F.xxhash64(text))
+    firsts = [F.first(F.struct(*[F.col(f"`{c}`") for c in docs.columns])).alias("_row")]
+    one = again.groupBy(F.col("doc_id").alias("_d"), "_h").agg(*firsts).select(*[F.col(f"_row.`{c}`").alias(c) for c in docs.columns])
+    return gone.unionByName(one)
