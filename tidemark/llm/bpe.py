@@ -7,8 +7,9 @@ spaces that stand before a visible character: the split pattern always has a bou
 there, so pieces between such spaces can be encoded alone and their ids be kept in a memo.
 
 Defined results: a null text counts as empty and gives no ids; rows stay as they are, repeats and
-ties included; other columns pass through, a column named like an output is replaced. Ids outside
-the vocabulary raise ValueError in decoding.
+ties included; other columns pass through, a column named like an output is replaced; an empty table gives no rows. Texts of any
+length are encoded whole, a few MB of them at a time in a worker. Ids outside
+the vocabulary raise ValueError in decoding. The strings of special tokens are ordinary text, unless a `Coder` is told otherwise.
 """
 
 from __future__ import annotations
@@ -88,11 +89,16 @@ def _packed(ids: list[int]) -> bytes:
 
 
 class Coder:
-    """Encodes texts with a tokenizer; pieces between spaces are looked up before they are encoded."""
+    """Encodes texts with a tokenizer; pieces between spaces are looked up before they are encoded.
 
-    def __init__(self, tokenizer: Tokenizer, memo: int = 150_000):
-        tokenizer.encode_special_tokens = True  # the strings of special tokens are ordinary text
+    special_as_text: whether the strings of special tokens in a text are ordinary text, or stand for those tokens' ids.
+    """
+
+    def __init__(self, tokenizer: Tokenizer, memo: int = 150_000, special_as_text: bool = True):
+        tokenizer.encode_special_tokens = special_as_text
         self.tokenizer, self.model = tokenizer, tokenizer.model
+        # Texts that hold one of these go to the library whole: added tokens may reach over spaces.
+        self.whole = [t.content for t in tokenizer.get_added_tokens_decoder().values() if not (t.special and special_as_text)]
         self.characters = dict(enumerate(byte_characters()))
         self.heads = _Memo(self.piece, "", None, memo // 4)
         self.tails = _Memo(self.piece, " ", self.heads, memo)
@@ -105,6 +111,8 @@ class Coder:
 
     def ids(self, text: str) -> bytes:
         """The ids of a whole text, as little-endian unsigned 32-bit integers."""
+        if self.whole and any(t in text for t in self.whole):
+            return _packed(self.tokenizer.encode(text, add_special_tokens=False).ids)
         parts = _CUT.split(text) if _ODD_SPACE.search(text) else text.split(" ")
         first = parts[0]
         if not first:  # the text is empty or starts with a space
@@ -142,9 +150,9 @@ class _Memo(dict):
 
 
 @lru_cache(maxsize=2)
-def coder(definition: str, memo: int = 150_000) -> Coder:
+def coder(definition: str, memo: int = 150_000, special_as_text: bool = True) -> Coder:
     """One for each Python worker; its memo of up to `memo` pieces lasts over batches and tasks."""
-    return Coder(Tokenizer.from_str(definition), memo)
+    return Coder(Tokenizer.from_str(definition), memo, special_as_text)
 
 
 class ByteTable:

@@ -8,7 +8,10 @@ each 512 bits, makes that count, and so the reading of any id, a matter of a few
 A store is a Parquet table of segments in document order, each a whole binary image (`Segment`):
 magic, number of documents and ids, document ids and lengths, then the levels. Spark's own commit
 protocol writes it, so that a lost executor leaves no half segment. Segments end between documents;
-a very long document makes a long segment.
+a very long document makes a long segment. Tasks get about as many bytes of text, whatever the size of the table.
+
+The string of a special token in a text is ordinary text, as the tokenizer's own description has it (`encode_special_tokens`): ids that a
+reader acts on, such as an end of text, then come from the writer alone. special_as_text=False gives the library's other way, their ids.
 
 Defined results: a null text counts as empty and has the end id alone; documents with the same
 doc_id stand in order of their texts; a null doc_id comes first and stays null; an empty table makes
@@ -29,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tidemark.llm.bpe import coder
-from tidemark.llm.common import documents, in_workers, shuffle_partitions, slices, stored, texts_of
+from tidemark.llm.common import documents, in_workers, parts_for, slices, stored, text_bytes, texts_of
 
 TOKENIZER = _tokenizer_assets.path("byte_bpe_50k.json")
 END_ID = 2
@@ -122,7 +125,7 @@ class Segment:
         return segment
 
 
-def write_store(df: DataFrame, definition: str, end_id: int | None = END_ID, segment_ids: int = SEGMENT_IDS) -> DataFrame:
+def write_store(df: DataFrame, definition: str, end_id: int | None = END_ID, segment_ids: int = SEGMENT_IDS, special_as_text: bool = True) -> DataFrame:
     """Encodes `text` and writes the segments in ascending doc_id order; returns the store as read back.
 
     One range shuffle of the texts puts documents in order; each task then writes its own segments,
@@ -131,12 +134,12 @@ def write_store(df: DataFrame, definition: str, end_id: int | None = END_ID, seg
     spark = df.sparkSession
     sent = spark.sparkContext.broadcast(definition)  # one vocabulary: a few MB at any input size
     ordered = df.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    ordered = ordered.repartitionByRange(shuffle_partitions(spark), F.col("doc_id").asc_nulls_first())
+    ordered = ordered.repartitionByRange(parts_for(spark, text_bytes(df)), F.col("doc_id").asc_nulls_first())
     ordered = ordered.sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
     tail = b"" if end_id is None else np.asarray([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        code, part, number = coder(sent.value, 500_000), TaskContext.get().partitionId(), 0
+        code, part, number = coder(sent.value, 500_000, special_as_text), TaskContext.get().partitionId(), 0
         docs, coded, held = [], [], 0
 
         def close() -> pa.RecordBatch:
