@@ -7,12 +7,13 @@ renderings with other texts in its place. Prefixes are whole, from the first tur
 text or drop old turns at any length. That costs the square of a conversation's turns and holds the conversation in memory.
 
 A template that says `by_turn = True` writes each turn from that turn alone, as the production template does; its prefixes
-start anew every PREFIX turns, which changes nothing in the pieces: a conversation then costs in proportion to its turns and needs
-the memory of a window.
+start anew every PREFIX turns: a conversation then costs in proportion to its turns and needs
+the memory of a window. Wherever they start anew, the last turn is rendered without the turns before it and compared with its piece, and a template
+that breaks its word raises ValueError.
 
 Defined results: null texts and roles count as empty; turns with the same number stand in order of role and text; a
 null conv_id is one conversation; conversations without rows do not exist; an empty table gives no rows (the fixed test
-conversation of the query aside).
+conversation of the query aside); columns beyond conv_id, turn, role and text are left out. Formatted text is written before it is read back.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import in_workers, schema_plus, shuffle_partitions, table
+from tidemark.llm.common import in_workers, parts_for, schema_plus, stored, table, text_bytes
 
 PREFIX = 8
 Turn = tuple[str, str]
@@ -82,6 +83,8 @@ class Spans:
         if len(self.window) > self.prefix:
             self.window = self.window[-1:]
             self.before = self.template(self.window)
+            if not self.before.endswith(self.piece) or self.template([]) + self.piece != self.before:
+                raise ValueError("the template says by_turn, but a turn's text depends on turns before it")
         now = self.template([*self.window, (role, text)])
         same = len(self.before) if now.startswith(self.before) else len(os.path.commonprefix([self.before, now]))
         piece, rewrites = now[same:], same < len(self.before)
@@ -94,7 +97,7 @@ class Spans:
             first = len(os.path.commonprefix([a, b]))
             last = len(os.path.commonprefix([a[::-1], b[::-1]]))
             out |= {"loss_start": start + first - same, "loss_end": start + len(now) - last - same}
-        self.at, self.before = out["end"], now
+        self.at, self.before, self.piece = out["end"], now, piece
         self.window.append((role, text))
         return out
 
@@ -115,7 +118,7 @@ def format_turns(df: DataFrame, template: Callable[[list[Turn]], str] = render)
     shape = schema_plus(df.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn")).schema, _FORMATTED)
     kinds = {"conv_id": "long", "turn": "long"} | _FORMATTED
     rows = df.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
-    rows = rows.repartition(shuffle_partitions(df.sparkSession), "conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
+    rows = rows.repartition(parts_for(df.sparkSession, text_bytes(df)), "conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         state, now = None, object()
@@ -136,6 +139,12 @@ def format_turns(df: DataFrame, template: Callable[[list[Turn]], str] = render)
     return in_workers(rows, run, shape)
 
 
+def read_formatted(written: DataFrame) -> DataFrame:
+    """What `format_turns` gave, from the table it was written to: conversations whole and their turns in order in a partition again."""
+    rows = written.repartition(parts_for(written.sparkSession, text_bytes(written, "piece")), "conv_id")
+    return rows.sortWithinPartitions("conv_id", "start")
+
+
 _DIGEST = {"conv_id": "long", "n_turns": "long", "turns_sha256": "string", "loss_chars": "long", "loss_sha256": "string", "formatted_chars": "long", "rewrites": "boolean"}
 
 
@@ -182,5 +191,6 @@ def with_test_conversation(rows: DataFrame) -> DataFrame:
 
 
 def op7_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All conversations formatted, and digests of what the output holds."""
-    return digests(format_turns(with_test_conversation(table(spark, sf_dir, "conversations"))))
+    """All conversations formatted and written, conversations whole and in order in their files, and digests of what was written."""
+    formatted = format_turns(with_test_conversation(table(spark, sf_dir, "conversations")))
+    return digests(read_formatted(stored(formatted, "formatted")))
