@@ -3,11 +3,14 @@
 Frames are lossless JPEG (the sequential predictive process), 8 bits a sample, 64 by 16, predicted
 from the left. Differences of 8-bit samples have categories 0 to 8, a code of 9 - s bits for category s and
 s more bits: 9 bits a sample whatever the sample. That is a complete canonical Huffman table, so any decoder of
-that process reads the frames, and ours can read all samples of a frame at once.
+that process reads the frames, and ours can read all samples of a frame at once. Frames of other writers, of any size, baseline
+or lossless, are decoded by `jpeg`; files are read through their RIFF index, or chunk by chunk where they have none.
 
 Defined results: a null text counts as empty; the payload is padded with zero bytes to a positive multiple of 64, the
-last frame with zero samples (the payload's length stands in the stream's data chunk). Equal texts give equal
-media, digests and features. Damaged media raise ValueError.
+last frame with zero samples (the payload's length stands in the stream's data chunk; files of other writers have none, and no payload). Equal texts give equal
+media, digests and features; repeated rows give repeated rows, an empty table none; other columns pass through, but for those named like an
+output, which are replaced. Damaged media raise ValueError, as does a text of more than 1.9 GB: its file would be longer than
+a binary column's value can be.
 """
 
 from __future__ import annotations
@@ -21,11 +24,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tidemark.llm import jpeg
 from tidemark.llm.common import documents, in_workers, schema_plus, schema_with, slices, texts_of, with_column
 
 UNIT, WIDTH, HEIGHT, RATE = 64, 64, 16, 25
 FRAME = WIDTH * HEIGHT
 _CODED = FRAME * 9 // 8
+MOST_BYTES = 1_900_000_000
 
 
 def _codes() -> np.ndarray:
@@ -68,20 +73,17 @@ def encode_frames(samples: np.ndarray) -> list[bytes]:
 
 
 def decode_frames(images: list[bytes]) -> np.ndarray:
-    """Samples of JPEG images as `encode_frames` makes them."""
+    """Samples (frames, rows, columns) of JPEG images of one size; those that `encode_frames` made are read all at once."""
+    if not all(i.startswith(_HEAD) for i in images):
+        frames = [jpeg.decode(i) for i in images]
+        if len({f.shape for f in frames}) > 1:
+            raise ValueError("frames of several sizes")
+        return np.stack(frames)
     raw = []
     for image in images:
-        at, scan = 2, None
-        if image[:2] != b"\xff\xd8" or image[-2:] != b"\xff\xd9":
+        if image[-2:] != b"\xff\xd9":
             raise ValueError("not a whole JPEG image")
-        while scan is None:
-            mark, size = struct.unpack_from(">HH", image, at)
-            part = image[at : at + 2 + size]
-            if mark in (0xFFC4, 0xFFC3, 0xFFDA) and part not in _HEAD:
-                raise ValueError("a JPEG image with other tables or of another size")
-            at += 2 + size
-            scan = at if mark == 0xFFDA else None
-        data = image[scan:-2].replace(b"\xff\x00", b"\xff")
+        data = image[len(_HEAD) : -2].replace(b"\xff\x00", b"\xff")
         if len(data) != _CODED:
             raise ValueError("a JPEG image with too few or too many samples")
         raw.append(data)
@@ -108,6 +110,8 @@ def payload_of(text: str) -> bytes:
 
 def write_avi(payload: bytes) -> bytes:
     """An AVI file with one video stream that holds the payload."""
+    if len(payload) > MOST_BYTES:
+        raise ValueError("a payload whose file would not fit a binary column")
     n = -(-len(payload) // FRAME)
     samples = np.zeros(n * FRAME, np.uint8)
     samples[: len(payload)] = np.frombuffer(payload, np.uint8)
@@ -126,30 +130,58 @@ def write_avi(payload: bytes) -> bytes:
     return b"RIFF" + struct.pack("<I", 4 + len(inside)) + b"AVI " + inside
 
 
-def parse_avi(media: bytes) -> tuple[int, float, list[bytes]]:
-    """(payload length, frames a second, images) found through the file's chunks and index."""
+def parse_avi(media: bytes) -> tuple[int | None, float, list[bytes]]:
+    """(payload length, frames a second, images of the first video stream), found through the file's chunks and index. Files of other writers hold no payload length."""
     if media[:4] != b"RIFF" or media[8:12] != b"AVI " or struct.unpack_from("<I", media, 4)[0] != len(media) - 8:
         raise ValueError("not a whole AVI file")
-    length = rate = movie = index = None
-    at = 12
-    ends = [len(media)]
-    while at < ends[0]:
+    length = rate = movie = index = video = None
+    at, streams, end = 12, 0, len(media)
+    while at + 8 <= end:
         name, size = media[at : at + 4], struct.unpack_from("<I", media, at + 4)[0]
+        if at + 8 + size > end:
+            raise ValueError("an AVI file with a chunk beyond its end")
         if name == b"LIST" and media[at + 8 : at + 12] in (b"hdrl", b"strl"):
             at += 12  # its parts follow
             continue
         if name == b"LIST" and media[at + 8 : at + 12] == b"movi":
-            movie = at + 8
-        elif name == b"avih":
-            rate = 1e6 / struct.unpack_from("<I", media, at + 8)[0]
-        elif name == b"strd":
+            movie = (at + 8, at + 8 + size)
+        elif name == b"avih" and size >= 4:
+            rate = 1e6 / max(1, struct.unpack_from("<I", media, at + 8)[0])
+        elif name == b"strh":
+            if media[at + 8 : at + 12] == b"vids" and video is None:
+                video = streams
+            streams += 1
+        elif name == b"strd" and size == 8 and video == streams - 1:
             (length,) = struct.unpack_from("<Q", media, at + 8)
         elif name == b"idx1":
-            index = np.frombuffer(media, "<u4", size // 4, at + 8).reshape(-1, 4)
+            index = np.frombuffer(media, "<u4", size // 16 * 4, at + 8).reshape(-1, 4)
+        at += 8 + size + (size & 1)
+    if None in (rate, movie, video):
+        raise ValueError("an AVI file without header, video stream or frames")
+    names = [f"{video:02d}{kind}".encode() for kind in ("dc", "db")]
+    if index is None:
+        spans = list(_chunks_of(media, *movie, names))
+    else:
+        own = index[np.isin(index[:, 0], [int.from_bytes(n, "little") for n in names])]
+        # Places count from the list of frames, with some writers from the file's start.
+        base = 0 if len(own) and own[0, 2] >= movie[0] and media[own[0, 2] : own[0, 2] + 4] in names else movie[0]
+        spans = [(base + o + 8, base + o + 8 + n) for o, n in own[:, 2:].tolist()]
+    if any(b > movie[1] for _, b in spans) or not spans:
+        raise ValueError("an AVI file whose index does not fit its frames")
+    return length, rate, [media[a:b] for a, b in spans if b > a]
+
+
+def _chunks_of(media: bytes, start: int, end: int, names: list[bytes]) -> Iterator[tuple[int, int]]:
+    """(start, end) of the named chunks in a list, and in lists inside it."""
+    at = start + 4
+    while at + 8 <= end:
+        name, size = media[at : at + 4], struct.unpack_from("<I", media, at + 4)[0]
+        if name == b"LIST":
+            at += 12
+            continue
+        if name in names:
+            yield at + 8, at + 8 + size
         at += 8 + size + (size & 1)
-    if None in (length, rate, movie) or index is None:
-        raise ValueError("an AVI file without header, frames or index")
-    return length, rate, [media[movie + o + 8 : movie + o + 8 + n] for o, n in index[:, 2:].tolist()]
 
 
 def cuts(samples: np.ndarray, window: int = 8, factor: float = 1.5, least: float = 0.08) -> tuple[np.ndarray, np.ndarray]:
@@ -162,7 +194,7 @@ def cuts(samples: np.ndarray, window: int = 8, factor: float = 1.5, least: float
     histograms = np.bincount(place.ravel(), minlength=16 * n).reshape(n, 16)
     if n < 2:
         return np.zeros(1, np.int64), histograms
-    moved = np.abs(np.diff(histograms, axis=0)).sum(1) / (2 * FRAME)
+    moved = np.abs(np.diff(histograms, axis=0)).sum(1) / (2 * samples[0].size)
     total = np.concatenate([[0.0], np.cumsum(moved)])
     i = np.arange(len(moved))
     first = np.maximum(0, i - window)
@@ -198,7 +230,7 @@ def read_media(df: DataFrame, media: str = "media") -> DataFrame:
         ends = [*starts[1:].tolist(), len(samples)]
         clips = [{"clip": k, "start_s": a / rate, "end_s": b / rate, "frames": b - a} for k, (a, b) in enumerate(zip(starts.tolist(), ends))]
         mark = hashlib.md5(histograms.astype("<i4").tobytes()).hexdigest()[:16]
-        return samples.tobytes()[:length], f"frames={len(samples)};shots={len(clips)};longest={max(c['frames'] for c in clips)};histogram={mark}", clips
+        return None if length is None else samples.tobytes()[:length], f"frames={len(samples)};shots={len(clips)};longest={max(c['frames'] for c in clips)};histogram={mark}", clips
 
     def run(batches):
         for batch in slices(batches, media, 4 << 20):
