@@ -6,11 +6,15 @@ coordinate of an embedding starts as the bucket's log odds among the training la
 trained by Adagrad. Scores are moved so that 0.5 is the point of best F1 on labelled rows that the weights did not see, and for
 each language such a point is kept as its threshold.
 
-Training takes at most TRAIN_ROWS labelled documents (those of lowest hash), never rows whose crc32(doc_id as text) mod 5 is 0.
+Training takes at most TRAIN_ROWS labelled documents (those of lowest hash), never rows whose crc32(doc_id as text) mod 5 is 0,
+and of these, in order of hash, whole texts of TRAIN_BYTES in all at most: one that does not fit is left out. Both bounds are parameters; the driver
+holds that sample and nothing that grows with the tables.
 Labels, languages, sources and ids are no inputs of a score. Scoring reads every whole text.
 
 Defined results: a null text counts as empty and gets the score of a text without words; several labels of
-one document count as toxic if one does; without labelled rows of both kinds every score is 0; repeated rows get equal scores.
+one document count as toxic if one does, null labels as none; without labelled rows of both kinds every score is 0; repeated rows get equal scores;
+an empty table gives no rows; a language with fewer than LEAST_POSITIVES toxic rows beside the weights' sample keeps 0.5 as its threshold; other columns pass
+through, but for those named like an output, which are replaced.
 """
 
 from __future__ import annotations
@@ -25,12 +29,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, in_workers, schema_plus, slices, table, texts_of
+from tidemark.llm.common import documents, in_workers, remove, schema_plus, slices, stored, table, texts_of, written
 from tidemark.llm.licenses import words
 
 BUCKETS, DIM, FILTERS, WIDTHS = 1 << 17, 8, 8, (1, 2, 3)
 BEGINNINGS = (4, 6)
-TRAIN_ROWS, FOLDS, SEED = 8000, 5, 17
+TRAIN_ROWS, TRAIN_BYTES, FOLDS, SEED = 8000, 64 << 20, 5, 17
+LEAST_POSITIVES = 10
 _PAD = BUCKETS  # the embedding of no word stays zero
 
 
@@ -86,7 +91,9 @@ class Net:
             for k in range(w):
                 for row in range(k == 0, len(ids)):
                     c += tables[w][k][ids[row, k : n + k]]
-            # The padding is as long as the widest filter, so no window reaches the next text.
+            # Windows that would reach from a text's padding into the next text are none.
+            for k in range(1, w):
+                c[starts[1:] - k] = -np.inf
             out.append(np.maximum(np.maximum.reduceat(c, starts, axis=0) + self.shift[w], 0))
         return np.concatenate(out, axis=1)
 
@@ -145,7 +152,7 @@ def train(texts: list[str], labels: np.ndarray, langs: list[str | None], rounds:
         for w in WIDTHS:
             n = length - w + 1
             c = sum(e[k : n + k] @ net.filters[w][k] for k in range(w))
-            peak = np.stack([s + c[s : min(t, n)].argmax(0) for s, t in zip(starts, ends)])
+            peak = np.stack([s + c[s : t - w + 1].argmax(0) for s, t in zip(starts, ends)])
             peaks.append(peak)
             features.append(np.maximum(np.take_along_axis(c, peak, 0) + net.shift[w], 0))
         h = np.concatenate(features, 1)
@@ -185,12 +192,12 @@ def train(texts: list[str], labels: np.ndarray, langs: list[str | None], rounds:
     for lang in sorted({langs[i] for i in own if langs[i] is not None}):
         mine = np.array([langs[i] == lang for i in own])
         # A language with few examples keeps the common point.
-        net.thresholds[lang] = squash(_ahead(z[mine], y[mine])) if 10 <= y[mine].sum() < mine.sum() else 0.5
+        net.thresholds[lang] = squash(_ahead(z[mine], y[mine])) if LEAST_POSITIVES <= y[mine].sum() < mine.sum() else 0.5
     return net
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, most: int = TRAIN_ROWS) -> list:
-    """At most `most` labelled documents outside the held-out fold, by hash, the same at every run."""
+def training_rows(docs: DataFrame, labels: DataFrame, most: int = TRAIN_ROWS, most_bytes: int = TRAIN_BYTES) -> list:
+    """At most `most` labelled documents outside the held-out fold, by hash, with `most_bytes` of text in all at most: the same at every run."""
     known = labels.select(F.col("doc_id"), "toxic").where((fold(F.col("doc_id")) != 0) & F.col("toxic").isNotNull())
     known = known.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     order = F.md5(F.col("doc_id").cast("string").cast("binary"))
@@ -198,13 +205,24 @@ def training_rows(docs: DataFrame, labels: DataFrame, most: int = TRAIN_ROWS) ->
     rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "lang").join(F.broadcast(chosen), "doc_id")
     # One row for each chosen id, however often it occurs.
     one = rows.groupBy("doc_id").agg(F.min(F.struct("text", "lang")).alias("x"), F.max("toxic").alias("toxic"))
-    got = [(r.doc_id, r.x.text, r.x.lang, int(r.toxic)) for r in one.collect()]
-    return sorted(got, key=lambda r: (hashlib.md5(str(r[0]).encode()).hexdigest(), r[1]))
+    sample = stored(one.select("doc_id", "x.text", "x.lang", "toxic"), "training")
+    path, digest = written[-1], lambda i: hashlib.md5(str(i).encode()).hexdigest()
+    # Two numbers of each chosen row say which of them fit.
+    left, fits = most_bytes, []
+    for i, size in sorted(map(tuple, sample.select("doc_id", F.octet_length("text")).collect()), key=lambda r: digest(r[0])):
+        if size <= left:
+            left -= size
+            fits.append((i,))
+    taken = sample.join(F.broadcast(docs.sparkSession.createDataFrame(fits, sample.select("doc_id").schema)), "doc_id")  # `most` ids at most
+    got = [(r.doc_id, r.text, r.lang, int(r.toxic)) for r in taken.collect()]
+    remove(docs.sparkSession, [path])
+    return sorted(got, key=lambda r: (digest(r[0]), r[1]))
 
 
 def score(df: DataFrame, net: Net, text: str = "text", lang: str | None = "lang") -> DataFrame:
     """Adds `score`, `predicted`, and with a language column `lang_threshold` and `lang_predicted`; drops the text."""
     more = {"score": "double", "predicted": "int"} | ({"lang_threshold": "double", "lang_predicted": "int"} if lang else {})
+    df = df.drop(*[c for c in more if c not in (text, lang)])
     shape = schema_plus(df.schema, more, drop=text)
     sent = df.sparkSession.sparkContext.broadcast(net)  # a fixed number of weights
 
