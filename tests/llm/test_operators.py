@@ -6,6 +6,7 @@ import itertools
 import hashlib
 import random
 import re
+import struct
 import zlib
 
 import duckdb
@@ -18,8 +19,9 @@ import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
+from tokenizers import Tokenizer
 
-from tidemark.llm import bpe, chat, licenses, media, mixing, quality, simhash, substrings, token_store, toxicity
+from tidemark.llm import bpe, chat, jpeg, licenses, media, mixing, quality, simhash, substrings, token_store, toxicity
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 WORD = r"[^\x20\x09-\x0D]+"
@@ -148,6 +150,23 @@ def test_op2(spark, sf, odd_dir, tik):
         assert sorted(map(tuple, token_store.op2_token_store(spark, d).collect()), key=lambda r: r[1]) == want
 
 
+@pytest.mark.parametrize("as_text", [True, False])
+def test_op2_encodes_as_the_library(spark, sf, as_text):
+    """The library itself as oracle, in both ways that it has with the strings of special tokens."""
+    t = Tokenizer.from_file(token_store.TOKENIZER)
+    t.encode_special_tokens = as_text
+    c = token_store.coder(t.to_str(), 1000, as_text)
+    random.seed(9)
+    alphabet = ["<|endoftext|>", "<|endoftext", "|>", " ", "  ", "\n", "\t", "a", "B9", "'s", "é", "😀", "word", "ing", "\u3000", ".", "<|"]
+    whole = [x for _, x in texts(spark, sf)]
+    for x in [*("".join(random.choice(alphabet) for _ in range(random.randint(0, 12))) for _ in range(6000)), *whole]:
+        assert np.frombuffer(c.ids(x), "<u4").tolist() == t.encode(x, add_special_tokens=False).ids
+    with open(token_store.TOKENIZER) as f:
+        store = token_store.write_store(spark.createDataFrame([(1, "a <|endoftext|> b")], "doc_id long, text string"), f.read(), special_as_text=as_text)
+    got = np.frombuffer(token_store.read_documents(store).first().ids, "<u4").tolist()
+    assert got == [*t.encode("a <|endoftext|> b", add_special_tokens=False).ids, 2] and (50256 in got) != as_text
+
+
 def test_random_access(spark, sf, tik):
     with open(token_store.TOKENIZER) as f:
         store = token_store.write_store(spark.read.parquet(f"{sf}/documents.parquet"), f.read(), segment_ids=5000)
@@ -191,6 +210,58 @@ def test_op3(spark, sf, odd_dir):
         assert sorted(map(tuple, rows), key=repr) == sorted(map(tuple, mixing.op3_pareto_mix(spark, d).collect()), key=repr)
 
 
+def _mix(sizes, target):
+    """{doc: (expected copies, words taken)} of one source: c by trial of every number of full classes, the sample by sorting all documents."""
+    appeal = {i: 2 + len(bin(n)) - 2 for i, n in sizes.items() if n}
+    order = sorted(set(appeal.values()), reverse=True)
+    for full in range(len(order) + 1):
+        capped = sum(2 * n for i, n in sizes.items() if n and appeal[i] in order[:full])
+        rest = sum(n * appeal[i] for i, n in sizes.items() if n and appeal[i] in order[full:])
+        c = (target - capped) / rest if rest else 0
+        if full == len(order) or c * order[full] < 2:
+            break
+    e = {i: min(2, c * appeal[i]) if appeal[i] in order[full:] else 2.0 for i in appeal}
+    wanted = target - sum(int(e[i]) * sizes[i] for i in e)
+    u = {i: (int(hashlib.md5(f"mix-1|{i}".encode()).hexdigest()[:12], 16) + 0.5) / 2**48 for i in e}
+    p = {i: e[i] - int(e[i]) for i in e}
+    drawn = sorted((i for i in e if p[i] > 0), key=lambda i: (u[i] / (1 - u[i]) / (p[i] / (1 - p[i])), i))
+    upto, taken = 0, {i: int(e[i]) * sizes[i] for i in e}
+    for i in drawn:
+        upto += sizes[i]
+        if upto - sizes[i] / 2 > wanted:
+            break
+        taken[i] += sizes[i]
+    return {i: (e.get(i, 0), taken.get(i, 0)) for i in sizes}
+
+
+def test_op3_takes_by_pareto_order(spark, sf, tmp_path_factory):
+    random.seed(3)
+    rows = [(i, " ".join("w" * random.choice([0, 1, 3, 20, 300, 2000])), "en", random.choice("aab"), 0) for i in range(3000)]
+    d = write(tmp_path_factory, spark.createDataFrame(rows, SCHEMA))
+    for folder in (sf, d):
+        got = collections.defaultdict(dict)
+        for r in mixing.op3_pareto_mix(spark, folder).collect():
+            got[r.source][r.doc_id] = r
+        for of in got.values():
+            want = _mix({i: r.size for i, r in of.items()}, next(iter(of.values())).target)
+            assert {i: r.taken for i, r in of.items()} == {i: w for i, (_, w) in want.items()}
+
+
+def test_op3_inclusion_is_unequal(spark):
+    """Over many seeds a document is taken as often as its expected copies say, which grow with its appeal."""
+    sizes = spark.createDataFrame([(i, "s", (1, 100)[i % 2]) for i in range(400)] + [(1000, "t", 8000)], "doc_id long, source string, size long")
+    sizes = sizes.withColumn("appeal", mixing.appeal(F.col("size")).cast("long")).cache()
+    goals = mixing.targets(sizes).cache()
+    classes = mixing.expected_copies(sizes, goals).cache()
+    e = {r.appeal: r.expected for r in classes.where("source = 's'").collect()}
+    assert e[3] < e[9] <= 2 and sum(r.expected * (1 if r.appeal == 3 else 100) * 200 for r in classes.where("source = 's'").collect()) == pytest.approx(goals.where("source = 's'").first().target)
+    seen = collections.Counter()
+    for k in range(12):
+        for r in mixing.copies(sizes, goals, classes, mixing.cuts(sizes, classes, f"seed {k}"), f"seed {k}").where("source = 's'").groupBy("appeal").agg(F.avg("copies").alias("n")).collect():
+            seen[r.appeal] += r.n / 12
+    assert all(abs(seen[a] - e[a]) < 0.06 for a in e)
+
+
 def test_op3_sql(spark, sf):
     con = duckdb.connect()
     con.execute(f"CREATE VIEW documents AS SELECT * FROM '{sf}/documents.parquet'")
@@ -286,6 +357,187 @@ def test_op5(spark, sf, odd_dir):
         assert r.a == 0 and abs(r.b - r.n / 25) < 1e-9
 
 
+def _feature(payload):
+    """The feature string from the payload itself, frame by frame."""
+    frames = [payload[i : i + 1024].ljust(1024, b"\0") for i in range(0, len(payload), 1024)]
+    hists = [[sum(b >> 4 == k for b in f) for k in range(16)] for f in frames]
+    moved = [sum(abs(x - y) for x, y in zip(a, b)) / 2048 for a, b in zip(hists, hists[1:])]
+    starts = [0]
+    for i, m in enumerate(moved):
+        before = moved[max(0, i - 8) : i]
+        if m > max(0.08, 1.5 * sum(before) / len(before) if before else 0):
+            starts.append(i + 1)
+    longest = max(b - a for a, b in zip(starts, [*starts[1:], len(frames)]))
+    mark = hashlib.md5(np.array(hists, "<i4").tobytes()).hexdigest()[:16]
+    return f"frames={len(frames)};shots={len(starts)};longest={longest};histogram={mark}"
+
+
+def test_op5_media_and_features(spark, sf, odd_dir):
+    for d in (sf, odd_dir):
+        want = collections.Counter()
+        for i, t in texts(spark, d):
+            p = media.payload_of(t)
+            file = media.write_avi(p)
+            want[i, len(file), hashlib.sha256(file).hexdigest(), _feature(p)] += 1
+        rows = media.op5_media(spark, d).select("doc_id", "media_bytes", "media_sha256", "feature").collect()
+        assert collections.Counter(map(tuple, rows)) == want
+
+
+def _huffman(lengths, symbols):
+    out, at, code = {}, 0, 0
+    for n, count in enumerate(lengths, 1):
+        for _ in range(count):
+            out[symbols[at]] = format(code, f"0{n}b")
+            at, code = at + 1, code + 1
+        code <<= 1
+    return out
+
+
+def _signed_bits(v):
+    s = abs(v).bit_length()
+    return s, format(v if v > 0 else v + (1 << s) - 1, f"0{s}b") if s else ""
+
+
+def _scan_bytes(bits):
+    bits += "1" * (-len(bits) % 8)
+    return int(bits, 2).to_bytes(len(bits) // 8, "big").replace(b"\xff", b"\xff\0") if bits else b""
+
+
+def _foreign_jpeg(rng, height, width, sampling, restart, tables=True):
+    """(image, samples of the first component before clipping): random coefficients, coded as the standard says, by tables and blocks."""
+    quant = rng.integers(1, 12, 64)
+    parts = [b"\xff\xd8", b"\xff\xfe" + struct.pack(">H", 6) + b"note", b"\xff\xdb" + struct.pack(">HB", 67, 0) + bytes(quant.tolist())]
+    if tables:
+        for (kind, number), (lengths, symbols) in jpeg.STANDARD.items():
+            parts.append(b"\xff\xc4" + struct.pack(">HB", 19 + len(symbols), kind << 4 | number) + lengths + symbols)
+    if restart:
+        parts.append(b"\xff\xdd" + struct.pack(">HH", 4, restart))
+    n = len(sampling)
+    parts.append(b"\xff\xc0" + struct.pack(">HBHHB", 8 + 3 * n, 8, height, width, n) + b"".join(bytes([k + 1, h << 4 | v, 0]) for k, (h, v) in enumerate(sampling)))
+    parts.append(b"\xff\xda" + struct.pack(">HB", 6 + 2 * n, n) + b"".join(bytes([k + 1, 0x11 if k else 0]) for k in range(n)) + b"\0\x3f\0")
+    mh, mv = max(h for h, _ in sampling), max(v for _, v in sampling)
+    if n == 1:
+        mh = mv = 1
+        sampling = [(1, 1)]
+    across, down = -(-width // (8 * mh)), -(-height // (8 * mv))
+    first = np.zeros((down * sampling[0][1] * 8, across * sampling[0][0] * 8))
+    codes = {k: _huffman(*v) for k, v in jpeg.STANDARD.items()}
+    x = np.arange(8)
+    basis = np.array([[(np.sqrt(1 / 8) if k == 0 else 0.5) * np.cos((2 * i + 1) * k * np.pi / 16) for i in x] for k in x])
+    bits, last, marks = "", [0] * n, 0
+    for unit in range(across * down):
+        if restart and unit and unit % restart == 0:
+            parts += [_scan_bytes(bits), bytes([0xFF, 0xD0 + marks % 8])]
+            bits, last, marks = "", [0] * n, marks + 1
+        for k, (h, v) in enumerate(sampling):
+            dc, ac = codes[0, min(k, 1)], codes[1, min(k, 1)]
+            for dy in range(v):
+                for dx in range(h):
+                    z = np.zeros(64, np.int64)
+                    z[0] = rng.integers(-60, 60)
+                    at = rng.choice(np.arange(1, 64), rng.integers(0, 12), replace=False)
+                    z[at] = rng.integers(-9, 10, len(at))
+                    s, more = _signed_bits(int(z[0]) - last[k])
+                    last[k] = int(z[0])
+                    bits += dc[s] + more
+                    run = 0
+                    ends = np.flatnonzero(z[1:])
+                    for c in z[1 : (ends[-1] + 2 if len(ends) else 1)].tolist():
+                        if c == 0:
+                            run += 1
+                            continue
+                        while run > 15:
+                            bits += ac[0xF0]
+                            run -= 16
+                        s, more = _signed_bits(c)
+                        bits += ac[run << 4 | s] + more
+                        run = 0
+                    if not len(ends) or ends[-1] + 1 < 63:
+                        bits += ac[0]
+                    if k == 0:
+                        f = np.zeros(64)
+                        for q, place in enumerate(jpeg.ZIGZAG):
+                            f[place] = z[q] * quant[q]
+                        y0, x0 = (unit // across * v + dy) * 8, (unit % across * h + dx) * 8
+                        first[y0 : y0 + 8, x0 : x0 + 8] = np.einsum("uy,uv,vx->yx", basis, f.reshape(8, 8), basis) + 128
+    parts += [_scan_bytes(bits), b"\xff\xd9"]
+    return b"".join(parts), first[:height, :width]
+
+
+@pytest.mark.parametrize("sampling,restart,tables", [([(1, 1)], 0, True), ([(2, 2), (1, 1), (1, 1)], 3, False), ([(2, 1), (1, 1), (1, 1)], 0, True), ([(1, 1)] * 3, 1, True)])
+def test_baseline_frames_of_other_writers(sampling, restart, tables):
+    image, want = _foreign_jpeg(np.random.default_rng(len(sampling) + restart), 37, 50, sampling, restart, tables)
+    assert np.abs(jpeg.decode(image).astype(int) - np.clip(want, 0, 255)).max() <= 0.51
+    with pytest.raises(ValueError):
+        jpeg.decode(image[: len(image) // 2])
+
+
+@pytest.mark.parametrize("predictor", range(1, 8))
+def test_lossless_frames_of_other_writers(predictor):
+    rng = np.random.default_rng(predictor)
+    s = rng.integers(0, 256, (9, 13))
+    bits, codes = "", _huffman(bytes([0, 0, 0, 9] + [0] * 12), bytes(range(9)))
+    for y in range(9):
+        for x in range(13):
+            a, b, c = (int(s[y, x - 1]) if x else 0, int(s[y - 1, x]) if y else 0, int(s[y - 1, x - 1]) if x and y else 0)
+            p = 128 if x == y == 0 else a if y == 0 else b if x == 0 else [a, b, c, a + b - c, a + ((b - c) >> 1), b + ((a - c) >> 1), (a + b) >> 1][predictor - 1]
+            d = (int(s[y, x]) - p + 32768) % 65536 - 32768
+            n, more = _signed_bits(d)
+            if n > 8:  # beyond this test's table
+                s[y, x] = max(0, min(255, p))
+                n, more = _signed_bits(int(s[y, x]) - p)
+                if n > 8:
+                    pytest.skip("a difference beyond the table")
+            bits += codes[n] + more
+    image = b"\xff\xd8\xff\xc4" + struct.pack(">HB", 19 + 9, 0) + bytes([0, 0, 0, 9] + [0] * 12) + bytes(range(9)) + b"\xff\xc3" + struct.pack(">HBHHBBBB", 11, 8, 9, 13, 1, 7, 0x11, 0)
+    image += b"\xff\xda" + struct.pack(">HBBBBBB", 8, 1, 7, 0, predictor, 0, 0) + _scan_bytes(bits) + b"\xff\xd9"
+    assert (jpeg.decode(image) == s).all()
+
+
+def test_files_of_other_writers(spark):
+    """Sound beside pictures, an index that counts from the file's start or none, no payload; and images by the JVM's own encoder."""
+    rng = np.random.default_rng(0)
+    made = [_foreign_jpeg(rng, 24, 32, [(1, 1)], 0, False) for _ in range(3)]
+    chunk = media._chunk
+    strh = lambda kind: chunk(b"strh", kind + b"\0" * 52)
+    head = chunk(b"LIST", b"hdrl" + chunk(b"avih", struct.pack("<I", 40_000) + b"\0" * 52) + chunk(b"LIST", b"strl" + strh(b"auds")) + chunk(b"LIST", b"strl" + strh(b"vids")))
+    body, entries = b"movi", []
+    for image, _ in made:
+        for name, data in ((b"00wb", b"sound"), (b"01dc", image)):
+            entries.append((name, 0x10, len(body), len(data)))
+            body += chunk(name, data)
+    for base in (0, 12 + len(head) + 8, None):
+        index = b"" if base is None else chunk(b"idx1", b"".join(struct.pack("<4sIII", n, f, base + o, s) for n, f, o, s in entries))
+        inside = b"AVI " + head + chunk(b"LIST", body) + index
+        file = b"RIFF" + struct.pack("<I", len(inside)) + inside
+        length, rate, images = media.parse_avi(file)
+        assert length is None and rate == 25 and images == [i for i, _ in made]
+        row = media.read_media(spark.createDataFrame([(bytearray(file),), (None,)], "media binary")).collect()
+        assert row[0].payload is None and row[0].feature.startswith("frames=3;") and row[0].clips[-1].end_s == 3 / 25 and row[1].feature is None
+    jvm = spark._jvm
+    try:
+        picture = jvm.java.awt.image.BufferedImage(40, 24, 10)  # gray
+        for y in range(24):
+            for x in range(40):
+                picture.getRaster().setSample(x, y, 0, (x * 5 + y * 3) % 256 if x > 20 else 200)
+        out = jvm.java.io.ByteArrayOutputStream()
+        wrote = jvm.javax.imageio.ImageIO.write(picture, "jpg", out)
+        raw = bytes(out.toByteArray())
+        back = jvm.javax.imageio.ImageIO.read(jvm.java.io.ByteArrayInputStream(bytearray(raw))).getRaster()
+        want = np.array([[back.getSample(x, y, 0) for x in range(40)] for y in range(24)])
+    except Exception:  # noqa: BLE001  a JVM without picture support
+        wrote = False
+    if wrote:
+        assert np.abs(jpeg.decode(raw).astype(int) - want).max() <= 2
+
+
+def test_media_keeps_the_columns_of_its_user(spark, odd):
+    clash = odd.withColumn("payload", F.lit(1)).withColumn("media", F.lit(2)).withColumn("clips", F.lit(3)).withColumn("a.b", F.lit(4))
+    out = media.read_media(media.to_media(clash))
+    assert out.where("`a.b` = 4").count() == 15 and out.where("octet_length(payload) % 64 = 0 and size(clips) > 0").count() == 15
+    assert media.read_media(media.to_media(clash.limit(0))).count() == 0
+
+
 # 6
 
 
@@ -330,7 +582,7 @@ def test_clusters_and_chains(spark):
             values.append(centre ^ ((1 << k) - 1) << 40)
     values = sorted(set(values))
     df = spark.createDataFrame([(int(np.uint64(v).astype(np.int64)), i) for i, v in enumerate(values)], "fp long, node long")
-    edges = simhash.links(df)
+    edges = simhash.links(df)[0]
     forest = simhash._Forest(len(values))
     for r in edges.collect():
         assert bin(values[r.a] ^ values[r.b]).count("1") <= 2
@@ -341,6 +593,59 @@ def test_clusters_and_chains(spark):
     assert [named.get(i, i) for i in range(len(values))] == want
 
 
+def _dense(rng, n, free):
+    """n fingerprints that differ in the `free` bits only, which all lie under one key."""
+    m = simhash.masks()[0]
+    places = [b for b in range(64) if not m >> b & 1][:free]
+    base = int(rng.integers(0, 2**62)) & m
+    return [base | sum(1 << b for k, b in enumerate(places) if v >> k & 1) for v in rng.choice(1 << free, n, replace=False)]
+
+
+@pytest.mark.parametrize("most", [20, 300])
+def test_large_groups_are_told_apart_by_longer_keys(spark, most):
+    rng = np.random.default_rng(5)
+    values = sorted({*_dense(rng, 900, 20), *_dense(rng, 200, 11), *(int(x) for x in rng.integers(0, 2**62, 50))})
+    df = spark.createDataFrame([(v, i) for i, v in enumerate(values)], "fp long, node long")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 128)
+    try:
+        edges, tables = simhash.links(df, most=most)
+        forest = simhash._Forest(len(values))
+        for r in edges.collect():
+            assert bin(values[r.a] ^ values[r.b]).count("1") <= 2
+            forest.join(r.a, r.b)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert [forest.root(i) for i in range(len(values))] == _components(values) and len(tables) > 2
+    pivots = spark.read.parquet(tables[0]).collect()  # the table that was made once
+    refs = simhash.references()
+    assert len(pivots) == len(values) and all(list(r.pivots) == [bin(r.fp ^ int(x)).count("1") for x in refs] for r in pivots)
+
+
+def test_a_worker_never_holds_more_than_the_limit_and_a_batch():
+    """A million fingerprints under one key, in Arrow batches of 10,000: all pass through, none is compared."""
+    n, most = 1_000_000, simhash.MOST
+    fp = np.arange(n)
+
+    def batches():
+        for at in range(0, n, 10_000):
+            part = fp[at : at + 10_000]
+            rows = np.zeros((len(part), simhash.REFERENCES), np.uint8)
+            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(part), np.int32)), pa.array(np.zeros(len(part), np.int64)), pa.array(part), pa.array(part), pa.array([r.tobytes() for r in rows], pa.binary())], names=["table", "key", "fp", "node", "pivots"])
+
+    seen = np.zeros(n, bool)
+    for b in simhash._compare(batches(), 2, most):
+        assert b.num_rows <= most + 10_000 and b.column(0).null_count == b.num_rows
+        seen[b.column(4).to_numpy()] = True
+    assert seen.all()
+
+
+def test_simhash_keeps_the_columns_of_its_user(spark, odd):
+    clash = odd.withColumn("fp", F.lit("x")).withColumn("node", F.lit(1)).withColumn("row", F.lit(2)).withColumn("table", F.lit(3)).withColumn("a.b", F.lit(4))
+    out = simhash.near_duplicates(clash)
+    assert out.columns == ["doc_id", "lang", "source", "n_chars", "node", "row", "table", "a.b", "fp", "component_id"] and out.where("node = 1 and row = 2 and table = 3 and `a.b` = 4").count() == 15
+    assert simhash.near_duplicates(clash.limit(0)).count() == 0
+
+
 # 7
 
 
@@ -405,6 +710,17 @@ def test_templates_see_every_turn_before():
     assert [late.add(*t)["rewrites"] for t in turns] == [i >= 12 for i in range(40)]
 
 
+def test_templates_that_break_their_word():
+    numbered = lambda ts: "".join(f"<{i}>" + chat.render([t]) for i, t in enumerate(ts, 1))
+    numbered.by_turn = True
+    spans = chat.Spans(numbered)
+    with pytest.raises(ValueError, match="by_turn"):
+        [spans.add("user", "x") for _ in range(30)]
+    dated = lambda ts: f"[{max(len(t) for _, t in ts) if ts else 0}]" + chat.render(ts)
+    out = [s["rewrites"] for s in (lambda z: [z.add("user", "y" * n) for n in range(30)])(chat.Spans(dated))]
+    assert out == [False, *[True] * 29]
+
+
 # 8
 
 
@@ -429,6 +745,55 @@ def test_op8_learns_words_and_beginnings(spark, tmp_path_factory):
     assert toxicity.op8_toxicity(spark, d).where("doc_id < 50").orderBy("doc_id").collect() == [got[i] for i in range(50)]
 
 
+def _slow_score(net, text):
+    """The net by its definition: embeddings of words and beginnings added, each filter at each place, the highest value, one logistic unit."""
+    w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower(text))
+    raw = [x.encode() for x in w]
+    bucket = lambda b, start=0: zlib.crc32(b, start) % toxicity.BUCKETS
+    e = [sum((net.embed[bucket(b[:n], n)].astype(float) for n in toxicity.BEGINNINGS), net.embed[bucket(b)].astype(float)) for b in raw]
+    e += [np.zeros(toxicity.DIM)] * max(toxicity.WIDTHS)
+    h = []
+    for width in toxicity.WIDTHS:
+        f = net.filters[width].astype(float)
+        for k in range(toxicity.FILTERS):
+            # The padding behind a text is part of its windows.
+            best = max(sum(float(e[i + j] @ f[j][:, k]) for j in range(width) if i + j < len(e)) for i in range(len(e)))
+            h.append(max(0.0, best + float(net.shift[width][k])))
+    z = float(np.dot(h, net.out.astype(float)) + net.bias)
+    return 1 / (1 + np.exp(-np.clip(net.scale * (z + net.move), -30, 30)))
+
+
+def test_op8_equals_a_slow_scorer(spark):
+    d = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    rows = toxicity.training_rows(docs, spark.read.parquet(f"{d}/labels.parquet"))
+    net = toxicity.train([r[1] for r in rows], np.array([r[3] for r in rows]), [r[2] for r in rows], least_steps=150)
+    clash = docs.where("doc_id < 120 and length(text) < 4000").withColumn("score", F.lit("x")).withColumn("lang_threshold", F.lit(1)).withColumn("a.b", F.lit(2))
+    got = toxicity.score(clash.unionByName(clash.limit(1).withColumn("text", F.lit("")).withColumn("doc_id", F.lit(-1).cast("long"))), net)
+    assert got.columns.count("score") == 1 and "a.b" in got.columns
+    text = {r.doc_id: r.text for r in clash.collect()} | {-1: ""}
+    for r in got.collect():
+        assert r.score == pytest.approx(_slow_score(net, text[r.doc_id]), abs=2e-4) and r.predicted == int(r.score >= 0.5) and r.lang_predicted == int(r.score >= r.lang_threshold)
+
+
+def test_op8_training_is_bounded_by_bytes(spark):
+    docs = spark.createDataFrame([(i, "x" * (10_000 if i % 3 else 400_000), "en") for i in range(60)] + [(7, "later text", "en")], "doc_id long, text string, lang string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(60)] + [(8, None)], "doc_id long, toxic int")
+    rows = toxicity.training_rows(docs, labels, most_bytes=900_000)
+    assert 850_000 < sum(len(r[1]) for r in rows) <= 900_000 and all(zlib.crc32(str(r[0]).encode()) % 5 for r in rows)
+    assert rows == toxicity.training_rows(docs.repartition(7), labels, most_bytes=900_000) and len(toxicity.training_rows(docs, labels, most=5)) == 5
+
+
+def test_op8_and_op7_on_empty_and_odd_tables(spark, tmp_path_factory, odd, sf):
+    for df, n in ((odd, 15), (odd.limit(0), 0)):
+        d = write(tmp_path_factory, df)
+        spark.createDataFrame([(i, 1, i % 2) for i in (1, 2, 3, 4, 5, 7, 8, 9, 10, 11)], "doc_id long, quality int, toxic int").write.parquet(f"{d}/labels.parquet")
+        assert toxicity.op8_toxicity(spark, d).count() == n
+    talk = spark.createDataFrame([(1, 0, "user", "y" * 3_000_000), (1, 1, "assistant", "z " * 700_000), (1, 1, "assistant", "z " * 700_000)], "conv_id long, turn long, role string, text string").withColumn("piece", F.lit(1))
+    one = chat.digests(chat.read_formatted(chat.format_turns(talk))).first()
+    assert (one.n_turns, one.loss_chars) == (3, 2_800_000)
+
+
 def test_op8_without_labels(spark, tmp_path_factory, odd):
     d = write(tmp_path_factory, odd)
     spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{d}/labels.parquet")

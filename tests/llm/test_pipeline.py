@@ -33,7 +33,7 @@ def test_stages_on_the_given_table(spark, sf, tmp_path):
     assert after.where("n_chars <> length(text)").count() == before.where("n_chars <> length(text)").join(after, "doc_id").count()
     before, after = at["mix"]
     sizes = mixing.sized(spark, before)
-    taken = {r.doc_id: r.copies for r in mixing.copies(sizes, mixing.cuts(sizes, mixing.targets(sizes))).collect() if r.copies}
+    taken = {r.doc_id: r.copies for r in mixing.mixed(sizes).collect() if r.copies}
     assert ids(after) == collections.Counter(taken)
     before, after = at["tokens"]
     c = bpe.coder(bpe.tokenizer_json())
