@@ -12,7 +12,8 @@ from tidemark import catalogue
 SQL = catalogue.oracle_sql()
 SOME = [
     "encode_equal_width_E", "blocks_volume_E", "pad_uploads_E", "share_histogram_E", "cover_nodes_all", "noisy_nodes_E", "synopsis_boosted_E", "synopsis_b3_E", "fit_to_bins_spill_E", "leaf_plan_deferred_E",
-    "range_counts_E", "scan_fetch_E", "error_profile_E", "theory_variance_table", "copy_fetch_L", "view_synopsis_CO", "stream_ingest_E",
+    "range_counts_E", "scan_fetch_E", "error_profile_E", "theory_variance_table", "copy_fetch_L", "view_synopsis_CO", "stream_ingest_E", "volume_blocks_rows_L", "patch_store_E", "rebuild_store_E",
+    "store_rows_E", "fetch_rows_E", "exact_fetch_E", "range_fetch_E", "record_error_full_E", "epochs_E", "consistent_tree_E", "query_cost_E", "joint_fetch_E", "epsilon_sweep_measures_E", "leak_ledger_E",
 ]
 
 

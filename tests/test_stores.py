@@ -61,7 +61,7 @@ def test_clamp_split_truncate(spark):
     assert n(heads) == {0: 7, 2: 4} and n(tails) == {0: 3, 1: 2, 2: 3}
     whole = layout.stitch_bins(heads, tails.select("index_bin", "pos")).orderBy("pos").collect()
     assert [r.index_bin for r in whole] == [0] * 10 + [1] * 2 + [2] * 7
-    cfg = EngineConfig(bins=BinSpec.identity(0, 2), p=0.5, height=1)
+    cfg = EngineConfig(seed=1, bins=BinSpec.identity(0, 2), p=0.5, height=1)
     deferred = spark.range(10).select(F.col("id").alias("pos"), (F.col("id") < 6).alias("is_real"))
     assert layout.truncate_deferred(deferred, cfg, 2, 10, 6).count() == 4 and layout.truncate_deferred(deferred, cfg.but(cut_rule="guard"), 2, 10, 6).count() == 6
 
@@ -113,7 +113,7 @@ def _brute_protocol(cfg, new, estimates):
 @settings(deadline=None, max_examples=60)
 @given(st.integers(0, 10_000), st.sampled_from(["tail", "full"]), st.booleans(), st.sampled_from([None, 1]), st.sampled_from([0.001, 0.3, 0.9]), st.sampled_from([2, 3]))
 def test_planner_is_the_protocol(seed, strategy, spill, height, p, b):
-    cfg = EngineConfig(epsilon=4.0, max_updates=16, bins=BinSpec.identity(0, 3), strategy=strategy, spill=spill, height=height, p=p, branching=b)
+    cfg = EngineConfig(seed=1, epsilon=4.0, max_updates=16, bins=BinSpec.identity(0, 3), strategy=strategy, spill=spill, height=height, p=p, branching=b)
     rng = np.random.default_rng(seed)
     new = {c: rng.integers(0, 12, 4).tolist() for c in range(1, 10)}
     total = np.cumsum([new[c] for c in new], axis=0)
@@ -140,13 +140,13 @@ def test_height_one_makes_strategies_equal():
     rng = np.random.default_rng(5)
     new = {c: rng.integers(0, 9, 3).tolist() for c in range(1, 8)}
     est = {c: (np.array(new[c]) + rng.integers(-3, 4, 3)).tolist() for c in new}
-    cfg = EngineConfig(height=1, bins=BinSpec.identity(0, 2))
+    cfg = EngineConfig(seed=1, height=1, bins=BinSpec.identity(0, 2))
     assert planner.simulate(cfg, new, est) == planner.simulate(cfg.but(strategy="full"), new, est)
 
 
 def test_leakage_depends_on_the_synopsis_only():
     """Two inputs with the same released estimates leave artefacts of the same sizes."""
-    cfg = EngineConfig(bins=BinSpec.identity(0, 2), max_updates=8)
+    cfg = EngineConfig(seed=1, bins=BinSpec.identity(0, 2), max_updates=8)
     est = {c: [8, 9, 10] for c in range(1, 7)}
     sizes = []
     for new in ([5, 6, 7], [6, 6, 6]):
@@ -165,7 +165,7 @@ def test_deferral_is_a_queue(spark):
 
 
 def test_incremental_equals_bulk_equals_stream(spark, tmp_path):
-    cfg = EngineConfig(bins=BinSpec.equal_width(0, 40, 4), max_updates=8, rows_per_update=30, p=0.3)
+    cfg = EngineConfig(seed=1, bins=BinSpec.equal_width(0, 40, 4), max_updates=8, rows_per_update=30, p=0.3)
     rng = np.random.default_rng(11)
     rows = spark.createDataFrame([(int(i), float(v)) for i, v in enumerate(rng.uniform(0, 45, 150))], "event_id long, value double")
     rows = rows.withColumn("update_no", F.floor(F.col("event_id") / 30).cast("long") + 1)
@@ -195,6 +195,91 @@ def test_incremental_equals_bulk_equals_stream(spark, tmp_path):
     assert sorted(tuple(r) for r in streamed.segments().select(*key).collect()) == bulk
 
 
+def test_an_engine_over_epochs_and_restarts_equals_bulk(spark, tmp_path):
+    """Five updates in epochs of two; a restart before each, with a secret key."""
+    cfg = EngineConfig(bins=BinSpec.equal_width(0, 40, 4), max_updates=2, rows_per_update=30, p=0.3)
+    rng = np.random.default_rng(3)
+    rows = spark.createDataFrame([(int(i), float(v)) for i, v in enumerate(rng.uniform(0, 45, 150))], "event_id long, value double").withColumn("update_no", F.floor(F.col("event_id") / 30).cast("long") + 1)
+    folder = str(tmp_path / "store")
+    for c in range(1, 6):
+        engine = GrowingEngine(spark, cfg.but(seed=None), folder, "value", "event_id")
+        released = dict(engine.noisy)
+        engine.ingest(rows.where(F.col("update_no") == c).select("event_id", "value"))
+        assert c in (3, 5) or all(engine.noisy[n] == v for n, v in released.items())  # nothing is drawn again
+        again = GrowingEngine(spark, cfg.but(seed=None), folder, "value", "event_id")
+        assert (again.noisy, again.estimates, again.cfg.seed, again.ledger.rows, again.past) == (engine.noisy, engine.estimates, engine.cfg.seed, engine.ledger.rows, engine.past)
+    coded = rows.withColumn("bin", engine.cfg.bins.encode(F.col("value")))
+    leaf, k = S.leaf_once(coded, engine.cfg)
+    made = S.epoch_synopses(leaf, engine.cfg, k)
+    segments, costs = planner.plan(leaf, made, engine.cfg)
+    key = ["epoch", "lo", "hi", "index_bin", "pos0", "own_bin", "is_real", "first", "n"]
+    live = {(e, *n) for e in range(3) for n in I.cover_nodes(min(2, k - 2 * e), 2, engine.cfg.levels)}
+    assert sorted(tuple(r) for r in engine.segments().select(*key).collect()) == sorted(tuple(r) for r in segments.select(*key).collect() if r[:3] in live)
+    est = {}
+    for r in made.collect():
+        est[r.bin] = est.get(r.bin, 0) + (r.est if ((r.hi - 1) // 2, (r.lo - 1) % 2 + 1, (r.hi - 1) % 2 + 1) in live else 0)
+    assert {r.bin: r.est for r in engine.view().collect()} == est
+    costs = costs.toPandas()
+    got = engine.stores()
+    assert got.select("event_id").distinct().count() == got.count() == rows.where("value is not null").count() - costs.sort_values(["epoch", "update_no"]).deferred_real.iloc[-1] - costs.cut_real.sum()
+    spent = engine.ledger.frame(spark).where("artifact = 'synopsis'").groupBy(F.floor((F.col("update_no") - 1) / 2)).agg(F.max("epsilon")).collect()
+    assert all(r[1] <= cfg.epsilon + 1e-9 for r in spent)
+    with pytest.raises(ValueError, match="public parameters"):
+        GrowingEngine(spark, cfg.but(epsilon=2.0), folder, "value", "event_id")
+
+
+@pytest.mark.parametrize("uploads", [1, 20])
+def test_a_large_upload_is_stored_whole(spark, tmp_path, uploads):
+    """100,000 rows with payload: stored rows are what the runs say, each at a place of its own."""
+    cfg = EngineConfig(seed=1, bins=BinSpec.equal_width(0, 500, 40), max_updates=32)
+    rows = spark.read.parquet("/root/testdata/sf0.1/events.parquet")
+    n = rows.count()
+    engine = GrowingEngine(spark, cfg, str(tmp_path / "s"), "value", "event_id")
+    for u in range(uploads):
+        engine.ingest(rows.where((F.col("event_id") >= u * n // uploads) & (F.col("event_id") < (u + 1) * n // uploads)))
+    got = engine.stores()
+    want = sum(r[3] for _, _, store in engine._live() for runs in store for r in runs if r[1] == "r")
+    assert got.count() == want == got.select("lo", "hi", "pos").distinct().count() == got.select("event_id").distinct().count()
+    assert want + sum(r[3] for r in engine.state.deferred if r[1] == "r") <= n
+
+
+def test_ranks_are_a_permutation_whatever_the_payload(spark):
+    df = spark.range(500_000).select((F.xxhash64("id") % 40).cast("int").alias("bin"), F.xxhash64("id", F.lit(1)).alias("o"), F.repeat(F.lit("x"), 30).alias("payload"), "id")
+    from tidemark.operators.ranks import sharded_rank
+
+    out = sharded_rank(df, ["o", "id"], [], chunks=13)
+    assert out.agg(F.min("rank"), F.max("rank"), F.count_distinct("rank")).first()[:] == (0, 499_999, 500_000)
+    by = sharded_rank(df, ["o", "id"], ["bin"]).groupBy("bin").agg(F.count("*").alias("n"), F.max("rank").alias("top"), F.count_distinct("rank").alias("d"))
+    assert by.where("top <> n - 1 or d <> n").count() == 0 and by.count() == 79
+    # Only some columns read, and both orders agree with a plain window.
+    assert out.select("id", "rank").orderBy("rank").limit(5).select("id").collect() == df.orderBy("o", "id").limit(5).select("id").collect()
+
+
+@pytest.mark.parametrize("spill", [True, False])
+def test_fit_to_bins_with_payload_at_size(spark, spill):
+    """300,000 rows in 10 bins with too little room: as many rows placed as targets say, each at its own place; two pools at once."""
+    df = spark.range(600_000).select((F.col("id") % 2).alias("pool"), (F.floor(F.col("id") / 2) % 10).cast("int").alias("bin"), F.lit(True).alias("is_real"), F.col("id").alias("item"), F.repeat(F.lit("y"), 20).alias("payload"))
+    targets = spark.range(20).select((F.col("id") % 2).alias("pool"), F.floor(F.col("id") / 2).cast("int").alias("bin"), F.lit(25_000).cast("long").alias("target"))
+    out = layout.fit_to_bins(df, targets, ["item"], spill, keys=["pool"])
+    placed = out.where("placed").groupBy("pool").agg(F.count("*").alias("n"), F.count_distinct("pos").alias("d"), F.max("pos").alias("top")).collect()
+    assert len(placed) == 2 and all((r.n, r.d, r.top) == (250_000, 250_000, 249_999) for r in placed)
+    assert out.count() == 600_000 and out.where("placed").groupBy("pool", "index_bin").count().where("count <> 25000").count() == 0
+    assert out.where("placed and payload is null").count() == 0
+
+
+def test_shared_store_opens_to_what_it_holds(spark):
+    rows = spark.createDataFrame([(1, 1, p, p % 3 != 0, p // 2, (1 << 40) + p if p % 3 else None) for p in range(8)], "lo int, hi int, pos long, is_real boolean, bin int, item long")
+    index = spark.createDataFrame([(1, 1, b, 2 * b, 2 * b + 2) for b in range(4)], "lo int, hi int, bin int, start_pos long, end_pos long")
+    for seed in (1, None):
+        store = query.SharedStore(rows, index, ["item"], seed)
+        sent = store.fetch(spark.createDataFrame([(7, 0), (7, 3), (8, 1)], "query_id long, bin int"))
+        opened = sorted(map(tuple, store.open(sent, strip=False).select("query_id", "pos", "is_real", "item").collect()))
+        assert opened == [(q, p, p % 3 != 0, (1 << 40) + p if p % 3 else 0) for q, p in ((7, 0), (7, 1), (7, 6), (7, 7), (8, 2), (8, 3))]
+        assert all(r.is_real for r in store.open(sent).collect()) and store.open(sent).count() == 3
+        for server in sent:  # one side alone tells neither items nor dummies
+            assert not {r.item for r in server.collect()} & {(1 << 40) + p for p in range(8)} and len({r.is_real for r in server.collect()}) > 2
+
+
 def test_roles(spark):
     stores = spark.createDataFrame([(0, True), (0, False), (1, True)], "index_bin int, is_real boolean")
     bins = spark.createDataFrame([(7, 0)], "query_id long, bin int")
@@ -233,8 +318,8 @@ def test_deferred_rows_go_on_in_the_next_epoch(spark, sf):
 
     cfg = C.EVENTS.but(max_updates=6, rows_per_update=50)
     rows = C.event_rows(spark, sf, cfg)
-    k = C.last_update(rows)
-    segments, costs = planner.plan(S.leaf_histograms(rows, cfg, k), S.epoch_synopses(rows, cfg, k), cfg)
+    leaf, k = S.leaf_once(rows, cfg)
+    segments, costs = planner.plan(leaf, S.epoch_synopses(leaf, cfg, k), cfg)
     costs, runs = costs.orderBy("epoch", "update_no").toPandas(), segments.where("is_real").toPandas()
     n = 0
     for e in range(-(-k // 6)):

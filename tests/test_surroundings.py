@@ -1,5 +1,7 @@
 """Uploads, shares, several attributes and tables, streaming pieces, SQL surface, sources."""
 
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -68,7 +70,7 @@ def test_shares(spark):
 
 def test_joint(spark):
     df = spark.createDataFrame([(i % 2, i % 3, i % 2) for i in range(60)], "a int, b int, c int")
-    cfg = EngineConfig(epsilon=1e6)
+    cfg = EngineConfig(seed=1, epsilon=1e6)
     parts = joint.marginals(df, [["a", "b"], ["c"]], {"a": 2, "b": 3, "c": 2}, cfg)
     est = {(r.a, r.b, r.c): r.est for r in joint.full_domain([(["a", "b"], parts[0]), (["c"], parts[1])]).collect()}
     assert all(abs(v - 5) < 1e-6 for v in est.values()) and len(est) == 12
@@ -77,9 +79,19 @@ def test_joint(spark):
     assert all(abs(v - (10 if k[0] == k[2] else 0)) < 1e-6 for k, v in ipf.items())
     code, spec = joint.encode_joint([F.col("a"), F.col("b")], [2, 3])
     assert sorted({r[0] for r in df.select(code).collect()}) == list(range(6)) and spec.m == 6
-    store = joint.JointStore([(["a", "b"], parts[0]), (["c"], parts[1])], df)
-    assert store.choose({"b": [0], "c": [0]})[0] == ["a", "b"]
-    assert store.fetch({"b": [0], "c": [0]}).where("matches").count() == 10
+    rows = df.withColumn("id", F.monotonically_increasing_id())
+    store = joint.JointStore.build(rows, [["a", "b"], ["c"]], {"a": 2, "b": 3, "c": 2}, cfg, ["id"])
+    copy, n = store.choose({"b": [0], "c": [0]})
+    assert copy.attributes == ["a", "b"] and n == 20
+    got = store.fetch({"b": [0], "c": [0]})
+    assert got.count() == 20 and got.where("matches").count() == 10 and all(c.rows.where("is_real").count() == 60 and c.waiting.where("is_real").count() == 0 for c in store.copies)
+    assert [r.end_pos for r in copy.index.orderBy("bin").collect()] == [10, 20, 30, 40, 50, 60]
+    noisy = joint.JointStore.build(rows, [["a", "b"], ["c"]], {"a": 2, "b": 3, "c": 2}, cfg.but(epsilon=1.0), ["id"])
+    for c in noisy.copies:  # a bin has as many rows as was released, or all that there are with its dummies
+        want = {r.bin: min(r.end_pos - r.start_pos, 14 + (10 if len(c.attributes) == 2 else 30)) for r in c.index.collect()}
+        assert {r.bin: r["count"] for r in c.rows.groupBy("bin").count().collect()} == {b: n for b, n in want.items() if n}
+    with pytest.raises(ValueError):
+        store.fetch({"z": [0]})
 
 
 def test_views(spark):
@@ -92,7 +104,7 @@ def test_views(spark):
 
 def test_scan_baseline_rows_and_counts_agree(spark):
     rows = spark.createDataFrame([(1, b, 10 * b + i) for b in range(3) for i in range(4)], "update_no long, bin int, event_id long")
-    cfg = EngineConfig(bins=BinSpec.identity(0, 2), max_updates=1, epsilon=1.0)
+    cfg = EngineConfig(seed=1, bins=BinSpec.identity(0, 2), max_updates=1, epsilon=1.0)
     from tidemark.operators import synopsis as S
 
     leaf = S.leaf_histograms(rows, cfg, 1)
@@ -107,7 +119,7 @@ def test_comparators_and_costs(spark):
     assert metrics.comparator_count(8) == 24 and metrics.comparator_count(1) == 0
     rows = spark.createDataFrame([(n,) for n in (1, 2, 8, 9, 1000)], "n int")
     assert [r[0] for r in rows.select(metrics.comparators(F.col("n"))).collect()] == [metrics.comparator_count(n) for n in (1, 2, 8, 9, 1000)]
-    cfg = EngineConfig()
+    cfg = EngineConfig(seed=1)
     assert metrics.variance(cfg, 128, "tree") < metrics.variance(cfg.but(height=1), 128, "leaf") < metrics.variance(cfg, 128, "scan")
 
 
@@ -117,16 +129,17 @@ def test_sql_surface(spark):
     assert [tuple(r) for r in spark.sql("SELECT * FROM cover(7, 2) ORDER BY lo").collect()] == [(1, 4), (5, 6), (7, 7)]
     assert spark.sql("SELECT count(*) FROM range_bins(40)").first()[0] == 820
     view = spark.createDataFrame([(1, b, 10) for b in range(4)], "c long, bin int, est long")
-    sqlapi.register(spark, EngineConfig(), view, view, view)
+    sqlapi.register(spark, EngineConfig(seed=1), view, view, view)
     assert sqlapi.ask(spark, 1, 2, 1).first().answer == 20
 
 
 def test_python_source_and_readers(spark, tmp_path):
-    cfg = EngineConfig(bins=BinSpec.equal_width(0, 40, 4))
+    cfg = EngineConfig(seed=1, bins=BinSpec.equal_width(0, 40, 4))
     rows = spark.createDataFrame([(i, float(i)) for i in range(40)], "event_id long, value double")
     engine = GrowingEngine(spark, cfg, str(tmp_path / "s"), "value", "event_id", volume=30)
     assert not engine.ingest(rows.where("event_id < 20")) and engine.ingest(rows.where("event_id >= 20"))
     sealed.register(spark)
+    assert spark.read.format("sealed_store").load(f"file://{tmp_path}/s").count() == 40 and spark.read.format("sealed_store").load(str(tmp_path / "none")).count() == 0
     got = spark.read.format("sealed_store").load(str(tmp_path / "s"))
     assert got.count() == 40 and got.where("bin = 1").count() == 10 and got.where(F.col("bin").isin(0, 3)).count() == 20
     for fmt in ("csv", "json", "parquet", "orc"):
@@ -150,10 +163,33 @@ def test_streams(spark, tmp_path):
     assert run(ingest.once(stream(), "id", "ts", "30 days"), "once", "append").count() == 12
     assert {r.n for r in run(ingest.tumbling(stream(), "ts"), "days", "complete").collect()} == {7, 4}
     assert ingest.sliding(df, "ts").count() == 4 and ingest.bursts(df, "ts", "owner").count() == 6
-    padded = run(ingest.padded_uploads(stream(), "owner", "id", 4), "padded", "append").collect()
+    padded = run(ingest.padded_uploads(stream(), "owner", "id", 4, timer=False), "padded", "append").collect()
     assert len(padded) % 4 == 0 and sum(r.is_real for r in padded) >= 8
 
 
+def test_silent_owners_upload_too(spark, tmp_path):
+    """Owner 2 has rows in the first trigger only; in the second it uploads its surplus and dummies all the same."""
+    folder = str(tmp_path / "in")
+    schema = "id long, owner long"
+    for rows in ([(i, 1) for i in range(3)] + [(10 + i, 2) for i in range(5)], [(20, 1)]):
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(folder)
+        time.sleep(1.1)  # files are taken in order of their time
+    out = ingest.padded_uploads(tables.stream_upload(spark, folder, schema), "owner", "id", 4).withColumn("at", F.current_timestamp())
+    running = out.writeStream.format("memory").queryName("silent").outputMode("append").trigger(processingTime="1 second").start()
+    try:
+        for _ in range(60):
+            time.sleep(1)
+            by = {}
+            for r in spark.table("silent").collect():
+                by.setdefault((r.owner, r.at), []).append(r.is_real)
+            sizes = {o: [sum(v) for (x, _), v in sorted(by.items()) if x == o] for o in (1, 2)}
+            if min(map(len, sizes.values())) >= 3:
+                break
+    finally:
+        running.stop()
+    assert all(len(v) == 4 for v in by.values()) and sizes[1][:2] == [3, 1] and sizes[2][:2] == [4, 1] and not any(sizes[1][2:] + sizes[2][2:])
+
+
 def test_vectorised_functions(spark):
     df = spark.createDataFrame([(0, 3), (2, 3), (2, 3)], "b long, m long")
     assert df.select(udfs.dense_histogram("b", "m")).first()[0] == [1, 0, 2]

@@ -8,7 +8,7 @@ from tidemark.functions import intervals as I
 from tidemark.operators import query
 from tidemark.operators import synopsis as S
 
-CFG = EngineConfig(bins=BinSpec.identity(0, 3), max_updates=16)
+CFG = EngineConfig(seed=1, bins=BinSpec.identity(0, 3), max_updates=16)
 
 
 def _rows(spark, updates=9, seed=3):
@@ -89,7 +89,7 @@ def test_range_counts_by_cdf_equal_sums(spark):
 def test_epochs_are_fresh_trees_over_disjoint_rows(spark):
     cfg = CFG.but(max_updates=3)
     rows = _rows(spark, 8)
-    got = {(r.lo, r.hi, r.bin): (r.true_cnt, r.est) for r in S.epoch_synopses(rows, cfg, 8).collect()}
+    got = {(r.lo, r.hi, r.bin): (r.true_cnt, r.est) for r in S.epoch_synopses(S.leaf_histograms(rows, cfg, 8), cfg, 8).collect()}
     assert {(a, b) for a, b, _ in got} == {(1, 1), (1, 2), (3, 3), (4, 4), (4, 5), (6, 6), (7, 7), (7, 8)}
     alone = S.synopses(rows.where("update_no between 4 and 6").withColumn("update_no", F.col("update_no") - 3), cfg.but(seed="1/1"), 3)
     assert all(got[r.lo + 3, r.hi + 3, r.bin] == (r.true_cnt, r.est) for r in alone.collect())

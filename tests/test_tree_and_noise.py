@@ -63,7 +63,7 @@ def test_weights_of_a_leafs_nodes_sum_to_one(k, levels):
 
 
 def test_noise_moments_and_tails(spark):
-    one = EngineConfig()
+    one = EngineConfig(seed=1)
     two = one.but(noise_mode="per_server")
     rows = spark.range(20_000).select(N.draw(one, "t", F.col("id")).alias("a"), N.draw(two, "t", F.col("id")).alias("b"), N.draw(one.but(noise_shape="geometric"), "t", F.col("id")).alias("g")).toPandas()
     assert abs(rows.a.var() / (2 * 64 + 1 / 12) - 1) < 0.08 and abs(rows.b.var() / (4 * 64) - 1) < 0.08 and abs(rows.a.mean()) < 0.4
@@ -74,12 +74,12 @@ def test_noise_moments_and_tails(spark):
 
 def test_bounds_and_budgets():
     assert math.isclose(N.one_draw_bound(0.001, 1), 6.907755, abs_tol=1e-6)
-    cfg = EngineConfig()
+    cfg = EngineConfig(seed=1)
     assert (cfg.levels, cfg.scale, cfg.d) == (8, 8.0, 56)
     assert cfg.but(height=1).d == 7 and cfg.but(height_rule="log").d == 53
     assert privacy.total_epsilon(cfg) <= cfg.epsilon and math.isclose(privacy.privacy_loss(cfg, "user", 3), 3)
-    assert privacy.total_epsilon(EngineConfig(max_updates=8, height_rule="log")) > 1  # the looser rule spends more
-    assert EngineConfig(max_updates=200).epoch_of(201) == (1, 1)
+    assert privacy.total_epsilon(EngineConfig(seed=1, max_updates=8, height_rule="log")) > 1  # the looser rule spends more
+    assert EngineConfig(seed=1, max_updates=200).epoch_of(201) == (1, 1)
     assert EngineConfig(seed=None).seed != EngineConfig(seed=None).seed
     with pytest.raises(ValueError):
         EngineConfig(strategy="other")

@@ -16,17 +16,18 @@ from tidemark import catalogue_sql as Q
 from tidemark.config import BinSpec, EngineConfig
 from tidemark.functions import intervals as I
 from tidemark.functions import noise as N
-from tidemark.functions.lineage import shared_folder
+from tidemark.functions.lineage import shared_folder, stored
 from tidemark.functions import privacy, sharing
 from tidemark.operators import baselines as B
 from tidemark.operators import blocks, joint, layout, metrics, query, views
 from tidemark.operators import synopsis as S
 from tidemark.operators.blocks import Counter, Timer, Volume
+from tidemark.operators.ranks import sharded_rank, small
 from tidemark.plans import planner
-from tidemark.sources.tables import load
+from tidemark.sources.tables import lengthened, load
 
-EVENTS = EngineConfig(rows_per_update=500, bins=BinSpec.equal_width(0.0, 500.0, 40))
-LINES = EngineConfig(max_updates=600, bins=BinSpec.equal_width(0.0, 105_000.0, 40))
+EVENTS = EngineConfig(seed=1, rows_per_update=500, bins=BinSpec.equal_width(0.0, 500.0, 40))
+LINES = EngineConfig(seed=1, max_updates=600, bins=BinSpec.equal_width(0.0, 105_000.0, 40))
 LEAF = EVENTS.but(height=1)
 TYPES = ("click", "error", "purchase", "signup", "view")
 LINE_ORDER = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
@@ -66,20 +67,14 @@ def line_rows(spark: SparkSession, d: str, cfg: EngineConfig = LINES) -> DataFra
     return blocks.encode(blocks.assign_updates(rows, Volume(cfg.rows_per_update, LINE_ORDER)), cfg, "l_extendedprice")
 
 
-def last_update(rows: DataFrame) -> int:
-    return rows.agg(F.coalesce(F.max("update_no"), F.lit(0))).first()[0]
-
-
 def event_leaf(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> tuple[DataFrame, int]:
-    rows = event_rows(spark, d, cfg)
-    k = last_update(rows)
-    return S.leaf_histograms(rows, cfg, k), k
+    """(leaf histograms, updates): one pass over the events; everything else reads the counts that it writes."""
+    return S.leaf_once(event_rows(spark, d, cfg), cfg)
 
 
 def event_synopses(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> tuple[DataFrame, int]:
-    rows = event_rows(spark, d, cfg)
-    k = last_update(rows)
-    return S.synopses(rows, cfg, k), k
+    leaf, k = event_leaf(spark, d, cfg)
+    return S.from_leaf(leaf, cfg, k), k
 
 
 def event_view(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> tuple[DataFrame, int]:
@@ -87,14 +82,18 @@ def event_view(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> tuple
     return query.prepared(spark, made, cfg, k), k
 
 
-def event_plan(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> tuple[DataFrame, DataFrame, DataFrame, int]:
-    leaf, k = event_leaf(spark, d, cfg)
-    made = S.boosted(S.noisy_histograms(S.node_histograms(leaf, cfg, k), cfg), cfg, k)
+def planned(leaf: DataFrame, k: int, cfg: EngineConfig) -> tuple[DataFrame, DataFrame, DataFrame, int]:
+    """(segments, costs, synopses, updates) from leaf histograms. One plan over all updates: each table of it is written once."""
+    made = stored(S.from_leaf(leaf, cfg, k), "synopses")
     # The synopses are of trees of cfg's levels side by side, whatever the updates: one epoch, at the same levels, noise and bounds.
     segments, costs = planner.plan(leaf, made, cfg.but(max_updates=max(cfg.max_updates, k), height=cfg.levels))
     return segments, costs, made, k
 
 
+def event_plan(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> tuple[DataFrame, DataFrame, DataFrame, int]:
+    return planned(*event_leaf(spark, d, cfg), cfg)
+
+
 # Encoding, blocks, padding
 
 
@@ -145,6 +144,13 @@ def _(spark, d):
     return rows.groupBy("update_no").agg(F.count("*").alias("n"), F.min("event_id").alias("first_id"))
 
 
+@query_of("volume_blocks_rows_L", "SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice, (row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice, l_quantity, l_shipdate) - 1) // 1000 + 1 AS update_no FROM lineitem")
+def _(spark, d):
+    """Every row with its block, payload columns kept: blocks have exactly their size."""
+    rows = load(spark, d, "lineitem").select(*LINE_ORDER, "l_quantity", "l_shipdate", "l_returnflag")
+    return blocks.assign_updates(rows, Volume(1000, (*LINE_ORDER, "l_quantity", "l_shipdate"))).select(*LINE_ORDER, "update_no")
+
+
 @query_of("blocks_uneven_L", "SELECT CAST(floor(l_orderkey / 250.0::DOUBLE) AS BIGINT) + 1 AS update_no, count(*) AS n FROM lineitem GROUP BY 1")
 def _(spark, d):
     return blocks.assign_updates(load(spark, d, "lineitem"), Counter("l_orderkey", 250)).groupBy("update_no").agg(F.count("*").alias("n"))
@@ -157,24 +163,31 @@ def _(spark, d):
     return load(spark, d, "orders").groupBy(month.alias("update_no")).agg(F.count("*").alias("n"))
 
 
-@query_of("blocks_noisy_volume_E")
+@query_of("blocks_noisy_volume_E", Q.noisy_blocks(600))
 def _(spark, d):
     rows = load(spark, d, "events").select(F.to_date("ts").alias("day"))
     return blocks.noisy_ends(rows, blocks.NoisyVolume(600, 1.0, "day")).groupBy("update_no").agg(F.count("*").alias("slots"))
 
 
-PAD = 64
+PAD = 32
+
+_PADDED = f"""
+WITH RECURSIVE days AS (SELECT day, dense_rank() OVER (ORDER BY day) AS j FROM (SELECT DISTINCT CAST(ts AS DATE) AS day FROM events)
+), up AS (SELECT o.owner, d.j, count(e.event_id) AS n FROM (SELECT range AS owner FROM range(8)) o CROSS JOIN days d LEFT JOIN events e ON e.user_id % 8 = o.owner AND CAST(e.ts AS DATE) = d.day GROUP BY 1, 2
+), t AS (
+  SELECT range AS owner, CAST(0 AS BIGINT) AS slot_no, CAST(0 AS BIGINT) AS reals, CAST(0 AS BIGINT) AS waiting FROM range(8)
+  UNION ALL SELECT t.owner, t.slot_no + 1, least({PAD}, t.waiting + coalesce(u.n, 0)), greatest(0, t.waiting + coalesce(u.n, 0) - {PAD})
+  FROM t LEFT JOIN up u ON u.owner = t.owner AND u.j = t.slot_no + 1 WHERE t.slot_no < (SELECT max(j) FROM days) OR t.waiting > 0
+) SELECT owner, slot_no, CAST({PAD} AS BIGINT) AS n_rows, reals FROM t WHERE slot_no > 0"""
 
 
-@query_of("pad_uploads_E", f"""
-WITH up AS (SELECT user_id % 8 AS owner, CAST(ts AS DATE) AS day, count(*) AS n FROM events GROUP BY 1, 2)
-SELECT owner, CAST({PAD} AS BIGINT) AS n_rows, CAST(sum(n) AS BIGINT) AS reals, count(*) AS slots FROM up GROUP BY owner""")
+@query_of("pad_uploads_E", _PADDED)
 def _(spark, d):
+    """Eight owners upload once a day, PAD rows each time whatever they have; what is too much waits for the next days, and for further ones behind the last."""
     df = load(spark, d, "events").select((F.col("user_id") % 8).alias("owner"), F.to_date("ts").alias("day"), "event_id")
-    size = df.groupBy("owner", "day").count().agg(F.max("count")).first()[0]
-    made = blocks.pad_uploads(df, "owner", "day", max(size, PAD), "event_id")
-    by = made.groupBy("owner", "slot_no").agg(F.count("*").alias("n"), F.sum(F.col("is_real").cast("long")).alias("r"))
-    return by.groupBy("owner").agg((F.min("n") - max(size, PAD) + PAD).alias("n_rows"), F.sum("r").alias("reals"), F.count("*").alias("slots"))
+    owners = spark.range(8).select(F.col("id").alias("owner")).crossJoin(df.select("day").distinct())  # eight owners by public days
+    made = blocks.pad_uploads(df, "owner", "day", PAD, "event_id", owners)
+    return made.groupBy("owner", "slot_no").agg(F.count("*").alias("n_rows"), F.sum(F.col("is_real").cast("long")).alias("reals")).select("owner", F.col("slot_no").cast("long").alias("slot_no"), "n_rows", "reals")
 
 
 # Shares
@@ -267,12 +280,11 @@ def _(spark, d):
 
 @query_of("noise_bound_table", "SELECT p, scale, round(ln(1 / p) * scale, 6) AS bound, CAST(ceil(ln(1 / p) * scale) AS BIGINT) AS d FROM (SELECT unnest([0.001, 0.05, 0.3, 0.6]::DOUBLE[]) AS p), (SELECT unnest([1, 8]::DOUBLE[]) AS scale)")
 def _(spark, d):
-    grid = spark.createDataFrame([(p, s) for p in (0.001, 0.05, 0.3, 0.6) for s in (1.0, 8.0)], "p double, scale double")
-    bound = F.ln(1 / F.col("p")) * F.col("scale")
-    return grid.select("p", "scale", F.round(bound, 6).alias("bound"), F.ceil(bound).cast("long").alias("d"))
+    rows = [(p, s, round(N.one_draw_bound(p, s), 6), EVENTS.but(p=p, epsilon=1 / s, height=1).d) for p in (0.001, 0.05, 0.3, 0.6) for s in (1.0, 8.0)]
+    return spark.createDataFrame(rows, "p double, scale double, bound double, d long")
 
 
-@query_of("noise_bound_two_draws")
+@query_of("noise_bound_two_draws", Q.two_draws())
 def _(spark, d):
     rows = [(p, s, round(N.two_draw_bound(p, s), 6)) for p in (0.001, 0.05, 0.3) for s in (1.0, 8.0)]
     return spark.createDataFrame(rows, "p double, scale double, bound double")
@@ -281,11 +293,6 @@ def _(spark, d):
 # Synopses
 
 
-def _hist(rows):
-    k = last_update(rows)
-    return lambda cfg: S.leaf_histograms(rows, cfg, k)
-
-
 @query_of("true_hist_E", "WITH " + Q.leaf_events() + " SELECT c AS update_no, bin, cnt FROM leaf")
 def _(spark, d):
     return event_leaf(spark, d)[0]
@@ -295,17 +302,17 @@ def _(spark, d):
 def _(spark, d):
     cfg = EVENTS.but(bins=BinSpec.equal_width(0.0, 500_000.0, 40))
     rows = blocks.encode(blocks.assign_updates(load(spark, d, "orders"), Counter("o_orderkey", 1000)), cfg, "o_totalprice")
-    return _hist(rows)(cfg)
+    return S.leaf_once(rows, cfg)[0]
 
 
 @query_of("true_hist_L", "WITH " + Q.leaf_lines() + " SELECT c AS update_no, bin, cnt FROM leaf")
 def _(spark, d):
-    return _hist(line_rows(spark, d))(LINES)
+    return S.leaf_once(line_rows(spark, d), LINES)[0]
 
 
 def _noisy(rows, cfg):
-    k = last_update(rows)
-    return S.noisy_histograms(S.node_histograms(S.leaf_histograms(rows, cfg, k), cfg, k), cfg), k
+    leaf, k = S.leaf_once(rows, cfg)
+    return S.noisy_histograms(S.node_histograms(leaf, cfg, k), cfg), k
 
 
 @query_of("noisy_nodes_E", "WITH " + Q.noisy(Q.leaf_events(), 8.0) + " SELECT lo, hi, level, bin, true_cnt, noise, noisy FROM noisy")
@@ -325,8 +332,8 @@ def _(spark, d):
 
 @query_of("synopsis_boosted_L", "WITH " + Q.synopsis(Q.leaf_lines(), 10.0) + " SELECT lo, hi, level, bin, true_cnt, num, den, est FROM synopsis")
 def _(spark, d):
-    rows = line_rows(spark, d)
-    return S.synopses(rows, LINES, last_update(rows))
+    leaf, k = S.leaf_once(line_rows(spark, d), LINES)
+    return S.from_leaf(leaf, LINES, k)
 
 
 @query_of("synopsis_raw_E", "WITH " + Q.noisy(Q.leaf_events(), 8.0) + " SELECT lo, hi, level, bin, true_cnt, noisy AS num, CAST(1 AS BIGINT) AS den, noisy AS est FROM noisy WHERE hi % CAST(pow(2, level) AS BIGINT) <> 0")
@@ -364,7 +371,7 @@ def _(spark, d):
     return _noisy(event_rows(spark, d), EVENTS.but(mechanism="bin_tree"))[0]
 
 
-@query_of("consistent_tree_E")
+@query_of("consistent_tree_E", "WITH RECURSIVE " + Q.consistent(Q.leaf_events(), 8.0) + " SELECT lo, hi, level, bin, round(value, 6) AS value FROM value")
 def _(spark, d):
     noisy, k = _noisy(event_rows(spark, d), EVENTS)
     return S.consistent_tree(noisy, EVENTS, k).select("lo", "hi", "level", "bin", F.round("value", 6).alias("value"))
@@ -384,66 +391,72 @@ def _(spark, d):
     return layout.clamp_to_capacity(made, 300)
 
 
-@query_of("hist_add_sub_E", "WITH " + Q.leaf_events() + ", a AS (SELECT bin, cnt FROM leaf WHERE c = 1), b AS (SELECT bin, cnt FROM leaf WHERE c = 2) SELECT bin, a.cnt + b.cnt AS added, a.cnt - b.cnt AS subtracted FROM a JOIN b USING (bin)")
+@query_of("hist_add_sub_E", "WITH " + Q.leaf_events() + " SELECT a.c AS update_no, a.bin, a.cnt + b.cnt AS added, a.cnt - b.cnt AS subtracted FROM leaf a JOIN leaf b ON b.c = a.c + 1 AND b.bin = a.bin")
 def _(spark, d):
-    leaf, _ = event_leaf(spark, d)
-    a, b = (leaf.where(F.col("update_no") == i).select("bin", F.col("cnt").alias("n")) for i in (1, 2))
-    return S.hist_add(a, b, ["bin"]).withColumnRenamed("n", "added").join(S.hist_sub(a, b, ["bin"]).withColumnRenamed("n", "subtracted"), "bin")
+    """Each block's histogram with the next one's."""
+    leaf, k = event_leaf(spark, d)
+    a, b = (leaf.where(F.col("update_no").between(i, k - 2 + i)).select((F.col("update_no") - i + 1).alias("update_no"), "bin", F.col("cnt").alias("n")) for i in (1, 2))
+    key = ["update_no", "bin"]
+    return S.hist_add(a, b, key).withColumnRenamed("n", "added").join(S.hist_sub(a, b, key).withColumnRenamed("n", "subtracted"), key)
 
 
 # Stores
 
 
-def _first_block(spark, d):
-    """(rows of block 1 with the bound rule's dummies, targets)."""
-    rows = event_rows(spark, d).where("update_no = 1").select("bin", F.lit(True).alias("is_real"), F.col("event_id").alias("item"))
-    more = layout.make_dummies(layout.dummy_counts(spark, EVENTS)).select("bin", "is_real", F.col("serial").alias("item"))
-    targets = event_synopses(spark, d)[0].where("hi = 1").select("bin", F.greatest(F.lit(0), F.col("est")).alias("target"))
-    return rows.unionByName(more), targets
+def _all_blocks(spark, d, most_dummies=None):
+    """(rows of every block with the bound rule's dummies, targets): each block is a pool of its own, its targets are its own synopsis."""
+    made, _ = event_synopses(spark, d, LEAF)
+    made = stored(made.select(F.col("hi").alias("update_no"), "bin", F.greatest(F.lit(0), F.col("est")).alias("target")), "block-targets")
+    rows = event_rows(spark, d).select("update_no", "bin", F.lit(True).alias("is_real"), F.col("event_id").alias("item"))
+    more = layout.make_dummies(layout.dummy_counts(spark, EVENTS, cells=made, keys=["update_no"])).select("update_no", "bin", "is_real", F.col("serial").alias("item"))
+    return rows.unionByName(more if most_dummies is None else more.where(F.col("item") <= most_dummies)), made
 
 
-_ONCE = "WITH " + Q.synopsis(Q.leaf_events(), 8.0) + """, t AS (SELECT bin, greatest(0, est) AS target FROM synopsis WHERE hi = 1),
-v AS (SELECT bin, true AS is_real, id AS item FROM enc WHERE c = 1 UNION ALL SELECT bin, false, unnest(range(1, 57)) FROM t),
-r AS (SELECT v.*, t.target, row_number() OVER (PARTITION BY v.bin ORDER BY is_real DESC, item) - 1 AS rank FROM v JOIN t USING (bin)),
+_ONCE = "WITH " + Q.synopsis(Q.leaf_events(), 1.0, leaf=True) + """, t AS (SELECT hi AS c, bin, greatest(0, est) AS target FROM synopsis),
+v AS (SELECT c, bin, true AS is_real, id AS item FROM enc UNION ALL SELECT c, bin, false, unnest(range(1, 57)) FROM t),
+r AS (SELECT v.*, t.target, row_number() OVER (PARTITION BY v.c, v.bin ORDER BY is_real DESC, item) - 1 AS rank FROM v JOIN t USING (c, bin)),
 p AS (SELECT *, rank < target AS inside FROM r)"""
 
 
-@query_of("fit_to_bins_once_E", _ONCE + " SELECT bin, count(*) FILTER (WHERE inside AND is_real) AS placed_real, count(*) FILTER (WHERE inside AND NOT is_real) AS placed_dummy, count(*) FILTER (WHERE NOT inside AND is_real) AS deferred_real, count(*) FILTER (WHERE NOT inside AND NOT is_real) AS deferred_dummy FROM p GROUP BY bin")
+@query_of("fit_to_bins_once_E", _ONCE + " SELECT c AS update_no, bin, count(*) FILTER (WHERE inside AND is_real) AS placed_real, count(*) FILTER (WHERE inside AND NOT is_real) AS placed_dummy, count(*) FILTER (WHERE NOT inside AND is_real) AS deferred_real, count(*) FILTER (WHERE NOT inside AND NOT is_real) AS deferred_dummy FROM p GROUP BY c, bin")
 def _(spark, d):
-    out = layout.fit_to_bins(*_first_block(spark, d), ["item"], spill=False)
+    out = layout.fit_to_bins(*_all_blocks(spark, d), ["item"], spill=False, keys=["update_no"])
     n = lambda a, b: F.count_if((F.col("placed") == a) & (F.col("is_real") == b))
-    return out.groupBy("bin").agg(n(True, True).alias("placed_real"), n(True, False).alias("placed_dummy"), n(False, True).alias("deferred_real"), n(False, False).alias("deferred_dummy"))
+    return out.groupBy("update_no", "bin").agg(n(True, True).alias("placed_real"), n(True, False).alias("placed_dummy"), n(False, True).alias("deferred_real"), n(False, False).alias("deferred_dummy"))
 
 
-@query_of("fit_to_bins_spill_E", _ONCE.replace("range(1, 57)", "range(1, 3)") + """, o AS (
-  SELECT *, row_number() OVER (ORDER BY CASE WHEN inside THEN 0 ELSE 1 END, CASE WHEN inside THEN bin ELSE 0 END, CASE WHEN inside THEN 0 WHEN is_real THEN 0 ELSE 1 END, bin, rank) - 1 AS place FROM p
-), w AS (SELECT least(sum(target), (SELECT count(*) FROM v)) AS n FROM t
-), e AS (SELECT bin AS index_bin, sum(target) OVER (ORDER BY bin) AS hi, sum(target) OVER (ORDER BY bin) - target AS lo FROM t
-) SELECT o.bin, o.is_real, o.item, place < w.n AS placed, CAST(CASE WHEN place < w.n THEN place ELSE place - w.n END AS BIGINT) AS pos, CASE WHEN place < w.n THEN e.index_bin END AS index_bin
-FROM o CROSS JOIN w LEFT JOIN e ON place >= e.lo AND place < e.hi""")
+_SLID = """, o AS (
+  SELECT *, row_number() OVER (PARTITION BY c ORDER BY CASE WHEN inside THEN 0 ELSE 1 END, CASE WHEN inside THEN bin ELSE 0 END, CASE WHEN inside THEN 0 WHEN is_real THEN 0 ELSE 1 END, bin, rank) - 1 AS place FROM p
+), w AS (SELECT c, least(t.n, v.n) AS n FROM (SELECT c, sum(target) AS n FROM t GROUP BY c) t JOIN (SELECT c, count(*) AS n FROM v GROUP BY c) v USING (c)
+), e AS (SELECT c, bin AS index_bin, sum(target) OVER (PARTITION BY c ORDER BY bin) AS hi, sum(target) OVER (PARTITION BY c ORDER BY bin) - target AS lo FROM t
+), slid AS (
+  SELECT o.c AS update_no, o.bin, o.is_real, o.item, place < w.n AS placed, CAST(CASE WHEN place < w.n THEN place ELSE place - w.n END AS BIGINT) AS pos, CASE WHEN place < w.n THEN e.index_bin END AS index_bin
+  FROM o JOIN w USING (c) LEFT JOIN e ON e.c = o.c AND place >= e.lo AND place < e.hi)"""
+
+
+@query_of("fit_to_bins_spill_E", _ONCE.replace("range(1, 57)", "range(1, 3)") + _SLID + " SELECT * REPLACE (coalesce(index_bin, -1) AS index_bin) FROM slid")
 def _(spark, d):
-    rows, targets = _first_block(spark, d)
-    few = rows.where("is_real or item <= 2")  # too few dummies, so that rows slide
-    return layout.fit_to_bins(few, targets, ["item"]).select("bin", "is_real", "item", "placed", "pos", "index_bin")
+    rows, targets = _all_blocks(spark, d, 2)  # too few dummies, so that rows slide
+    return layout.fit_to_bins(rows, targets, ["item"], keys=["update_no"]).select("update_no", "bin", "is_real", "item", "placed", "pos", F.coalesce("index_bin", F.lit(-1)).alias("index_bin"))
 
 
-@query_of("dummy_rules_E", "WITH " + Q.synopsis(Q.leaf_events(), 8.0) + ", b AS (SELECT count(*) AS n_bins, sum(greatest(0, est)) AS s, sum(greatest(0, greatest(0, est) - true_cnt)) AS x FROM synopsis WHERE hi = 1) SELECT 'bound' AS rule, CAST(n_bins * 56 AS BIGINT) AS n FROM b UNION ALL SELECT 'synopsis', CAST(s AS BIGINT) FROM b UNION ALL SELECT 'exact', CAST(x AS BIGINT) FROM b")
+@query_of("dummy_rules_E", "WITH " + Q.synopsis(Q.leaf_events(), 1.0, leaf=True) + ", b AS (SELECT hi AS c, count(*) AS n_bins, sum(greatest(0, est)) AS s, sum(greatest(0, greatest(0, est) - true_cnt)) AS x FROM synopsis GROUP BY hi) SELECT c AS update_no, 'bound' AS rule, CAST(n_bins * 56 AS BIGINT) AS n FROM b UNION ALL SELECT c, 'synopsis', CAST(s AS BIGINT) FROM b UNION ALL SELECT c, 'exact', CAST(x AS BIGINT) FROM b")
 def _(spark, d):
-    made = event_synopses(spark, d)[0].where("hi = 1")
-    missing = made.select("bin", F.greatest(F.lit(0), F.col("est")).alias("target"), F.col("true_cnt").alias("n"))
+    made = event_synopses(spark, d, LEAF)[0].select(F.col("hi").alias("update_no"), "bin", "est", F.greatest(F.lit(0), F.col("est")).alias("target"), F.col("true_cnt").alias("n"))
     out = None
     for rule in ("bound", "synopsis", "exact"):
-        n = layout.dummy_counts(spark, EVENTS.but(dummy_rule=rule), made, missing).agg(F.sum("n").alias("n")).select(F.lit(rule).alias("rule"), "n")
+        n = layout.dummy_counts(spark, EVENTS.but(dummy_rule=rule), made, made, made, ["update_no"]).groupBy("update_no").agg(F.sum("n").alias("n")).select("update_no", F.lit(rule).alias("rule"), "n")
         out = n if out is None else out.unionByName(n)
     return out
 
 
-@query_of("truncate_deferred_E")
+@query_of("truncate_deferred_E", _ONCE + _SLID + ", k AS (SELECT update_no, count(*) - 200 AS keep FROM slid WHERE NOT placed GROUP BY update_no) SELECT update_no, is_real, count(*) AS n FROM slid JOIN k USING (update_no) WHERE NOT placed AND pos < keep GROUP BY update_no, is_real")
 def _(spark, d):
-    out = layout.fit_to_bins(*_first_block(spark, d), ["item"]).where("not placed")
-    n = out.agg(F.count("*"), F.count_if("is_real")).first()
-    cut = layout.truncate_deferred(out, EVENTS.but(p=0.6), 1, n[0], n[1])
-    return cut.groupBy("is_real").agg(F.count("*").alias("n"))
+    """Each block's waiting rows without the last m * d for one absorbed store."""
+    out = stored(layout.fit_to_bins(*_all_blocks(spark, d), ["item"], keys=["update_no"]).where("not placed"), "waiting")
+    n = out.groupBy("update_no").agg(F.count("*").alias("n_rows"), F.count_if("is_real").alias("n_real"))
+    cut = layout.truncate_deferred(out.join(small(n), "update_no"), EVENTS.but(p=0.6), 1, F.col("n_rows"), F.col("n_real"))
+    return cut.groupBy("update_no", "is_real").agg(F.count("*").alias("n"))
 
 
 _QUEUE = "WITH " + Q.synopsis(Q.leaf_events(), 1.0, leaf=True) + """, s AS (SELECT hi AS c, bin, greatest(0, est) AS target, true_cnt AS new, sum(true_cnt - greatest(0, est)) OVER (PARTITION BY bin ORDER BY hi) AS s FROM synopsis),
@@ -466,56 +479,66 @@ def _(spark, d):
     return costs.select(F.col("update_no").cast("long").alias("update_no"), "deferred_real")
 
 
-def _stores(strategy, spill=True):
-    def run(spark, d):
-        segments, _, _, _ = event_plan(spark, d, EVENTS.but(strategy=strategy, spill=spill))
-        kind = lambda real: F.coalesce(F.sum(F.when(F.col("is_real") == real, F.col("n"))), F.lit(0)).cast("long")
-        return segments.groupBy("lo", "hi", "index_bin").agg(kind(True).alias("reals"), kind(False).alias("dummies"))
+_STORES = " SELECT CAST(lo AS INTEGER) AS lo, CAST(hi AS INTEGER) AS hi, ib AS index_bin, count(*) FILTER (WHERE is_real) AS reals, count(*) FILTER (WHERE NOT is_real) AS dummies FROM made GROUP BY lo, hi, ib"
 
-    return run
 
+def _sizes(segments: DataFrame, *by: str) -> DataFrame:
+    kind = lambda real: F.coalesce(F.sum(F.when(F.col("is_real") == real, F.col("n"))), F.lit(0)).cast("long")
+    return segments.groupBy(*by).agg(kind(True).alias("reals"), kind(False).alias("dummies"))
+
+
+def _stores(name, cfg):
+    query_of(name, Q.run(cfg) + _STORES)(lambda spark, d: _sizes(event_plan(spark, d, cfg)[0], "lo", "hi", "index_bin"))
 
-query_of("rebuild_store_E")(_stores("full"))
-query_of("patch_store_E")(_stores("tail"))
-query_of("patch_store_strict_E")(_stores("tail", False))
 
+_stores("rebuild_store_E", EVENTS.but(strategy="full"))
+_stores("patch_store_E", EVENTS)
+_stores("patch_store_strict_E", EVENTS.but(spill=False))
 
-@query_of("store_rows_E")
+
+@query_of("store_rows_E", Q.run(EVENTS) + " SELECT CAST(lo AS INTEGER) AS lo, CAST(hi AS INTEGER) AS hi, ib AS index_bin, pos, own AS bin, is_real, ord AS item FROM state WHERE kind = 's' AND c = (SELECT max(c) FROM state)")
 def store_rows(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> DataFrame:
     """Rows of the live stores in full: bulk layout of every row, and dummies, after all updates."""
     segments, _, _, k = event_plan(spark, d, cfg)
-    live = planner.live(spark, segments.drop("epoch"), I.cover_nodes(k, cfg.branching, cfg.levels))
-    ranked = blocks_ranked(event_rows(spark, d, cfg))
-    rows = planner.lay_out(ranked, live).select("lo", "hi", "index_bin", "pos", "bin", F.lit(True).alias("is_real"), F.col("event_id").alias("item"))
-    return rows.unionByName(planner.lay_out_dummies(live).select("lo", "hi", "index_bin", "pos", "bin", F.lit(False).alias("is_real"), F.col("serial").alias("item")))
+    return laid_out(event_rows(spark, d, cfg).select("update_no", "bin", "event_id"), segments, k, cfg).select("lo", "hi", "index_bin", "pos", "bin", "is_real", F.coalesce("event_id", "serial").alias("item"))
 
 
-def blocks_ranked(rows: DataFrame, order: tuple[str, ...] = ("event_id",)) -> DataFrame:
-    from tidemark.operators.ranks import sharded_rank
+def laid_out(rows: DataFrame, segments: DataFrame, k: int, cfg: EngineConfig = EVENTS) -> DataFrame:
+    """(lo, hi, index_bin, pos, bin, is_real, serial, ...) of all rows of the live stores after update k: dummies have a serial and no payload."""
+    live = stored(planner.live(rows.sparkSession, segments.drop("epoch"), I.cover_nodes(k, cfg.branching, cfg.levels)), "live-runs")
+    real = planner.lay_out(blocks_ranked(rows), live).drop("update_no", "rank").withColumn("is_real", F.lit(True))
+    return real.unionByName(planner.lay_out_dummies(live).withColumn("is_real", F.lit(False)), allowMissingColumns=True)
 
+
+def blocks_ranked(rows: DataFrame, order: tuple[str, ...] = ("event_id",)) -> DataFrame:
     return sharded_rank(rows, ["update_no", *order], ["bin"], "rank")
 
 
-@query_of("split_tails_E", "WITH " + Q.synopsis(Q.leaf_events(), 8.0) + _INDEX + " SELECT bin AS index_bin, CAST(greatest(0, n - 56) AS BIGINT) AS heads, CAST(least(n, 56) AS BIGINT) AS tails FROM idx WHERE lo = 1 AND hi = 4")
+def _all_positions(spark, d):
+    """(index, stores as wide as their index) of every root: positions only matter here."""
+    index = stored(S.bin_index(event_synopses(spark, d)[0]), "index")
+    return index, index.where("n > 0").select("lo", "hi", F.explode(F.sequence("start_pos", F.col("end_pos") - 1)).alias("pos"))
+
+
+@query_of("split_tails_E", "WITH " + Q.synopsis(Q.leaf_events(), 8.0) + _INDEX + " SELECT lo, hi, bin AS index_bin, CAST(greatest(0, n - 56) AS BIGINT) AS heads, CAST(least(n, 56) AS BIGINT) AS tails FROM idx")
 def _(spark, d):
-    # Positions only matter here: a store as wide as its index.
-    index = S.bin_index(event_synopses(spark, d)[0]).where("lo = 1 and hi = 4")
-    store = index.where("n > 0").select("lo", "hi", F.explode(F.sequence("start_pos", F.col("end_pos") - 1)).alias("pos"))
+    index, store = _all_positions(spark, d)
     heads, tails = layout.split_tails(store, index, EVENTS.d)
-    n = lambda df, name: df.groupBy("index_bin").agg(F.count("*").alias(name))
-    every = index.select(F.col("bin").alias("index_bin"))
-    return every.join(n(heads, "heads"), "index_bin", "left").join(n(tails, "tails"), "index_bin", "left").fillna(0)
+    key = ["lo", "hi", "index_bin"]
+    n = lambda df, name: df.groupBy(*key).agg(F.count("*").alias(name))
+    every = index.select("lo", "hi", F.col("bin").alias("index_bin"))
+    return every.join(n(heads, "heads"), key, "left").join(n(tails, "tails"), key, "left").fillna(0)
 
 
-@query_of("stitch_bins_E")
+@query_of("stitch_bins_E", "WITH " + Q.synopsis(Q.leaf_events(), 8.0) + _INDEX + " SELECT lo, hi, bin AS index_bin, unnest(range(CAST(end_pos - n AS BIGINT), end_pos)) AS pos FROM idx")
 def _(spark, d):
-    index = S.bin_index(event_synopses(spark, d)[0]).where("lo = 1 and hi = 4")
-    store = index.where("n > 0").select("lo", "hi", F.explode(F.sequence("start_pos", F.col("end_pos") - 1)).alias("pos"))
+    """Every store split into heads and tails and put together again."""
+    index, store = _all_positions(spark, d)
     heads, tails = layout.split_tails(store, index, EVENTS.d)
-    return layout.stitch_bins(heads, tails.select("index_bin", "pos")).select("index_bin", "pos")
+    return layout.stitch_bins(heads, tails, ["lo", "hi"]).select("lo", "hi", "index_bin", "pos")
 
 
-@query_of("deferred_profile_E")
+@query_of("deferred_profile_E", Q.run(EVENTS) + " SELECT CAST(update_no AS INTEGER) AS update_no, deferred_real, deferred_dummy, cut_real, cut_dummy, least(wanted, secure_rows) - placed AS shortfall, negative_targets FROM costs JOIN residuals USING (update_no)")
 def _(spark, d):
     return event_plan(spark, d)[1].select("update_no", "deferred_real", "deferred_dummy", "cut_real", "cut_dummy", "shortfall", "negative_targets")
 
@@ -526,21 +549,24 @@ def _(spark, d):
     return layout.oblivious_sort(few, "value").select("place", "value")
 
 
-@query_of("epochs_E")
+SHORT = EVENTS.but(max_updates=6)
+
+
+@query_of("epochs_E", "WITH RECURSIVE " + Q.stores(Q.epochs(Q.leaf_events(), SHORT.scale, 6, SHORT.levels), d=SHORT.d) + " SELECT CAST((hi - 1) // 6 AS INTEGER) AS epoch, CAST(lo - (hi - 1) // 6 * 6 AS INTEGER) AS lo, CAST((hi - 1) % 6 + 1 AS INTEGER) AS hi, count(*) FILTER (WHERE is_real) AS reals, count(*) FILTER (WHERE NOT is_real) AS dummies FROM made GROUP BY made.lo, made.hi")
 def _(spark, d):
     """Stores of a run over several epochs of 6 updates each."""
-    cfg = EVENTS.but(max_updates=6)
-    rows = event_rows(spark, d, cfg)
-    k = last_update(rows)
-    segments, _ = planner.plan(S.leaf_histograms(rows, cfg, k), S.epoch_synopses(rows, cfg, k), cfg)
-    kind = lambda real: F.coalesce(F.sum(F.when(F.col("is_real") == real, F.col("n"))), F.lit(0)).cast("long")
-    return segments.groupBy("epoch", "lo", "hi").agg(kind(True).alias("reals"), kind(False).alias("dummies"))
+    leaf, k = event_leaf(spark, d, SHORT)
+    return _sizes(planner.plan(leaf, S.epoch_synopses(leaf, SHORT, k), SHORT)[0], "epoch", "lo", "hi")
 
 
-@query_of("speedups_E")
+FULL = EVENTS.but(strategy="full")
+
+
+@query_of("speedups_E", f"SELECT update_no, f.work AS \"full\", t.work AS tail, round(f.work / t.work, 4) AS ratio FROM ({Q.run(FULL)}{Q.work()} SELECT * FROM work) f JOIN ({Q.run(EVENTS)}{Q.work()} SELECT * FROM work) t USING (update_no)")
 def _(spark, d):
     """Work of the full and the tail form at each update."""
-    work = lambda s: metrics.secure_cost(event_plan(spark, d, EVENTS.but(strategy=s))[1], EVENTS.m).select("update_no", F.col("work").alias(s))
+    leaf, k = event_leaf(spark, d)
+    work = lambda s: metrics.secure_cost(planned(leaf, k, EVENTS.but(strategy=s))[1], EVENTS.m).select("update_no", F.col("work").alias(s))
     return work("full").join(work("tail"), "update_no").withColumn("ratio", F.round(F.col("full") / F.col("tail"), 4))
 
 
@@ -570,9 +596,8 @@ def _(spark, d):
 
 @query_of("range_counts_L", "WITH " + Q.view(Q.leaf_lines(), 10.0) + Q.answers("ranges") + " SELECT * FROM answers WHERE c = (SELECT k FROM upd)")
 def _(spark, d):
-    rows = line_rows(spark, d)
-    k = last_update(rows)
-    view = query.prepared(spark, S.synopses(rows, LINES, k), LINES, k)
+    leaf, k = S.leaf_once(line_rows(spark, d), LINES)
+    view = query.prepared(spark, S.from_leaf(leaf, LINES, k), LINES, k)
     return query.count_query(view.where(F.col("c") == k), query.range_queries(spark, LINES.m))
 
 
@@ -582,8 +607,46 @@ def _fetched(spark, d, ranges, cfg=EVENTS):
     return query.fetch_counts(segments, I.covers(spark, k, cfg.branching, cfg.levels), q)
 
 
-query_of("point_fetch_E")(lambda spark, d: _fetched(spark, d, False))
-query_of("range_fetch_E")(lambda spark, d: _fetched(spark, d, True))
+_FETCHED = " SELECT * FROM fetched"
+query_of("point_fetch_E", Q.run(EVENTS) + Q.fetched("points") + _FETCHED)(lambda spark, d: _fetched(spark, d, False))
+query_of("range_fetch_E", Q.run(EVENTS) + Q.fetched("ranges") + _FETCHED)(lambda spark, d: _fetched(spark, d, True))
+
+
+def shared_store(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> query.SharedStore:
+    """The live stores of all events after all updates, as two servers hold them; the index is of the realised layout, which every server sees."""
+    segments, _, _, k = event_plan(spark, d, cfg)
+    rows = event_rows(spark, d, cfg).select("update_no", "bin", "event_id", F.floor(F.col("value") * 100).cast("long").alias("cents"))
+    whole = laid_out(rows, segments, k, cfg)
+    live = planner.live(spark, segments.drop("epoch"), I.cover_nodes(k, cfg.branching, cfg.levels))
+    wide = live.groupBy("lo", "hi", F.col("index_bin").alias("bin")).agg(F.sum("n").alias("est"))
+    return query.SharedStore(whole, S.bin_index(wide), ["event_id", "cents"], cfg.seed)
+
+
+_POINTS = "SELECT range AS query_id, CAST(range AS INTEGER) AS bin FROM range(40)"
+_CENTS = "JOIN (SELECT event_id, CAST(floor(value * 100) AS BIGINT) AS cents FROM events) e ON e.event_id"
+
+
+@query_of("fetch_rows_E", Q.run(EVENTS) + f" SELECT CAST(s.ib AS BIGINT) AS query_id, s.own AS bin, e.event_id, e.cents FROM state s {_CENTS} = s.ord WHERE s.kind = 's' AND s.is_real AND s.c = (SELECT max(c) FROM state)")
+def _(spark, d):
+    """The records that each of 40 point queries gets: both servers send shares of what the index names, the analyst opens them and strips dummies."""
+    store = shared_store(spark, d)
+    bins = query.point_queries(spark, EVENTS.m).select("query_id", F.col("bin_lo").alias("bin"))
+    return store.open(store.fetch(bins)).select("query_id", F.col("bin").cast("int").alias("bin"), "event_id", "cents")
+
+
+@query_of("fetch_sizes_E", Q.run(EVENTS) + " SELECT CAST(ib AS BIGINT) AS query_id, count(*) AS rows, count(*) FILTER (WHERE is_real) AS reals FROM state WHERE kind = 's' AND c = (SELECT max(c) FROM state) GROUP BY ib")
+def _(spark, d):
+    """Rows that each server sends for each point query, dummies among them, and reals after opening."""
+    store = shared_store(spark, d)
+    sent = store.fetch(query.point_queries(spark, EVENTS.m).select("query_id", F.col("bin_lo").alias("bin")))
+    return store.open(sent, strip=False).groupBy("query_id").agg(F.count("*").alias("rows"), F.count_if("is_real").alias("reals"))
+
+
+@query_of("exact_fetch_E", "WITH " + Q.enc_events() + f" SELECT CAST(enc.bin AS BIGINT) AS query_id, e.event_id, e.cents FROM enc {_CENTS} = enc.id")
+def _(spark, d):
+    rows = event_rows(spark, d).select("update_no", "bin", "event_id", F.floor(F.col("value") * 100).cast("long").alias("cents"))
+    bins = query.point_queries(spark, EVENTS.m).select("query_id", F.col("bin_lo").alias("bin"))
+    return B.exact_fetch(rows, bins, 1 << 40).select("query_id", "event_id", "cents")
 
 
 PREDICATES = {
@@ -655,9 +718,23 @@ def _(spark, d):
     return B.scan_fetch_counts(_scan(spark, d, "point"), leaf)
 
 
-@query_of("scan_fetch_rows_E")
+@query_of("scan_fetch_rows_E", "WITH " + Q.exact(Q.leaf_events()) + Q.scan("points", "point", 200.0) + ", a AS (SELECT answer FROM scan WHERE query_id = 3 AND c = (SELECT k FROM upd)), r AS (SELECT id AS event_id, bin = 3 AS matches, row_number() OVER (ORDER BY bin <> 3, id) - 1 AS place FROM enc) SELECT event_id, matches FROM r, a WHERE place < answer")
 def _(spark, d):
-    return B.scan_fetch(event_rows(spark, d), (3, 3, 3), 4, EVENTS, ["event_id"]).select("event_id", "matches")
+    """What the scan returns for one query over all events so far: each query of this baseline sorts everything."""
+    rows = event_rows(spark, d).select("update_no", "bin", "event_id")
+    leaf, k = S.leaf_once(rows, EVENTS)
+    return B.scan_fetch(rows, (3, 3, 3), k, EVENTS, ["event_id"]).select("event_id", "matches")
+
+
+@query_of("query_cost_E", Q.run(EVENTS) + Q.fetched("ranges") + f""", n AS (SELECT c, sum(n) OVER (ORDER BY c) AS n FROM (SELECT c, sum(cnt) AS n FROM leaf GROUP BY c)
+), w AS (SELECT c, CAST({Q.comparators("n")} + n AS DOUBLE) * 1000.0::DOUBLE AS scan_work FROM n), f AS (SELECT c, sum(rows) AS rows, count(*) AS queries FROM fetched GROUP BY c)
+SELECT c, scan_work, round(rows / queries, 4) AS prepared_rows, round(scan_work * queries / greatest(rows, 1), 4) AS ratio FROM w JOIN f USING (c)""")
+def _(spark, d):
+    """Work of one range query after each update: the scan sorts all rows under secure computation, prepared stores send the rows that the index names."""
+    leaf, k = event_leaf(spark, d)
+    segments = planned(leaf, k, EVENTS)[0]
+    got = query.fetch_counts(segments, I.covers(spark, k, 2, EVENTS.levels), query.range_queries(spark, EVENTS.m))
+    return metrics.query_cost(B.scan_work(leaf), got)
 
 
 @query_of("leaf_range_E", "WITH " + Q.view(Q.leaf_events(), 1.0, leaf=True) + Q.answers("ranges") + " SELECT * FROM answers")
@@ -736,26 +813,27 @@ def _(spark, d):
     return metrics.relative_error(_answers(spark, d, True))
 
 
-def _record_error(strategy, cfg=EVENTS):
+def _record_error(name, cfg):
     def run(spark, d):
-        c = cfg.but(strategy=strategy)
-        return metrics.record_error(_fetched(spark, d, False, c), _exact(spark, d, False))
+        leaf, k = event_leaf(spark, d, cfg)
+        segments, q = planned(leaf, k, cfg)[0], query.point_queries(spark, cfg.m)
+        return metrics.record_error(query.fetch_counts(segments, I.covers(spark, k, cfg.branching, cfg.levels), q), B.exact_counts(leaf, q))
 
-    return run
+    query_of(name, Q.run(cfg) + Q.record_error("points") + " SELECT * FROM errors")(run)
 
 
-query_of("record_error_tail_E")(_record_error("tail"))
-query_of("record_error_full_E")(_record_error("full"))
-query_of("record_error_leaf_E")(_record_error("tail", LEAF))
+_record_error("record_error_tail_E", EVENTS)
+_record_error("record_error_full_E", FULL)
+_record_error("record_error_leaf_E", LEAF)
 
 
-def _secure(cfg):
-    return lambda spark, d: metrics.secure_cost(event_plan(spark, d, cfg)[1], cfg.m).select("update_no", "secure_rows", "comparators", "work")
+def _secure(name, cfg):
+    query_of(name, Q.run(cfg) + Q.work() + " SELECT * FROM work")(lambda spark, d: metrics.secure_cost(event_plan(spark, d, cfg)[1], cfg.m).select("update_no", "secure_rows", "comparators", "work"))
 
 
-query_of("secure_rows_leaf_E")(_secure(LEAF))
-query_of("secure_rows_full_E")(_secure(EVENTS.but(strategy="full")))
-query_of("secure_rows_tail_E")(_secure(EVENTS))
+_secure("secure_rows_leaf_E", LEAF)
+_secure("secure_rows_full_E", FULL)
+_secure("secure_rows_tail_E", EVENTS)
 
 
 @query_of("comparators_table", "SELECT n, CAST(pow(2, q) * q * (q + 1) / 4 AS BIGINT) AS comparators FROM (SELECT n, CAST(ceil(log2(n)) AS BIGINT) AS q FROM (SELECT unnest([1, 2, 3, 8, 1000, 1024, 26099, 145920]) AS n))")
@@ -769,44 +847,109 @@ def _(spark, d):
     return metrics.theory_variance(spark, EVENTS, ks).withColumn("variance", F.round("variance", 4))
 
 
-@query_of("theory_rows_table")
+@query_of("theory_rows_table", Q.theory_rows(LEAF.d, EVENTS.d))
 def _(spark, d):
     return metrics.theory_rows(spark, EVENTS, list(range(1, 201)))
 
 
-@query_of("padding_profile_E")
+@query_of("padding_profile_E", Q.run(EVENTS) + " SELECT c, count(*) FILTER (WHERE is_real) AS reals, count(*) FILTER (WHERE NOT is_real) AS dummies FROM state WHERE kind = 's' GROUP BY c")
 def _(spark, d):
     segments, _, _, k = event_plan(spark, d)
     return metrics.padding_profile(segments, I.covers(spark, k, 2, EVENTS.levels))
 
 
-@query_of("layout_gap_E")
+@query_of("layout_gap_E", Q.run(EVENTS) + " SELECT CAST(s.lo AS INTEGER) AS lo, CAST(s.hi AS INTEGER) AS hi, CAST(sum(abs(coalesce(m.n, 0) - greatest(0, s.est))) AS BIGINT) AS gap FROM synopsis s LEFT JOIN (SELECT lo, hi, ib, count(*) AS n FROM made GROUP BY lo, hi, ib) m ON m.lo = s.lo AND m.hi = s.hi AND m.ib = s.bin GROUP BY s.lo, s.hi")
 def _(spark, d):
     segments, _, made, _ = event_plan(spark, d)
     return metrics.layout_gap(segments, S.bin_index(made))
 
 
-@query_of("storage_profile_E")
+@query_of("storage_profile_E", Q.run(EVENTS) + " SELECT CAST(lo AS INTEGER) AS lo, CAST(hi AS INTEGER) AS hi, count(*) AS rows, count(*) * 64 AS bytes FROM made GROUP BY lo, hi")
 def _(spark, d):
-    return metrics.storage_profile(event_plan(spark, d)[0], 64)
+    return metrics.storage_profile(event_plan(spark, d)[0], 64).drop("runs")
 
 
-@query_of("epsilon_sweep_E", " UNION ALL ".join(f"SELECT {e}::DOUBLE AS epsilon, * FROM (WITH " + Q.view(Q.leaf_events(), 8.0 / e) + Q.answers("points") + " SELECT count(*) AS queries, CAST(sum(abs(answer - exact)) AS BIGINT) AS abs_error FROM answers)" for e in (0.25, 0.5, 1.0, 2.0)))
-def _(spark, d):
+EPSILONS = (0.25, 0.5, 1.0, 2.0)
+
+
+def _sweep(spark, d, one):
+    """`one` (leaf, updates, configuration) for each epsilon: the events are read once, for all of them."""
+    leaf, k = event_leaf(spark, d)
     out = None
-    for e in (0.25, 0.5, 1.0, 2.0):
-        one = metrics.count_error(_answers(spark, d, False, EVENTS.but(epsilon=e)).withColumn("epsilon", F.lit(e)), ["epsilon"])
-        out = one if out is None else out.unionByName(one)
+    for e in EPSILONS:
+        df = one(leaf, k, EVENTS.but(epsilon=e)).withColumn("epsilon", F.lit(e))
+        out = df if out is None else out.unionByName(df)
     return out
 
 
-@query_of("epsilon_sweep_rows_E")
+def _count_error(spark, leaf, k, cfg, q):
+    return metrics.count_error(query.count_query(query.prepared(spark, S.from_leaf(leaf, cfg, k), cfg, k), q).withColumn("all", F.lit(1)), ["all"]).drop("all")
+
+
+@query_of("epsilon_sweep_E", " UNION ALL ".join(f"SELECT {e}::DOUBLE AS epsilon, * FROM (WITH " + Q.view(Q.leaf_events(), 8.0 / e) + Q.answers("points") + " SELECT count(*) AS queries, CAST(sum(abs(answer - exact)) AS BIGINT) AS abs_error FROM answers)" for e in EPSILONS))
 def _(spark, d):
-    out = None
-    for e in (0.25, 0.5, 1.0, 2.0):
-        one = event_plan(spark, d, EVENTS.but(epsilon=e))[1].agg(F.lit(e).alias("epsilon"), F.sum("secure_rows").alias("secure_rows"))
-        out = one if out is None else out.unionByName(one)
-    return out
+    return _sweep(spark, d, lambda leaf, k, cfg: _count_error(spark, leaf, k, cfg, query.point_queries(spark, cfg.m)))
+
+
+@query_of("epsilon_sweep_rows_E", " UNION ALL ".join(f"SELECT {e}::DOUBLE AS epsilon, * FROM ({Q.run(EVENTS.but(epsilon=e))} SELECT CAST(sum(secure_rows) AS BIGINT) AS secure_rows FROM costs)" for e in EPSILONS))
+def _(spark, d):
+    return _sweep(spark, d, lambda leaf, k, cfg: planned(leaf, k, cfg)[1].agg(F.sum("secure_rows").alias("secure_rows")))
+
+
+def _measures_sql(e):
+    cfg = EVENTS.but(epsilon=e)
+    own = Q.run(cfg) + Q.record_error("points") + Q.work() + " SELECT (SELECT CAST(sum(abs_error) AS BIGINT) FROM errors) AS record_error, (SELECT CAST(sum(secure_rows) AS BIGINT) FROM work) AS secure_rows, (SELECT CAST(sum(work) AS BIGINT) FROM work) AS work"
+    count = "WITH " + Q.view(Q.leaf_events(), cfg.scale) + Q.answers("points") + " SELECT CAST(sum(abs(answer - exact)) AS BIGINT) AS count_error FROM answers"
+    return f"SELECT {e}::DOUBLE AS epsilon, * FROM ({own}), ({count})"
+
+
+@query_of("epsilon_sweep_measures_E", " UNION ALL ".join(map(_measures_sql, EPSILONS)))
+def _(spark, d):
+    """Count error, record error, rows and work under secure computation by epsilon, summed over 40 point queries and all updates."""
+    q = query.point_queries(spark, EVENTS.m)
+
+    def one(leaf, k, cfg):
+        segments, costs, _, _ = planned(leaf, k, cfg)
+        records = metrics.record_error(query.fetch_counts(segments, I.covers(spark, k, 2, cfg.levels), q), B.exact_counts(leaf, q))
+        work = metrics.secure_cost(costs, cfg.m).agg(F.sum("secure_rows").alias("secure_rows"), F.sum("work").alias("work"))
+        parts = _count_error(spark, leaf, k, cfg, q).select(F.col("abs_error").alias("count_error")), records.agg(F.sum("abs_error").alias("record_error")), work
+        return parts[0].crossJoin(parts[1]).crossJoin(parts[2])  # one row each
+
+    return _sweep(spark, d, one)
+
+
+_LONG = Q.leaf("SELECT c, id, bin FROM (SELECT e.event_id + n.range * (SELECT count(*) FROM events) AS id, e.value FROM events e, range(3) n), LATERAL (SELECT id // 500 + 1 AS c, CAST(least(39, greatest(0, floor(value / 12.5::DOUBLE))) AS INTEGER) AS bin)")
+
+
+@query_of("lengthened_E", "WITH " + Q.view(_LONG, 8.0) + Q.answers("points") + " SELECT c, count(*) AS queries, CAST(sum(abs(answer - exact)) AS BIGINT) AS abs_error FROM answers GROUP BY c")
+def _(spark, d):
+    """Count errors of a run three times as long: the events copied, with keys that go on."""
+    rows = load(spark, d, "events")
+    more = lengthened(rows, 3, "event_id", rows.count())
+    coded = blocks.encode(blocks.assign_updates(more, Counter("event_id", EVENTS.rows_per_update)), EVENTS, "value")
+    leaf, k = S.leaf_once(coded, EVENTS)
+    return metrics.count_error(query.count_query(query.prepared(spark, S.from_leaf(leaf, EVENTS, k), EVENTS, k), query.point_queries(spark, EVENTS.m)))
+
+
+MONTHS = EVENTS.but(epsilon=8.0, bins=BinSpec.equal_width(0.0, 500_000.0, 40))
+_MONTHS = Q.leaf("SELECT o_orderkey AS id, CAST((year(o_orderdate) - 1995) * 12 + month(o_orderdate) AS BIGINT) AS c, CAST(least(39, greatest(0, floor(o_totalprice / 12500.0::DOUBLE))) AS INTEGER) AS bin FROM orders")
+
+
+def _month_leaf(spark, d):
+    month = ((F.year("o_orderdate") - 1995) * 12 + F.month("o_orderdate")).cast("long")
+    return S.leaf_once(blocks.encode(load(spark, d, "orders").withColumn("update_no", month), MONTHS, "o_totalprice"), MONTHS)
+
+
+@query_of("uneven_synopsis_O", "WITH " + Q.synopsis(_MONTHS, MONTHS.scale) + " SELECT lo, hi, level, bin, true_cnt, num, den, est FROM synopsis")
+def _(spark, d):
+    """Synopses over blocks of uneven size: calendar months."""
+    leaf, k = _month_leaf(spark, d)
+    return S.from_leaf(leaf, MONTHS, k)
+
+
+@query_of("uneven_store_O", Q.run(MONTHS, _MONTHS) + _STORES)
+def _(spark, d):
+    return _sizes(planned(*_month_leaf(spark, d), MONTHS)[0], "lo", "hi", "index_bin")
 
 
 @query_of("budget_table", "SELECT * FROM (VALUES ('scan', 'point query at an update', 0.005::DOUBLE), ('scan', 'range query at an update', 0.000125::DOUBLE), ('leaf', 'histogram of a block', 1.0::DOUBLE), ('leaf', 'query', 0.0::DOUBLE), ('tree', 'histogram of a node', 0.125::DOUBLE), ('tree', 'all nodes of a record', 1.0::DOUBLE), ('tree', 'query', 0.0::DOUBLE)) t(strategy, item, epsilon)")
@@ -814,7 +957,11 @@ def _(spark, d):
     return privacy.budget_table(spark, EVENTS)
 
 
-@query_of("leak_ledger_E")
+_LEVELS = "(SELECT count(*) FROM range(8) k WHERE update_no % CAST(pow(2, k.range) AS BIGINT) = 0)"
+
+
+@query_of("leak_ledger_E", Q.run(EVENTS) + f""" SELECT update_no, 'synopsis' AS artifact, {_LEVELS} * 40 AS rows, round({_LEVELS} * 0.125::DOUBLE, 9) AS epsilon FROM costs
+UNION ALL SELECT update_no, 'upload and tails sorted', secure_rows, 0.0::DOUBLE FROM costs UNION ALL SELECT update_no, 'deferred', deferred_real + deferred_dummy, 0.0::DOUBLE FROM costs""")
 def _(spark, d):
     return privacy.ledger_of(event_plan(spark, d)[1], EVENTS)
 
@@ -826,7 +973,7 @@ def _line_bins(spark, d):
     flag = F.array_position(F.array(*[F.lit(x) for x in "ANR"]), F.col("l_returnflag")) - 1
     return load(spark, d, "lineitem").select(
         F.least(F.lit(49), F.greatest(F.lit(0), F.floor("l_quantity") - 1)).cast("int").alias("qty"), F.floor(F.col("l_discount") * 100 + 0.5).cast("int").alias("disc"),
-        flag.cast("int").alias("flag"), F.when(F.col("l_linestatus") == "F", 0).otherwise(1).cast("int").alias("status"),
+        flag.cast("int").alias("flag"), F.when(F.col("l_linestatus") == "F", 0).otherwise(1).cast("int").alias("status"), *LINE_ORDER,
     )
 
 
@@ -847,7 +994,7 @@ def _(spark, d):
     return joint.full_domain(list(zip(GROUPS, parts))).withColumn("est", F.round("est", 6))
 
 
-@query_of("full_domain_ipf_L")
+@query_of("full_domain_ipf_L", Q.ipf(3))
 def _(spark, d):
     groups = [["disc", "flag"], ["flag", "status"]]
     parts = joint.marginals(_line_bins(spark, d), groups, SIZES, EVENTS)
@@ -856,21 +1003,51 @@ def _(spark, d):
 
 @query_of("joint_layout_E", "WITH " + Q.leaf("SELECT c, CAST(e.bin * 5 + t AS INTEGER) AS bin FROM (SELECT event_id // 500 + 1 AS c, CAST(least(39, greatest(0, floor(value / 12.5::DOUBLE))) AS INTEGER) AS bin, CASE event_type " + " ".join(f"WHEN '{t}' THEN {i}" for i, t in enumerate(TYPES)) + " ELSE 4 END AS t FROM events) e", 200) + " SELECT c AS update_no, bin, cnt FROM leaf")
 def _(spark, d):
+    return _joint_leaf(spark, d)[0]
+
+
+JOINT = EVENTS.but(epsilon=8.0, bins=BinSpec.identity(0, 199))
+_JOINT = Q.leaf("SELECT event_id AS id, event_id // 500 + 1 AS c, CAST(CAST(least(39, greatest(0, floor(value / 12.5::DOUBLE))) AS INTEGER) * 5 + CASE event_type " + " ".join(f"WHEN '{t}' THEN {i}" for i, t in enumerate(TYPES)) + " ELSE 4 END AS INTEGER) AS bin FROM events", 200)
+
+
+def _joint_leaf(spark, d):
     kind = BinSpec.ordinal(*TYPES)
     code, spec = joint.encode_joint([F.col("bin"), kind.encode(F.col("event_type"))], [EVENTS.m, kind.m])
-    rows = event_rows(spark, d).withColumn("bin", code)
-    return S.leaf_histograms(rows, EVENTS.but(bins=spec), last_update(rows))
+    return S.leaf_once(event_rows(spark, d).withColumn("bin", code), JOINT.but(bins=spec))
+
+
+@query_of("joint_store_E", Q.run(JOINT, _JOINT) + _STORES)
+def _(spark, d):
+    """Stores laid out by the full domain of two attributes: 200 bins of (value, event type)."""
+    return _sizes(planned(*_joint_leaf(spark, d), JOINT)[0], "lo", "hi", "index_bin")
+
+
+@query_of("joint_fetch_E", Q.run(JOINT, _JOINT) + """, q AS (SELECT t.range * 8 + v.range AS query_id, b.range * 5 + t.range AS bin FROM range(5) t, range(8) v, range(40) b WHERE b.range // 5 = v.range)
+SELECT q.query_id, count(*) AS rows, count(*) FILTER (WHERE is_real) AS reals, count(*) FILTER (WHERE is_real AND own = ib) AS own FROM state s JOIN q ON q.bin = s.ib WHERE s.kind = 's' AND s.c = (SELECT max(c) FROM state) GROUP BY q.query_id""")
+def _(spark, d):
+    """Rows that queries on both attributes get from those stores after all updates: an event type and five bins of the value."""
+    segments, _, _, k = planned(*_joint_leaf(spark, d), JOINT)
+    live = planner.live(spark, segments.drop("epoch"), I.cover_nodes(k, 2, JOINT.levels))
+    cell = F.explode(F.sequence(F.col("v") * 5, F.col("v") * 5 + 4))
+    grid = spark.range(40).select((F.col("id") % 8).alias("v"), F.floor(F.col("id") / 8).alias("t"))
+    bins = grid.select((F.col("t") * 8 + F.col("v")).alias("query_id"), "t", cell.alias("b")).select("query_id", (F.col("b") * 5 + F.col("t")).cast("int").alias("index_bin"))
+    met = live.join(F.broadcast(bins), "index_bin")  # 40 queries of five bins
+    n = lambda condition: F.coalesce(F.sum(F.when(condition, F.col("n"))), F.lit(0)).cast("long")
+    return met.groupBy("query_id").agg(F.sum("n").alias("rows"), n(F.col("is_real")).alias("reals"), n(F.col("is_real") & (F.col("own_bin") == F.col("index_bin"))).alias("own"))
 
 
-@query_of("copy_fetch_L", "WITH " + Q.joint() + """, s AS (SELECT (SELECT sum(greatest(0, noisy)) FROM m0 WHERE qty IN (0, 1, 2)) AS a, (SELECT sum(greatest(0, noisy)) FROM m1 WHERE flag IN (0)) AS b)
-SELECT CASE WHEN a <= b THEN 'qty+disc' ELSE 'flag+status' END AS copy, CAST(least(a, b) AS BIGINT) AS candidates,
-  (SELECT count(*) FROM lb WHERE CASE WHEN a <= b THEN qty IN (0, 1, 2) ELSE flag = 0 END) AS fetched, (SELECT count(*) FROM lb WHERE qty IN (0, 1, 2) AND flag = 0) AS matching FROM s""")
+@query_of("copy_fetch_L", "WITH " + Q.joint() + """, a AS (SELECT CAST(sum(greatest(0, noisy)) AS BIGINT) AS n FROM m0 WHERE qty IN (0, 1, 2)), b AS (SELECT CAST(sum(greatest(0, noisy)) AS BIGINT) AS n FROM m1 WHERE flag = 0
+), h AS (SELECT qty AS x, disc AS y, greatest(0, noisy) AS target, true_cnt FROM m0 WHERE qty IN (0, 1, 2) AND (SELECT n FROM a) <= (SELECT n FROM b) UNION ALL SELECT flag, status, greatest(0, noisy), true_cnt FROM m1 WHERE flag = 0 AND (SELECT n FROM a) > (SELECT n FROM b)
+), r AS (SELECT *, CASE WHEN (SELECT n FROM a) <= (SELECT n FROM b) THEN qty ELSE flag END AS x, CASE WHEN (SELECT n FROM a) <= (SELECT n FROM b) THEN disc ELSE status END AS y FROM lb
+), p AS (SELECT r.*, row_number() OVER (PARTITION BY r.x, r.y ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice) <= h.target AS placed FROM r JOIN h ON h.x = r.x AND h.y = r.y)
+SELECT CASE WHEN (SELECT n FROM a) <= (SELECT n FROM b) THEN 'qty+disc' ELSE 'flag+status' END AS copy, (SELECT least(a.n, b.n) FROM a, b) AS candidates,
+  CAST((SELECT sum(least(target, true_cnt + 14)) FROM h) AS BIGINT) AS fetched, (SELECT count(*) FROM p WHERE placed) AS reals, (SELECT count(*) FROM p WHERE placed AND qty IN (0, 1, 2) AND flag = 0) AS matching""")
 def _(spark, d):
-    rows = _line_bins(spark, d)
-    store = joint.JointStore(list(zip(GROUPS, joint.marginals(rows, GROUPS, SIZES, EVENTS))), rows)
+    """Rows of two conditions from the copy with fewer candidates, dummies among them."""
+    store = joint.JointStore.build(_line_bins(spark, d), GROUPS, SIZES, EVENTS, list(LINE_ORDER))
     wanted = {"qty": [0, 1, 2], "flag": [0]}
     copy, n = store.choose(wanted)
-    return store.fetch(wanted).agg(F.lit("+".join(copy)).alias("copy"), F.lit(n).cast("long").alias("candidates"), F.count("*").alias("fetched"), F.count_if("matches").alias("matching"))
+    return store.fetch(wanted).agg(F.lit("+".join(copy.attributes)).alias("copy"), F.lit(n).cast("long").alias("candidates"), F.count("*").alias("fetched"), F.count_if("is_real").alias("reals"), F.count_if("matches").alias("matching"))
 
 
 def _view_rows(spark, d):
@@ -910,10 +1087,10 @@ def _(spark, d):
     return rows.join(rows.where("update_no <= 2").select("event_id"), "event_id", "left_anti").groupBy("bin").agg(F.count("*").alias("n"))
 
 
-@query_of("setops_blocks_E", "WITH " + Q.enc_events() + ", a AS (SELECT bin FROM enc WHERE c = 1), b AS (SELECT bin FROM enc WHERE c = 2) SELECT 'all' AS op, count(*) AS n FROM (SELECT * FROM a UNION ALL SELECT * FROM b) UNION ALL SELECT 'union', count(*) FROM (SELECT * FROM a UNION SELECT * FROM b) UNION ALL SELECT 'intersect', count(*) FROM (SELECT * FROM a INTERSECT ALL SELECT * FROM b) UNION ALL SELECT 'except', count(*) FROM (SELECT * FROM a EXCEPT ALL SELECT * FROM b)")
+@query_of("setops_blocks_E", "WITH " + Q.enc_events() + ", a AS (SELECT bin FROM enc WHERE c % 2 = 1), b AS (SELECT bin FROM enc WHERE c % 2 = 0) SELECT 'all' AS op, count(*) AS n FROM (SELECT * FROM a UNION ALL SELECT * FROM b) UNION ALL SELECT 'union', count(*) FROM (SELECT * FROM a UNION SELECT * FROM b) UNION ALL SELECT 'intersect', count(*) FROM (SELECT * FROM a INTERSECT ALL SELECT * FROM b) UNION ALL SELECT 'except', count(*) FROM (SELECT * FROM a EXCEPT ALL SELECT * FROM b)")
 def _(spark, d):
     rows = event_rows(spark, d)
-    a, b = (rows.where(F.col("update_no") == i).select("bin") for i in (1, 2))
+    a, b = (rows.where(F.col("update_no") % 2 == i).select("bin") for i in (1, 0))
     n = lambda df, name: df.agg(F.lit(name).alias("op"), F.count("*").alias("n"))
     return n(a.unionAll(b), "all").unionByName(n(a.union(b).distinct(), "union")).unionByName(n(a.intersectAll(b), "intersect")).unionByName(n(a.exceptAll(b), "except"))
 
@@ -928,10 +1105,10 @@ def _(spark, d):
     return load(spark, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"))
 
 
-@query_of("pivot_hist_E", "WITH " + Q.enc_events() + " SELECT c AS update_no, " + ", ".join(f"count(*) FILTER (WHERE bin = {b}) AS b{b}" for b in range(4)) + " FROM enc WHERE bin < 4 GROUP BY c")
+@query_of("pivot_hist_E", "WITH " + Q.enc_events() + " SELECT c AS update_no, " + ", ".join(f"count(*) FILTER (WHERE bin = {b}) AS b{b}" for b in range(40)) + " FROM enc GROUP BY c")
 def _(spark, d):
-    out = event_rows(spark, d).where("bin < 4").groupBy("update_no").pivot("bin", [0, 1, 2, 3]).count().fillna(0)
-    return out.select("update_no", *[F.col(str(b)).alias(f"b{b}") for b in range(4)])
+    out = event_rows(spark, d).groupBy("update_no").pivot("bin", list(range(EVENTS.m))).count().fillna(0)
+    return out.select("update_no", *[F.col(str(b)).alias(f"b{b}") for b in range(EVENTS.m)])
 
 
 @query_of("owners_E", "SELECT event_id // 500 + 1 AS update_no, count(DISTINCT user_id) AS owners FROM events GROUP BY 1")
@@ -1005,11 +1182,8 @@ def _(spark, d):
 def flagship(spark: SparkSession, d: str) -> DataFrame:
     """(bin, answer, fetched, reals, exact) of 40 point queries after 20 updates of 50 rows on a tail-patched store."""
     cfg = EVENTS.but(rows_per_update=50)
-    rows = event_rows(spark, d, cfg)
-    k = last_update(rows)
-    leaf = S.leaf_histograms(rows, cfg, k)
-    made = S.boosted(S.noisy_histograms(S.node_histograms(leaf, cfg, k), cfg), cfg, k)
-    segments, _ = planner.plan(leaf, made, cfg)
+    leaf, k = event_leaf(spark, d, cfg)
+    segments, _, made, _ = planned(leaf, k, cfg)
     q = query.point_queries(spark, cfg.m)
     live = I.covers(spark, k, 2, cfg.levels).where(F.col("c") == k)
     answers = query.count_query(query.prepared(spark, made, cfg, k).where(F.col("c") == k), q)

@@ -75,19 +75,19 @@ class EngineConfig:
     boost: bool = True
     mechanism: str = "laplace"  # or "bin_tree", "prefix"
     p: float = 0.001
-    d_rule: str = "fact1"  # or "per_server_exact", "boosted_std"
+    d_rule: str = "one_draw"  # or "per_server_exact", "boosted_std"
     dummy_rule: str = "bound"  # or "synopsis", "exact"
     strategy: str = "tail"  # or "full"
     spill: bool = True
     cut_rule: str = "faithful"  # or "guard"
     rows_per_update: int = 1000
     bins: BinSpec = field(default_factory=lambda: BinSpec.equal_width(0.0, 500.0, 40))
-    seed: int | str | None = 1
+    seed: int | str | None = None  # None: a secret random key; a known one makes noise repeat, for tests and benchmarks
 
     def __post_init__(self):
         allowed = {
             "height_rule": ("levels", "log"), "noise_mode": ("joint", "per_server"), "noise_shape": ("rounded", "geometric"), "mechanism": ("laplace", "bin_tree", "prefix"),
-            "d_rule": ("fact1", "per_server_exact", "boosted_std"), "dummy_rule": ("bound", "synopsis", "exact"), "strategy": ("tail", "full"), "cut_rule": ("faithful", "guard"),
+            "d_rule": ("one_draw", "per_server_exact", "boosted_std"), "dummy_rule": ("bound", "synopsis", "exact"), "strategy": ("tail", "full"), "cut_rule": ("faithful", "guard"),
         }
         for name, values in allowed.items():
             if getattr(self, name) not in values:
@@ -134,6 +134,10 @@ class EngineConfig:
 
         return math.ceil(noise_bound(self))
 
+    def in_epoch(self, epoch: int) -> "EngineConfig":
+        """This configuration with the noise of an epoch: each has a key of its own, the first that of the configuration."""
+        return self.but(seed=f"{self.seed}/{epoch}") if epoch else self
+
     def epoch_of(self, update_no: int) -> tuple[int, int]:
         """(epoch, update number inside it): a fresh tree after each max_updates updates, over disjoint records."""
         return (update_no - 1) // self.max_updates, (update_no - 1) % self.max_updates + 1

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from tidemark.config import EngineConfig
 from tidemark.functions.noise import laplace, rounded
+from tidemark.operators.ranks import small
 
 
 def exact_counts(leaf: DataFrame, queries: DataFrame) -> DataFrame:
@@ -20,6 +21,11 @@ def exact_counts(leaf: DataFrame, queries: DataFrame) -> DataFrame:
     return F.broadcast(queries).join(hi, "bin_hi").join(lo, ["c", "bin_lo"]).select("c", "query_id", (F.col("upto") - F.col("before")).alias("exact"))
 
 
+def exact_fetch(rows: DataFrame, bins: DataFrame, c: int) -> DataFrame:
+    """(query_id, row ...): every row of the blocks up to c in the bins that each query (query_id, bin) asks for. No noise, no dummies: what errors are measured against."""
+    return rows.where(F.col("update_no") <= c).join(small(bins), "bin")
+
+
 def scan_scale(cfg: EngineConfig, kind: str) -> float:
     """Noise scale of one per-query answer: the budget is shared over all updates, and ranges share it over bins too."""
     return cfg.max_updates / cfg.epsilon * (cfg.m if kind == "range" else 1)
@@ -51,6 +57,15 @@ def scan_fetch(rows: DataFrame, query: tuple[int, int, int], c: int, cfg: Engine
     return ranked.crossJoin(F.broadcast(n)).where("_rank < answer").drop("_rank", "answer")  # one row
 
 
+def scan_work(leaf: DataFrame) -> DataFrame:
+    """(c, rows, comparators): what one query of the scan costs after each update: all rows so far sorted obliviously by whether they match."""
+    from tidemark.operators.metrics import comparators
+
+    n = leaf.groupBy(F.col("update_no").alias("c")).agg(F.sum("cnt").alias("new"))
+    n = n.select("c", F.sum("new").over(Window.orderBy("c").rowsBetween(Window.unboundedPreceding, 0)).alias("rows"))  # a row for each update
+    return n.select("c", "rows", comparators(F.col("rows")).alias("comparators"))
+
+
 def scan_fetch_counts(answers: DataFrame, leaf: DataFrame) -> DataFrame:
     """(c, query_id, rows, reals): how many rows the baseline returns, and matching ones among them, from counts alone."""
     n = leaf.groupBy(F.col("update_no").alias("c")).agg(F.sum("cnt").alias("new"))

@@ -8,8 +8,13 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tidemark.config import EngineConfig
+from tidemark.functions.lineage import stored
 from tidemark.functions.noise import laplace, rounded
-from tidemark.operators.ranks import sharded_rank
+from tidemark.operators.ranks import sharded_rank, small
+
+
+#: Slots up to which a noisy volume trigger runs: one driver step each. A slot a minute gives that in two years.
+MOST_SLOTS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -57,16 +62,18 @@ def assign_updates(df: DataFrame, trigger, out: str = "update_no") -> DataFrame:
     if isinstance(trigger, Volume):
         return sharded_rank(df, list(trigger.order), out="_at").withColumn(out, (F.floor(F.col("_at") / trigger.n) + 1).cast("long")).drop("_at")
     if isinstance(trigger, NoisyVolume):
-        return df.join(F.broadcast(noisy_ends(df, trigger, out)), trigger.slot)
+        return df.join(small(noisy_ends(df, trigger, out)), trigger.slot)
     raise TypeError(trigger)
 
 
 def noisy_ends(df: DataFrame, trigger: NoisyVolume, out: str = "update_no") -> DataFrame:
     """(slot, update number): the sparse-vector way. Threshold noise at 2 / eps for each block, slot noise at 4 / eps.
 
-    Slots are public times: their counts, one for each, are the only rows that reach the driver.
+    Slots are public times: their counts, one for each, are the only rows that reach the driver, MOST_SLOTS at most.
     """
-    slots = df.groupBy(trigger.slot).count()
+    slots = stored(df.groupBy(trigger.slot).count(), "slots")
+    if slots.count() > MOST_SLOTS:
+        raise ValueError(f"more than {MOST_SLOTS} slots: take coarser ones")
     noise = lambda scale, kind, key: rounded(laplace(scale, trigger.seed, kind, key))
     slots = slots.withColumn("noise", noise(4 / trigger.epsilon, "slot", F.col(trigger.slot))).orderBy(trigger.slot)
     rows = slots.collect()
@@ -97,7 +104,7 @@ def pad_uploads(df: DataFrame, owner: str, slot: str, size: int, row_id: str, ow
     w = _window([owner]).orderBy("_n")
     before = F.coalesce(F.sum("count").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     grid = grid.withColumn("_before", before).withColumn("_shift", F.max(F.col("_n") * size - F.col("_before")).over(w.rowsBetween(Window.unboundedPreceding, 0)))
-    placed = real.withColumn("_at", F.row_number().over(_window([owner, slot]).orderBy(row_id)) - 1).join(grid.select(owner, slot, "_before", "_shift"), [owner, slot])
+    placed = sharded_rank(real, [row_id], [owner, slot], "_at").join(grid.select(owner, slot, "_before", "_shift"), [owner, slot])
     placed = placed.withColumn("_n", F.floor((F.col("_before") + F.col("_at") + F.col("_shift")) / size)).select(owner, "_n", row_id, F.lit(True).alias("is_real"))
     wanted = grid.select(owner, "_n").unionByName(placed.select(owner, "_n")).distinct()
     have = wanted.join(placed.groupBy(owner, "_n").count(), [owner, "_n"], "left").fillna(0, ["count"])

@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tidemark.config import BinSpec, EngineConfig
-from tidemark.functions.lineage import cut
-from tidemark.functions.noise import laplace, rounded
+from tidemark.functions.lineage import cut, stored
+from tidemark.functions.noise import laplace, one_draw_bound, rounded
+from tidemark.operators import layout, synopsis
+from tidemark.operators.ranks import small
 
 
 def marginals(df: DataFrame, groups: list[list[str]], sizes: dict[str, int], cfg: EngineConfig) -> list[DataFrame]:
@@ -70,37 +73,73 @@ def encode_joint(bins: list[Column], sizes: list[int]) -> tuple[Column, BinSpec]
     return code.cast("int"), BinSpec.identity(0, m - 1)
 
 
+@dataclass
+class Copy:
+    """One layout of all rows, by one low-dimensional histogram."""
+
+    attributes: list[str]
+    histogram: DataFrame  # (bins..., noisy), released
+    index: DataFrame  # (bin, start_pos, end_pos), released; bin codes the attributes' bins
+    rows: DataFrame  # (pos, bin, is_real, bins of all attributes, ...): as many in each bin as the histogram says, dummies among them
+    waiting: DataFrame  # rows for which their bin has no room
+
+
 @dataclass
 class JointStore:
     """One copy of the rows for each low-dimensional histogram; a fetch goes through the copy with the fewest candidates and filters the rest."""
 
-    copies: list[tuple[list[str], DataFrame]]  # (attributes, their noisy histogram)
-    rows: DataFrame
-
-    def choose(self, conditions: dict[str, list[int]]) -> tuple[list[str], int]:
-        """(attributes of the copy, candidate rows): by released counts only."""
-        best = None
-        for g, hist in self.copies:
-            usable = [c for c in g if c in conditions]
+    copies: list[Copy]
+
+    @classmethod
+    def build(cls, rows: DataFrame, groups: list[list[str]], sizes: dict[str, int], cfg: EngineConfig, order: list[str]) -> "JointStore":
+        """Lays rows (bins of all attributes, order columns, ...) out once for each group of attributes, each copy written to the shared folder."""
+        out = []
+        for g, hist in zip(groups, marginals(rows, groups, sizes, cfg)):
+            code, spec = encode_joint([F.col(c) for c in g], [sizes[c] for c in g])
+            hist = stored(hist.withColumn("bin", code), "joint-histogram")
+            d = math.ceil(one_draw_bound(cfg.p, len(groups) / cfg.epsilon))
+            targets = hist.select("bin", F.greatest(F.lit(0), F.col("noisy")).alias("target"))
+            dummies = layout.make_dummies(hist.select("bin", F.lit(d).cast("long").alias("n")))
+            pool = rows.withColumn("bin", code).withColumn("is_real", F.lit(True)).withColumn("serial", F.lit(0).cast("long")).unionByName(dummies, allowMissingColumns=True)
+            fitted = stored(layout.fit_to_bins(pool, targets, [*order, "serial"], spill=False), "joint-copy")
+            index = synopsis.bin_index(hist.select(F.lit(1).cast("long").alias("lo"), F.lit(1).cast("long").alias("hi"), "bin", F.col("noisy").alias("est")))
+            drop = ("placed", "index_bin")
+            out.append(Copy(g, hist.drop("bin"), index, fitted.where("placed").drop(*drop), fitted.where("not placed").drop(*drop)))
+        return cls(out)
+
+    def choose(self, conditions: dict[str, list[int]]) -> tuple[Copy | None, int]:
+        """(the copy, candidate rows): by released counts only."""
+        best, least = None, -1
+        for copy in self.copies:
+            usable = [c for c in copy.attributes if c in conditions]
             if not usable:
                 continue
-            cut = hist
+            hist = copy.histogram
             for c in usable:
-                cut = cut.where(F.col(c).isin(conditions[c]))
-            n = cut.agg(F.coalesce(F.sum(F.greatest(F.lit(0), F.col("noisy"))), F.lit(0))).first()[0]
-            if best is None or n < best[1]:
-                best = (g, int(n))
-        return best or ([], -1)
+                hist = hist.where(F.col(c).isin(conditions[c]))
+            n = hist.agg(F.coalesce(F.sum(F.greatest(F.lit(0), F.col("noisy"))), F.lit(0))).first()[0]
+            if best is None or n < least:
+                best, least = copy, int(n)
+        return best, least
 
     def fetch(self, conditions: dict[str, list[int]]) -> DataFrame:
-        """Matching rows with `candidate`: whether the residual conditions hold is checked on the fetched rows."""
-        attributes, _ = self.choose(conditions)
-        got = self.rows
-        for c in attributes:
+        """Rows of the chosen copy's bins with `matches`: whether a row is real and the other conditions hold is checked on the fetched rows."""
+        copy, _ = self.choose(conditions)
+        if copy is None:
+            raise ValueError("no copy has any of these attributes")
+        wanted = copy.histogram
+        for c in copy.attributes:
             if c in conditions:
-                got = got.where(F.col(c).isin(conditions[c]))
-        residual = F.lit(True)
+                wanted = wanted.where(F.col(c).isin(conditions[c]))
+        code, _ = encode_joint([F.col(c) for c in copy.attributes], self._sizes(copy))
+        got = copy.rows.join(small(wanted.select(code.alias("bin"))), "bin", "left_semi")
+        matches = F.col("is_real")
         for c, allowed in conditions.items():
-            if c not in attributes:
-                residual = residual & F.col(c).isin(allowed)
-        return got.withColumn("matches", residual)
+            if c not in copy.attributes:
+                matches = matches & F.col(c).isin(allowed)
+        return got.withColumn("matches", F.coalesce(matches, F.lit(False)))
+
+    def _sizes(self, copy: Copy) -> list[int]:
+        """Sizes of the attributes' domains, from the histogram, which has every cell."""
+        row = copy.histogram.agg(*[F.max(c) for c in copy.attributes]).first()
+        return [n + 1 for n in row]

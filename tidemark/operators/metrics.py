@@ -54,6 +54,18 @@ def secure_cost(costs: DataFrame, m: int, model: str = "two_party") -> DataFrame
     return costs.select("update_no", "secure_rows", comparators(n).alias("comparators"), work.alias("work"), (work * F.lit(COST_MODELS[model])).alias("weighted"))
 
 
+def query_cost(scan: DataFrame, fetched: DataFrame, model: str = "two_party") -> DataFrame:
+    """(c, scan_work, prepared_rows, ratio): work of one query by the scan and from prepared stores.
+
+    scan: (c, rows, comparators), under secure computation, weighted by the back-end's cost of a step; fetched: (c, query_id, rows), which both servers
+    read in the plain, so that their cost is the mean rows of a query.
+    """
+    plain = fetched.groupBy("c").agg(F.sum("rows").alias("rows"), F.count("*").alias("queries"))
+    work = (F.col("comparators") + F.col("scan_rows")).cast("double") * F.lit(COST_MODELS[model])
+    met = scan.withColumnRenamed("rows", "scan_rows").join(plain, "c").withColumn("scan_work", work).withColumn("prepared_rows", F.round(F.col("rows") / F.col("queries"), 4))
+    return met.select("c", "scan_work", "prepared_rows", F.round(F.col("scan_work") * F.col("queries") / F.greatest(F.col("rows"), F.lit(1)), 4).alias("ratio"))
+
+
 def padding_profile(segments: DataFrame, live: DataFrame) -> DataFrame:
     """(c, reals, dummies) in the live stores after each update."""
     met = segments.join(live.select("c", F.col("lo").cast("int"), F.col("hi").cast("int")), ["lo", "hi"])

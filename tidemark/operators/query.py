@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 from tidemark.config import BinSpec, EngineConfig
 from tidemark.functions.intervals import covers
+from tidemark.functions.sharing import join_shares, split_shares
+from tidemark.operators.ranks import cell_join
 
 
 def bins_for(spark: SparkSession, predicates: dict[int, str], spec: BinSpec, name: str = "value") -> DataFrame:
@@ -73,6 +75,32 @@ def fetch_counts(segments: DataFrame, live: DataFrame, queries: DataFrame) -> Da
     return every.join(got, ["c", "query_id"], "left").fillna(0)
 
 
+class SharedStore:
+    """A store as two servers hold it: positions are public, everything else of a row, whether it is real included, is shared.
+
+    rows: (lo, hi, pos, is_real, bin, ...) of live stores, dummies among them; payload: integer columns. index: (lo, hi, bin, start_pos, end_pos)
+    of the same stores, public. Fetching moves what the index names from both servers and nothing else.
+    """
+
+    KEY = ["lo", "hi", "pos"]
+
+    def __init__(self, rows: DataFrame, index: DataFrame, payload: list[str], seed=1):
+        self.payload, self.index = ["is_real", "bin", *payload], index
+        plain = rows.select(*self.KEY, F.col("is_real").cast("long").alias("is_real"), *[F.coalesce(F.col(c).cast("long"), F.lit(0)).alias(c) for c in self.payload[1:]])
+        self.servers = split_shares(plain, self.KEY, self.payload, "xor64", seed)
+
+    def fetch(self, bins: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """What each server sends for (query_id, bin): its shares of the rows at the positions that the index names, with the query."""
+        spans = self.index.select("lo", "hi", "bin", "start_pos", "end_pos").join(bins, "bin").select("lo", "hi", "query_id", "start_pos", "end_pos")
+        one = lambda server: cell_join(server, "pos", spans, "start_pos", "end_pos", ["lo", "hi"]).drop("start_pos", "end_pos")
+        return one(self.servers[0]), one(self.servers[1])
+
+    def open(self, sent: tuple[DataFrame, DataFrame], strip: bool = True) -> DataFrame:
+        """(query_id, lo, hi, pos, is_real, bin, payload...) of what both servers sent; with `strip` without dummies."""
+        got = join_shares(*sent, ["query_id", *self.KEY], self.payload, "xor64").withColumn("is_real", F.col("is_real") == 1)
+        return got.where("is_real") if strip else got
+
+
 class Analyst:
     """A role's view on stores. Untrusted analysts get counts only."""
 

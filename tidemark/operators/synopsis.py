@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from tidemark.config import EngineConfig
 from tidemark.functions.intervals import is_root, power
+from tidemark.functions.lineage import stored
 from tidemark.functions.noise import draw
 
 NODE = ["lo", "hi", "level"]
@@ -21,14 +22,29 @@ NODE = ["lo", "hi", "level"]
 
 def leaf_histograms(rows: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
     """(update_no, bin, cnt) of real rows (update_no, bin[, is_real]); every bin of every block has a row."""
+    return dense(counted(rows), cfg, updates)
+
+
+def counted(rows: DataFrame) -> DataFrame:
+    """(update_no, bin, cnt) of real rows, for the cells that have any: the one pass over the rows that synopses need."""
     if "is_real" in rows.columns:
         rows = rows.where("is_real")
-    spark = rows.sparkSession
-    grid = spark.range(1, updates + 1).select(F.col("id").alias("update_no"), F.explode(F.sequence(F.lit(0), F.lit(cfg.m - 1))).alias("bin"))
-    counts = rows.groupBy("update_no", "bin").agg(F.count("*").alias("cnt"))
+    return rows.groupBy("update_no", "bin").agg(F.count("*").alias("cnt"))
+
+
+def dense(counts: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
+    """Counts with a row for every bin of every block."""
+    grid = counts.sparkSession.range(1, updates + 1).select(F.col("id").alias("update_no"), F.explode(F.sequence(F.lit(0), F.lit(cfg.m - 1))).alias("bin"))
     return grid.join(counts, ["update_no", "bin"], "left").select("update_no", "bin", F.coalesce("cnt", F.lit(0)).alias("cnt"))
 
 
+def leaf_once(rows: DataFrame, cfg: EngineConfig) -> tuple[DataFrame, int]:
+    """(leaf histograms, number of updates) of all rows: one pass over the rows, whose counts are written, and everything else reads those."""
+    counts = stored(counted(rows), "leaf")
+    updates = counts.agg(F.coalesce(F.max("update_no"), F.lit(0))).first()[0]
+    return dense(counts, cfg, updates), updates
+
+
 def _levels(cfg: EngineConfig, updates: int) -> int:
     most = 1
     while cfg.branching**most <= updates:
@@ -106,15 +122,20 @@ def _rounded_ratio(num: Column, den: Column) -> Column:
 
 def synopses(rows: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
     """Every root's estimates, from rows (update_no, bin): counts, noise and boost in one plan."""
-    return boosted(noisy_histograms(node_histograms(leaf_histograms(rows, cfg, updates), cfg, updates), cfg), cfg, updates)
+    return from_leaf(leaf_histograms(rows, cfg, updates), cfg, updates)
+
+
+def from_leaf(leaf: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
+    """Every root's estimates, from leaf histograms."""
+    return boosted(noisy_histograms(node_histograms(leaf, cfg, updates), cfg), cfg, updates)
 
 
-def epoch_synopses(rows: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
-    """`synopses` of a run longer than cfg.max_updates: a fresh tree with noise of its own for each epoch, over disjoint rows. lo and hi count over all epochs."""
+def epoch_synopses(leaf: DataFrame, cfg: EngineConfig, updates: int) -> DataFrame:
+    """`from_leaf` of a run longer than cfg.max_updates: a fresh tree with noise of its own for each epoch, over disjoint rows. lo and hi count over all epochs."""
     size, out = cfg.max_updates, None
     for e in range(-(-updates // size)):
-        own = rows.where((F.col("update_no") > e * size) & (F.col("update_no") <= (e + 1) * size)).withColumn("update_no", F.col("update_no") - e * size)
-        one = synopses(own, cfg.but(seed=f"{cfg.seed}/{e}"), min(size, updates - e * size))
+        own = leaf.where((F.col("update_no") > e * size) & (F.col("update_no") <= (e + 1) * size)).withColumn("update_no", F.col("update_no") - e * size)
+        one = from_leaf(own, cfg.in_epoch(e), min(size, updates - e * size))
         one = one.withColumn("lo", F.col("lo") + e * size).withColumn("hi", F.col("hi") + e * size)
         out = one if out is None else out.unionByName(one)
     return out

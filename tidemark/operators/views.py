@@ -7,7 +7,11 @@ from pyspark.sql import functions as F
 
 
 def bounded_view(df: DataFrame, key: str, cap: int, mode: str = "truncate", order: list[str] | None = None) -> DataFrame:
-    """df with at most `cap` rows of each key: the first in `order` (truncate), or none of keys that have more (drop)."""
+    """df with at most `cap` rows of each key: the first in `order` (truncate), or none of keys that have more (drop).
+
+    A hot key moves no more than `cap` rows from each task: the optimizer limits groups before the exchange where a row number is compared with
+    a constant (up to spark.sql.optimizer.windowGroupLimitThreshold). Heavy keys of `drop` are counted before their exchange.
+    """
     if mode == "truncate":
         at = F.row_number().over(Window.partitionBy(key).orderBy(*(order or [key])))
         return df.withColumn("_at", at).where(F.col("_at") <= cap).drop("_at")

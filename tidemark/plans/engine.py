@@ -4,17 +4,23 @@ Rows are written once, at their update, clustered by bin and numbered by arrival
 bin. An update therefore writes its block and a few runs; heads, tails and absorbed stores are never copied. The state is one
 JSON row in a new folder for each commit; a folder without Spark's success mark does not count, so a driver or executor
 that dies leaves the state before.
+
+The state holds the noise key, every noisy node that was released and the ledger: a restarted engine goes on with the key of the run, whatever seed its
+configuration has, and draws noise only for nodes that close at the update itself, so that nothing is ever released twice. After max_updates updates an
+epoch ends: its stores stay, a fresh tree with a noise key of its own begins, and the deferred buffer goes on. The state is of the order of
+max_updates * m numbers for each epoch, however many rows there are.
 """
 
 from __future__ import annotations
 
 import json
+from dataclasses import asdict
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tidemark.config import EngineConfig
-from tidemark.functions.intervals import cover_nodes, root_of
+from tidemark.functions.intervals import path_nodes, root_of, subtree_nodes
 from tidemark.functions.privacy import LeakLedger, node_epsilon
 from tidemark.operators import synopsis as S
 from tidemark.operators.ranks import sharded_rank
@@ -42,21 +48,32 @@ class GrowingEngine:
         names = [s.getPath().getName() for s in fs.listStatus(p)]
         return sorted(int(n) for n in names if n.isdigit() and fs.exists(self._fs(f"{self.folder}/state/{n}/_SUCCESS")[1]))
 
+    def _public(self) -> dict:
+        """The public parameters of the run: all but the key."""
+        return json.loads(json.dumps({k: v for k, v in asdict(self.cfg).items() if k != "seed"}))
+
     def _load(self) -> None:
         versions = self._versions()
         self.version = versions[-1] if versions else -1
         at = json.loads(self.spark.read.text(f"{self.folder}/state/{self.version}").first()[0]) if versions else {}
+        if at and at["public"] != self._public():
+            raise ValueError("the store in this folder was made with other public parameters")
+        self.cfg = self.cfg.but(seed=at["key"]) if at else self.cfg
         self.update_no, self.last_batch = at.get("update_no", 0), at.get("last_batch", -1)
         self.leaf, self.buffered = at.get("leaf", []), at.get("buffered", [])
-        self.state = P.State(
-            {tuple(n): [[tuple(r) for r in runs] for runs in store] for n, store in at.get("stores", [])}, [tuple(r) for r in at.get("deferred", [])], at.get("arrived", []), at.get("serials", [])
-        )
+        runs = lambda store: [[tuple(r) for r in part] for part in store]
+        self.state = P.State({tuple(n): runs(store) for n, store in at.get("stores", [])}, [tuple(r) for r in at.get("deferred", [])], at.get("arrived", []), at.get("serials", []))
+        self.noisy = {tuple(n): v for n, v in at.get("noisy", [])}
+        self.past = {tuple(n): runs(store) for n, store in at.get("past", [])}
         self.estimates = {tuple(n): e for n, e in at.get("estimates", [])}
+        self.ledger.rows = [tuple(r) for r in at.get("ledger", [])]
 
     def _commit(self) -> None:
+        pairs = lambda d: [[list(n), v] for n, v in d.items()]
         made = {
-            "update_no": self.update_no, "last_batch": self.last_batch, "leaf": self.leaf, "buffered": self.buffered, "stores": [[n, s] for n, s in self.state.stores.items()],
-            "deferred": self.state.deferred, "arrived": self.state.arrived, "serials": self.state.serials, "estimates": [[n, e] for n, e in self.estimates.items()],
+            "key": str(self.cfg.seed), "public": self._public(), "update_no": self.update_no, "last_batch": self.last_batch, "leaf": self.leaf, "buffered": self.buffered, "stores": pairs(self.state.stores),
+            "deferred": self.state.deferred, "arrived": self.state.arrived, "serials": self.state.serials, "noisy": pairs(self.noisy), "past": pairs(self.past), "estimates": pairs(self.estimates),
+            "ledger": self.ledger.rows,
         }
         self.version += 1
         self.spark.createDataFrame([(json.dumps(made),)], "value string").coalesce(1).write.mode("overwrite").text(f"{self.folder}/state/{self.version}")
@@ -80,8 +97,11 @@ class GrowingEngine:
 
     def _update(self, block: DataFrame) -> None:
         c = self.update_no + 1
-        if c > self.cfg.max_updates:
-            raise ValueError("the tree is full: start a new epoch")
+        epoch, i = self.cfg.epoch_of(c)
+        if i == 1 and epoch:
+            # Stores of the epoch before stay as they are; its deferred rows go on.
+            self.past |= {(epoch - 1, *n): store for n, store in self.state.stores.items()}
+            self.state.stores, self.leaf, self.noisy = {}, [], {}
         counts = {r["bin"]: r["count"] for r in block.groupBy("bin").count().collect()}  # m numbers
         new = [counts.get(k, 0) for k in range(self.cfg.m)]
         arrived = self.state.arrived or [0] * self.cfg.m
@@ -89,40 +109,56 @@ class GrowingEngine:
         ranked = sharded_rank(block, [self.row_id], ["bin"], "rank").withColumn("rank", F.col("rank") + offset)
         ranked.sortWithinPartitions("bin", "rank").write.mode("overwrite").parquet(f"{self.folder}/rows/update_no={c}")
         self.leaf.append(new)
-        flat = [(u + 1, k, n) for u, row in enumerate(self.leaf) for k, n in enumerate(row)]
-        leaf = self.spark.createDataFrame(flat, "update_no long, bin int, cnt long")
-        nodes = S.node_histograms(leaf, self.cfg, c)
-        made = S.boosted(S.noisy_histograms(nodes, self.cfg), self.cfg, c).where(F.col("hi") == c)
-        estimates = [r.est for r in sorted(made.select("bin", "est").collect(), key=lambda r: r.bin)]
-        node = root_of(c, self.cfg.branching, self.cfg.levels)
-        out = P.step(self.state, self.cfg, c, new, estimates)
-        self.estimates[node] = estimates
+        estimates = self._release(epoch, i)
+        node = root_of(i, self.cfg.branching, self.cfg.levels)
+        out = P.step(self.state, self.cfg, i, new, estimates)
+        self.estimates[epoch, *node] = estimates
         self.update_no, self.buffered = c, []
-        levels = 1 + sum(c % self.cfg.branching**k == 0 for k in range(1, self.cfg.levels))
-        self.ledger.record(c, "synopsis", levels * self.cfg.m, levels * node_epsilon(self.cfg))
+        closed = len(path_nodes(i, self.cfg.branching, self.cfg.levels))
+        self.ledger.record(c, "synopsis", closed * self.cfg.m, closed * node_epsilon(self.cfg))
         self.ledger.record(c, "upload and tails sorted", out["secure_rows"])
         self.ledger.record(c, "deferred", out["deferred_real"] + out["deferred_dummy"])
 
+    def _release(self, epoch: int, i: int) -> list[int]:
+        """Noisy histograms of the nodes that close at update i of the epoch, kept for good, and the estimates of its root from them and its subtree's."""
+        b, levels = self.cfg.branching, self.cfg.levels
+        closing = path_nodes(i, b, levels)
+        true = [(lo, hi, level, k, sum(self.leaf[u][k] for u in range(lo - 1, hi))) for level, (lo, hi) in enumerate(closing, 1) for k in range(self.cfg.m)]
+        nodes = self.spark.createDataFrame(true, "lo long, hi long, level int, bin int, true_cnt long")
+        made = {(r.lo, r.hi, r.bin): r.noisy for r in S.noisy_histograms(nodes, self.cfg.in_epoch(epoch)).select("lo", "hi", "bin", "noisy").collect()}  # levels * m numbers
+        self.noisy |= {(lo, hi): [made[lo, hi, k] for k in range(self.cfg.m)] for lo, hi in closing}
+        root = closing[-1]
+        if not self.cfg.boost:
+            return self.noisy[root]
+        # An average over the subtree: each node weighs with its size, whole numbers until the division.
+        weigh = [((hi - lo + 1) * (b - 1), self.noisy[lo, hi]) for lo, hi in subtree_nodes(i, b, levels)]
+        den = (root[1] - root[0] + 1) * b - 1
+        return [(2 * sum(w * n[k] for w, n in weigh) + den) // (2 * den) for k in range(self.cfg.m)]
+
     # Reading
 
+    def _live(self) -> list[tuple[int, tuple, list]]:
+        """(epoch, node, store) of all live stores."""
+        epoch = max(0, self.update_no - 1) // self.cfg.max_updates
+        return [(n[0], n[1:], store) for n, store in self.past.items()] + [(epoch, n, store) for n, store in self.state.stores.items()]
+
     def segments(self) -> DataFrame:
-        """(lo, hi, index_bin, pos0, own_bin, is_real, first, n) of the live stores."""
+        """(epoch, lo, hi, index_bin, pos0, own_bin, is_real, first, n) of the live stores; nodes count from each epoch's start."""
         rows = []
-        for (lo, hi), store in self.state.stores.items():
+        for epoch, (lo, hi), store in self._live():
             pos = 0
             for k, runs in enumerate(store):
                 for own, kind, first, n in runs:
-                    rows.append((lo, hi, k, pos, own, kind == "r", first, n))
+                    rows.append((epoch, lo, hi, k, pos, own, kind == "r", first, n))
                     pos += n
-        return self.spark.createDataFrame(rows, "lo int, hi int, index_bin int, pos0 long, own_bin int, is_real boolean, first long, n long")
+        return self.spark.createDataFrame(rows, "epoch int, lo int, hi int, index_bin int, pos0 long, own_bin int, is_real boolean, first long, n long")
 
     def view(self) -> DataFrame:
         """(c, bin, est): what is released about all data so far."""
-        live = cover_nodes(self.update_no, self.cfg.branching, self.cfg.levels)
-        sums = [sum(self.estimates[n][k] for n in live) for k in range(self.cfg.m)]
+        sums = [sum(self.estimates[epoch, *node][k] for epoch, node, _ in self._live()) for k in range(self.cfg.m)]
         return self.spark.createDataFrame([(self.update_no, k, n) for k, n in enumerate(sums)], "c long, bin int, est long")
 
     def stores(self) -> DataFrame:
-        """Real rows of the live stores with lo, hi, index_bin, pos."""
+        """Real rows of the live stores with epoch, lo, hi, index_bin, pos."""
         rows = self.spark.read.parquet(f"{self.folder}/rows")
         return P.lay_out(rows, self.segments())

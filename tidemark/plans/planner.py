@@ -171,17 +171,21 @@ def plan(leaf: DataFrame, synopsis: DataFrame, cfg: EngineConfig) -> tuple[DataF
     return grouped.applyInPandas(run(0), SEGMENTS), grouped.applyInPandas(run(1), COSTS)
 
 
+def _node(segments: DataFrame) -> list[str]:
+    return [c for c in ("epoch", "lo", "hi") if c in segments.columns]
+
+
 def lay_out(ranked: DataFrame, segments: DataFrame) -> DataFrame:
-    """Real rows (bin, rank, ...) with (lo, hi, index_bin, pos) of the stores that hold them. The join is on bin and cells of ranks, and never a range join."""
-    spans = segments.where("is_real").select(F.col("own_bin").alias("bin"), "lo", "hi", "index_bin", "pos0", "first", (F.col("first") + F.col("n")).alias("last"))
+    """Real rows (bin, rank, ...) with (epoch where segments have one, lo, hi, index_bin, pos) of the stores that hold them. The join is on bin and cells of ranks, and never a range join."""
+    spans = segments.where("is_real").select(F.col("own_bin").alias("bin"), *_node(segments), "index_bin", "pos0", "first", (F.col("first") + F.col("n")).alias("last"))
     met = cell_join(ranked, "rank", spans, "first", "last", ["bin"])
     return met.withColumn("pos", F.col("pos0") + F.col("rank") - F.col("first")).drop("pos0", "first", "last")
 
 
 def lay_out_dummies(segments: DataFrame) -> DataFrame:
-    """(lo, hi, index_bin, pos, bin, serial) of dummies, from their runs."""
+    """(epoch where segments have one, lo, hi, index_bin, pos, bin, serial) of dummies, from their runs."""
     one = segments.where("not is_real").withColumn("k", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1)))
-    return one.select("lo", "hi", "index_bin", (F.col("pos0") + F.col("k")).alias("pos"), F.col("own_bin").alias("bin"), (F.col("first") + F.col("k")).alias("serial"))
+    return one.select(*_node(segments), "index_bin", (F.col("pos0") + F.col("k")).alias("pos"), F.col("own_bin").alias("bin"), (F.col("first") + F.col("k")).alias("serial"))
 
 
 def live(spark: SparkSession, segments: DataFrame, cover: list[tuple[int, int]]) -> DataFrame:

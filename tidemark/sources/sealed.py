@@ -1,12 +1,13 @@
 """A Python data source for a store written by the engine: spark.read.format("sealed_store").load(folder).
 
-Filters on `bin` reach the reader, which opens only the files of one update at a time and the rows of the wanted bins. It reads with
-pyarrow, from any file system that pyarrow knows by URI; folders that only Spark reads go through `GrowingEngine.stores`.
+Filters on `bin` reach the reader, which opens only the files of one update at a time and the rows of the wanted bins. It lists and reads with
+pyarrow, from local paths and from any file system that pyarrow knows by URI (file, hdfs, s3, gs); folders that only Spark reads go through `GrowingEngine.stores`.
 """
 
 from __future__ import annotations
 
 import pyarrow.dataset as ds
+from pyarrow import fs
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, GreaterThan, GreaterThanOrEqual, In, InputPartition, LessThan, LessThanOrEqual
 
@@ -45,16 +46,24 @@ class SealedReader(DataSourceReader):
                 yield f
 
     def partitions(self):
-        import glob
-
-        return [UpdatePart(p) for p in sorted(glob.glob(f"{self.path}/rows/update_no=*"))]
+        files, root = _file_system(self.path)
+        found = files.get_file_info(fs.FileSelector(f"{root}/rows", allow_not_found=True))
+        return [UpdatePart(f.path) for f in sorted(found, key=lambda f: f.path) if f.base_name.startswith("update_no=")] or [UpdatePart("")]
 
     def read(self, partition):
+        if not partition.value:  # a store without updates
+            return
         keep = None
         for op, value in self.wanted:
             one = getattr(ds.field("bin"), op)(value)
             keep = one if keep is None else keep & one
-        yield from ds.dataset(partition.value, format="parquet").to_table(columns=self.columns, filter=keep).to_batches()
+        files, _ = _file_system(self.path)
+        yield from ds.dataset(partition.value, format="parquet", filesystem=files).to_table(columns=self.columns, filter=keep).to_batches()
+
+
+def _file_system(path: str) -> tuple[fs.FileSystem, str]:
+    """The file system of a path or URI, and the path in it."""
+    return fs.FileSystem.from_uri(path) if ":/" in path else (fs.LocalFileSystem(), path)
 
 
 def register(spark: SparkSession) -> None:

@@ -41,17 +41,24 @@ def bursts(stream: DataFrame, ts: str, owner: str, gap: str = "6 hours") -> Data
     return stream.groupBy(F.session_window(ts, gap).alias("w"), owner).agg(F.count("*").alias("n")).select(owner, F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
 
 
-def padded_uploads(stream: DataFrame, owner: str, row_id: str, size: int) -> DataFrame:
-    """(owner, row_id, is_real): each owner's rows of a trigger in uploads of exactly `size`, the surplus kept as state for the next one."""
+def padded_uploads(stream: DataFrame, owner: str, row_id: str, size: int, timer: bool = True) -> DataFrame:
+    """(owner, row_id, is_real): uploads of exactly `size` rows, the surplus kept as state for the next one.
+
+    Every known owner uploads at every trigger, whether it has rows or not: a timer of one millisecond wakes those that sent nothing. An
+    owner is known from its first row on; a row with a null id only makes it known. As a timer always has something to do, such a stream
+    runs until it is stopped, by a processing-time trigger. timer=False is for streams that end with their input (available now): there an owner without rows in a trigger uploads nothing.
+    """
 
     def pad(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         waiting = list(state.get[0]) if state.exists else []
         for f in frames:
-            waiting += sorted(f[row_id].tolist())
+            waiting += sorted(int(x) for x in f[row_id].dropna().tolist())
         now, waiting = waiting[:size], waiting[size:]
         state.update((waiting,))
+        if timer:
+            state.setTimeoutDuration(1)
         fill = size - len(now)
         yield pd.DataFrame({owner: [key[0]] * size, row_id: pd.array([*now, *[None] * fill], dtype="Int64"), "is_real": [True] * len(now) + [False] * fill})
 
     out = f"{owner} long, {row_id} long, is_real boolean"
-    return stream.groupBy(owner).applyInPandasWithState(pad, out, "waiting array<long>", "append", "NoTimeout")
+    return stream.groupBy(owner).applyInPandasWithState(pad, out, "waiting array<long>", "append", "ProcessingTimeTimeout" if timer else "NoTimeout")
