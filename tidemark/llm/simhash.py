@@ -335,11 +335,12 @@ def pipeline_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str)
     """
     text = F.coalesce("text", F.lit(""))
     found = near_duplicates(docs.select("doc_id", text.alias("text"), F.xxhash64(text).alias("h")), group="g")
-    rows = found.groupBy("g", "doc_id", "h").agg(F.count("*").alias("n"))
+    rows = found.groupBy("doc_id", "h").agg(F.count("*").alias("n"), F.min("g").alias("g"))
     first = rows.groupBy("g").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("doc_id"), F.col("h").alias("h"))).alias("first"))
-    judged = rows.join(first, "g").select(
-        F.col("doc_id").alias("k_doc"), F.col("h").alias("k_h"), (F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("h") == F.col("first.h"))).alias("stays"), "n"
-    )
+    # Rows and first rows meet by id and text, not by group: a large group is spread.
+    first = first.select(F.col("first.doc_id").alias("k_doc"), F.col("first.h").alias("k_h"), F.lit(True).alias("first"))
+    judged = rows.join(first, F.col("doc_id").eqNullSafe(F.col("k_doc")) & (F.col("h") == F.col("k_h")), "left")
+    judged = judged.select(F.col("doc_id").alias("k_doc"), F.col("h").alias("k_h"), F.coalesce("first", F.lit(False)).alias("stays"), "n")
     out = stored(judged.where("not stays or n > 1"), "near-copies")
     key = F.col("doc_id").eqNullSafe(F.col("k_doc")) & (F.xxhash64(text) == F.col("k_h"))
     gone = docs.join(out, key, "left_anti")
