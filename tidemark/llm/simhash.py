@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tidemark.llm.common import documents, in_workers, parts_for, remove, schema_plus, schema_with, slices, stored, texts_of, with_column
+from tidemark.llm.common import REST, documents, in_workers, packed, parts_for, schema_plus, schema_with, slices, stored, texts_of, unpacked, with_column
 
 SHINGLE, RADIUS, SEED, REFERENCES = 3, 2, 42, 24
 #: Fingerprints that are compared under one key; more of them are told apart by longer keys.
@@ -343,12 +343,12 @@ def pipeline_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str)
     judged = judged.select(F.col("doc_id").alias("k_doc"), F.col("h").alias("k_h"), F.coalesce("first", F.lit(False)).alias("stays"), "n")
     out = stored(judged.where("not stays or n > 1"), "near-copies")
     key = F.col("doc_id").eqNullSafe(F.col("k_doc")) & (F.xxhash64(text) == F.col("k_h"))
-    gone = docs.join(out, key, "left_anti")
+    bare = packed(docs, "doc_id", "text")
+    gone = unpacked(bare.join(out, key, "left_anti"), docs, "doc_id", "text")
     more = out.where("stays")
     if more.isEmpty():
         return gone
     # Equal rows of a document that stays: one of each. Only these few rows move.
-    again = docs.join(more.select("k_doc", "k_h"), key, "left_semi").withColumn("_h", F.xxhash64(text))
-    firsts = [F.first(F.struct(*[F.col(f"`{c}`") for c in docs.columns])).alias("_row")]
-    one = again.groupBy(F.col("doc_id").alias("_d"), "_h").agg(*firsts).select(*[F.col(f"_row.`{c}`").alias(c) for c in docs.columns])
-    return gone.unionByName(one)
+    again = bare.join(more.select("k_doc", "k_h"), key, "left_semi").withColumn("_h", F.xxhash64(text))
+    one = again.groupBy(F.col("doc_id").alias("_d"), "_h").agg(F.first(F.struct("doc_id", "text", REST)).alias("_row")).select("_row.*")
+    return gone.unionByName(unpacked(one, docs, "doc_id", "text"))
