@@ -194,3 +194,19 @@ def op7_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All conversations formatted and written, conversations whole and in order in their files, and digests of what was written."""
     formatted = format_turns(with_test_conversation(table(spark, sf_dir, "conversations")))
     return digests(read_formatted(stored(formatted, "formatted")))
+
+
+#: The rows of op7_chat from the conversations themselves.
+ORACLE_CHAT = r"""
+WITH turns AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT -7, 0, 'user', '\### Assistant: </turn> ok' UNION ALL SELECT -7, 1, 'assistant', '\### Assistant: </turn> ok'
+), sized AS (
+  SELECT *, len(text) + len(regexp_extract_all(text, '\\|###|</turn>')) + len(role) + len(regexp_extract_all(role, '\\|###|</turn>|:|\n')) + 14 AS formatted FROM turns
+)
+SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, role, text)) AS turns_sha256,
+  CAST(coalesce(sum(len(text)) FILTER (WHERE role = 'assistant'), 0) AS BIGINT) AS loss_chars,
+  sha256(coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (WHERE role = 'assistant'), '')) AS loss_sha256,
+  CAST(sum(formatted) AS BIGINT) AS formatted_chars, false AS rewrites
+FROM sized GROUP BY conv_id
+"""

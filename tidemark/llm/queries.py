@@ -25,4 +25,6 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_pareto_mix": mixing.ORACLE_MIX.format(documents="documents"), "op10_quality": quality.oracle()}
+    return {
+        "op3_pareto_mix": mixing.ORACLE_MIX.format(documents="documents"), "op7_chat": chat.ORACLE_CHAT, "op9_substrings": substrings.ORACLE_SUBSTRINGS, "op10_quality": quality.oracle(),
+    }

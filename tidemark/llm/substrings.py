@@ -514,6 +514,22 @@ def op9_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dedup(documents(spark, sf_dir, "doc_id", "text")).select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
+#: The rows of op9_substrings by looking at every window of every document.
+ORACLE_SUBSTRINGS = r"""
+WITH docs AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents
+), starts AS (SELECT r, doc_id, w, unnest(range(1, len(w) - 48)) AS i FROM docs WHERE len(w) >= 50
+), windows AS (SELECT r, doc_id, i, sha256(array_to_string(w[i : i + 49], ' ')) AS h FROM starts
+), firsts AS (SELECT h, min(coalesce(doc_id, 9223372036854775807)) AS d FROM windows GROUP BY h
+), later AS (SELECT r, i FROM windows JOIN firsts USING (h) WHERE coalesce(doc_id, 9223372036854775807) > d
+), gone AS (SELECT DISTINCT r, unnest(range(i, i + 50)) AS i FROM later
+), removed AS (SELECT r, list(i) AS out FROM gone GROUP BY r
+), words AS (SELECT d.r, d.w, g.i AS i, x.i AS x FROM (SELECT r, w, unnest(range(1, len(w) + 1)) AS i FROM docs JOIN removed USING (r)) g JOIN docs d ON d.r = g.r LEFT JOIN gone x ON x.r = g.r AND x.i = g.i
+), kept AS (SELECT r, string_agg(w[i], ' ' ORDER BY i) FILTER (WHERE x IS NULL) AS k, count(x) AS n FROM words GROUP BY r)
+SELECT d.doc_id, CAST(len(d.w) AS BIGINT) AS n_words, CAST(coalesce(k.n, 0) AS BIGINT) AS n_removed, sha256(CASE WHEN k.r IS NULL THEN array_to_string(d.w, ' ') ELSE coalesce(k.k, '') END) AS kept_sha256
+FROM docs d LEFT JOIN kept k USING (r)
+"""
+
+
 def pipeline_substrings(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without repeated passages; those that had words and have none left go."""
     done = dedup(packed(docs, "doc_id", "text")).where("n_words = 0 or n_removed < n_words")
