@@ -2,6 +2,11 @@
 
 Each stage takes what its predecessor kept, written as Parquet and read again; all but the last return
 documents. A stage's texts may differ from the table's (the third removes passages).
+
+Defined results: a null text has no words and goes with the rules' base check; so do empty ones. Of a group of near copies the smallest doc_id stays (a null one
+after all others), of rows of one id that differ in text each is judged by its own text, of equal rows one stays. Passages go from all but the smallest
+document; rows of one id are not smaller than each other. Ties of the mix go by doc_id, then size. An empty table gives an empty result. Texts of any length are
+processed whole; columns beyond those of documents pass through all stages but the last, whatever their names.
 """
 
 from __future__ import annotations
@@ -22,7 +27,7 @@ STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] =
     ("tokens", bpe.pipeline_encode),
 ]
 
-#: Stages 2, 3 and 5 are beyond SQL; tests/llm compare the run with a brute-force version.
+#: Stages 2 and 5 hash and encode in ways that SQL lacks; tests/llm compare the whole run with a brute-force version.
 ORACLE_SQL: str | None = None
 
 
