@@ -49,7 +49,6 @@ def test_shapes_of_errors(spark, sf):
     assert scan > 5 * leaf and scan > 5 * tree and wide > tree
 
 
-@pytest.mark.parametrize("name", ["asof_query_log_all_E", "asof_query_log_E"])
-def test_every_event_has_its_update(spark, con, sf, name):
-    got, want = catalogue.queries()[name](spark, sf).toPandas(), con.execute(SQL[name]).df()
-    assert _rows(got) == _rows(want) and (len(got) == spark.read.parquet(f"{sf}/events.parquet").count() or name == "asof_query_log_E")
+def test_every_event_has_its_update(spark, con, sf):
+    got, want = catalogue.queries()["asof_query_log_E"](spark, sf).toPandas(), con.execute(SQL["asof_query_log_E"]).df()
+    assert _rows(got) == _rows(want) and len(got) == spark.read.parquet(f"{sf}/events.parquet").count()

@@ -71,6 +71,14 @@ def test_oblivious_sort(spark):
         values = np.random.default_rng(n).permutation(n).astype(float)
         got = layout.oblivious_sort(spark.createDataFrame([(float(v),) for v in values], "v double"), "v").orderBy("place").collect()
         assert [r.v for r in got] == sorted(values.tolist())
+    rng = np.random.default_rng(4)
+    values = [None if i % 11 == 0 else int(x) for i, x in enumerate(rng.integers(-50, 50, 150))]
+    for kind, of in (("long", lambda v: v), ("string", lambda v: f"s{v}")):  # many blocks, ties and nulls
+        own = [None if v is None else of(v) for v in values]
+        got = layout.oblivious_sort(spark.createDataFrame([(v,) for v in own], f"v {kind}").repartition(3), "v", block=16).orderBy("place").collect()
+        assert [r.place for r in got] == list(range(150)) and [r.v for r in got] == sorted((v for v in own if v is not None)) + [None] * own.count(None)
+    with pytest.raises(ValueError):
+        layout.oblivious_sort(spark.range(3), "id", block=12)
 
 
 def _brute_protocol(cfg, new, estimates):

@@ -543,10 +543,9 @@ def _(spark, d):
     return event_plan(spark, d)[1].select("update_no", "deferred_real", "deferred_dummy", "cut_real", "cut_dummy", "shortfall", "negative_targets")
 
 
-@query_of("oblivious_sort_small_E", "SELECT CAST(row_number() OVER (ORDER BY value) - 1 AS INTEGER) AS place, value FROM (SELECT value FROM events ORDER BY event_id LIMIT 200)")
+@query_of("oblivious_sort_E", "SELECT row_number() OVER (ORDER BY value) - 1 AS place, value FROM events")
 def _(spark, d):
-    few = load(spark, d, "events").where("event_id < 200").select("value")  # the network is for small inputs; large ones are costed
-    return layout.oblivious_sort(few, "value").select("place", "value")
+    return layout.oblivious_sort(load(spark, d, "events"), "value").select("place", "value")
 
 
 SHORT = EVENTS.but(max_updates=6)
@@ -660,33 +659,24 @@ def _(spark, d):
     return query.bins_for(spark, PREDICATES, BinSpec.equal_width(0.0, 500_000.0, 40))
 
 
-def _asof(spark, d):
-    """(query_id, c): the newest update closed when each event came, for all events.
+@query_of("asof_query_log_E", "SELECT q.event_id AS query_id, coalesce(max(u.c), 0) AS c FROM (SELECT event_id, ts FROM events) q LEFT JOIN (SELECT event_id // 500 + 1 AS c, max(ts) AS closed FROM events GROUP BY 1) u ON u.closed <= q.ts GROUP BY q.event_id")
+def _(spark, d):
+    """The newest update closed when each event came, for all events.
 
-    Events and closed updates go to ranges of ts; each range takes the newest update of the ranges before it, one row for each range.
+    Events and closed updates go to ranges of ts, which are written; each range takes the newest update of the ranges before it, one row for each range.
     """
     closed = event_rows(spark, d).groupBy("update_no").agg(F.max("ts").alias("ts"))
     log = load(spark, d, "events").select("ts", F.col("event_id").alias("query_id"), F.lit(None).cast("long").alias("c"))
     both = log.unionByName(closed.select("ts", F.lit(None).cast("long").alias("query_id"), F.col("update_no").cast("long").alias("c")))
     # Updates at the same instant come first, which nulls do.
-    spread = both.repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), "ts", "query_id").withColumn("_chunk", F.spark_partition_id())
+    spread = stored(both.repartitionByRange("ts", "query_id").withColumn("_chunk", F.spark_partition_id()), "asof")
     before = Window.orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)  # one row for each range
     carried = spread.groupBy("_chunk").agg(F.max("c").alias("c")).select(F.col("_chunk").alias("_of"), F.max("c").over(before).alias("_before"))
     inside = F.max("c").over(Window.partitionBy("_chunk").orderBy("ts", "query_id").rowsBetween(Window.unboundedPreceding, 0))
-    met = spread.withColumn("c", inside).join(carried, F.col("_chunk") == F.col("_of")).where("query_id is not null")
+    met = spread.withColumn("c", inside).join(F.broadcast(carried), F.col("_chunk") == F.col("_of")).where("query_id is not null")  # one row for each range
     return met.select("query_id", F.coalesce(F.greatest("c", "_before"), F.lit(0)).alias("c"))
 
 
-@query_of("asof_query_log_all_E", "SELECT q.event_id AS query_id, coalesce(max(u.c), 0) AS c FROM (SELECT event_id, ts FROM events) q LEFT JOIN (SELECT event_id // 500 + 1 AS c, max(ts) AS closed FROM events GROUP BY 1) u ON u.closed <= q.ts GROUP BY q.event_id")
-def _(spark, d):
-    return _asof(spark, d)
-
-
-@query_of("asof_query_log_E", "SELECT q.event_id AS query_id, coalesce(max(u.c), 0) AS c FROM (SELECT event_id, ts FROM events WHERE event_id % 777 = 0) q LEFT JOIN (SELECT event_id // 500 + 1 AS c, max(ts) AS closed FROM events GROUP BY 1) u ON u.closed <= q.ts GROUP BY q.event_id")
-def _(spark, d):
-    return _asof(spark, d).where("query_id % 777 = 0")
-
-
 @query_of("derived_aggregates_E", "WITH " + Q.view(Q.leaf_events(), 8.0) + """, r AS (SELECT c, greatest(0, est) AS n, (bin + 0.5::DOUBLE) * 12.5::DOUBLE AS v, sum(greatest(0, est)) OVER (PARTITION BY c ORDER BY bin) AS run, sum(greatest(0, est)) OVER (PARTITION BY c) AS total FROM view)
 SELECT c, sum(n * v) AS total, round(sum(n * v) / sum(n), 6) AS mean, min(v) FILTER (WHERE 2 * run >= total) AS median FROM r GROUP BY c""")
 def _(spark, d):

@@ -7,12 +7,14 @@ a pool of its own with targets of its own, and all are fitted in one plan.
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tidemark.config import EngineConfig
-from tidemark.functions.lineage import cut, stored
-from tidemark.operators.ranks import MOST_BROADCAST, cell_join, sharded_rank, small
+from tidemark.functions.lineage import stored
+from tidemark.operators.ranks import MOST_BROADCAST, cell_join, numbered, sharded_rank, small
 
 
 def fit_to_bins(rows: DataFrame, targets: DataFrame, order: list[str], spill: bool = True, keys: list[str] | tuple = ()) -> DataFrame:
@@ -109,32 +111,79 @@ def stitch_bins(heads: DataFrame, patched: DataFrame, keys: list[str] | tuple =
     return sharded_rank(a.unionByName(b), ["index_bin", "_kind", "_of", "_at"], keys, "pos").drop("_kind", "_of", "_at")
 
 
-def oblivious_sort(df: DataFrame, key: str, network: str = "bitonic") -> DataFrame:
-    """df in ascending order of `key` as (place, key), by a bitonic network whose comparisons do not depend on the data.
+def _network(last: np.ndarray, value: np.ndarray, merge: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """A bitonic network over a power of two of (last, value): which places are compared depends on their number alone. merge: the input rises, then falls."""
+    n, at = len(value), np.arange(len(value))
+    k = n if merge else 2
+    while k <= n:
+        j = k // 2
+        while j:
+            i = at[at & j == 0]
+            above = (last[i] > last[i + j]) | ((last[i] == last[i + j]) & (last[i] == 0) & (value[i] > value[i + j]))
+            below = (last[i] < last[i + j]) | ((last[i] == last[i + j]) & (last[i] == 0) & (value[i] < value[i + j]))
+            swap = i[np.where(i & k == 0, above, below).astype(bool)]
+            last[swap], last[swap + j] = last[swap + j], last[swap]
+            value[swap], value[swap + j] = value[swap + j], value[swap]
+            j //= 2
+        k *= 2
+    return last, value
+
+
+def oblivious_sort(df: DataFrame, key: str, network: str = "bitonic", block: int = 1 << 14) -> DataFrame:
+    """df in ascending order of `key` as (place, key), nulls last, by a bitonic network whose comparisons do not depend on the data.
 
-    Every round groups each place with its partner. For small inputs: log2(n) * (log2(n) + 1) / 2 rounds.
+    Rows stand in blocks of `block` places. Each block is sorted by the network in one task; then whole blocks are the network's items, and to compare two of
+    them is to merge them and give one the lower, the other the upper half: a task holds two blocks. With b blocks that takes
+    log2(b) * (log2(b) + 1) / 2 rounds, each a shuffle of all rows, written to the shared folder. Empty places hold padding, which is not stored.
     """
-    if network != "bitonic":
-        raise ValueError(network)
-    rows = df.select(F.col(key)).withColumn("place", F.row_number().over(Window.orderBy(F.lit(0))) - 1)
-    n = rows.count()
-    size = 1 << max(0, (n - 1).bit_length())
-    spark, kind = df.sparkSession, dict(df.dtypes)[key]
-    pad = spark.range(n, size).select(F.lit(None).cast(kind).alias(key), F.col("id").cast("int").alias("place"))
-    # Nulls are the padding and stand last.
-    now = rows.select(key, F.col("place").cast("int").alias("place")).unionByName(pad)
-    now = now.select("place", F.struct(F.col(key).isNull().alias("last"), F.col(key).alias("key")).alias("item"))
-    now = cut(now)
+    if network != "bitonic" or block & (block - 1):
+        raise ValueError("a bitonic network over blocks of a power of two")
+    kind = dict(df.dtypes)[key]
+    shape = f"block long, pos long, k {kind}"
+    rows = numbered(df.select(F.col(key).alias("k")), "place")
+    now = rows.select(F.floor(F.col("place") / block).alias("block"), (F.col("place") % block).alias("pos"), "k")
+
+    def padded(pdf: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
+        own = pdf.sort_values("pos")["k"]
+        none = own.isna().to_numpy()
+        values = own.to_numpy()
+        fill = values[~none][0] if (~none).any() else None
+        value = np.zeros(block) if fill is None else np.full(block, fill, values.dtype)
+        if fill is not None:
+            value[: len(own)] = np.where(none, fill, values) if none.any() else values
+        last = np.full(block, 2, np.int8)
+        last[: len(own)] = none
+        return last, value
+
+    def out(number: int, last: np.ndarray, value: np.ndarray) -> pd.DataFrame:
+        n = int((last < 2).sum())
+        k = pd.Series(value[:n]).astype(object).where(last[:n] == 0, None) if (last[:n] == 1).any() else pd.Series(value[:n])
+        return pd.DataFrame({"block": np.full(n, number, np.int64), "pos": np.arange(n, dtype=np.int64), "k": k})
+
+    def alone(pdf: pd.DataFrame) -> pd.DataFrame:
+        return out(int(pdf["block"].iloc[0]), *_network(*padded(pdf)))
+
+    def round_of(j: int, k: int):
+        def two(pdf: pd.DataFrame) -> pd.DataFrame:
+            low = int(pdf["block"].iloc[0]) & ~j
+            a, b = padded(pdf[pdf["block"] == low]), padded(pdf[pdf["block"] != low])
+            # A block of padding or nulls alone takes any value of the other's type: values of such places are never compared.
+            some = next((x[1] for x in (a, b) if (x[0] == 0).any()), np.zeros(block))
+            a, b = (x if (x[0] == 0).any() else (x[0], np.full(block, some[0], some.dtype)) for x in (a, b))
+            last, value = _network(np.concatenate([a[0], b[0][::-1]]), np.concatenate([a[1], b[1][::-1]]), merge=True)
+            halves = (low, low | j) if low & k == 0 else (low | j, low)
+            return pd.concat([out(halves[0], last[:block], value[:block]), out(halves[1], last[block:], value[block:])])
+
+        return two
+
+    now = stored(now.groupBy("block").applyInPandas(alone, shape), "network")
+    blocks = -(-now.count() // block)
+    size = 1 << max(0, (blocks - 1).bit_length())
     k = 2
     while k <= size:
         j = k // 2
         while j:
-            # Partners differ in one bit of their place: a pair is a group of two, and its order is known from the place alone.
-            pair = now.groupBy((F.col("place") - F.col("place").bitwiseAND(F.lit(j))).alias("p")).agg(F.min("item").alias("lo"), F.max("item").alias("hi"))
-            up = F.col("p").bitwiseAND(F.lit(k)) == 0
-            first, second = F.when(up, F.col("lo")).otherwise(F.col("hi")), F.when(up, F.col("hi")).otherwise(F.col("lo"))
-            now = pair.select(F.explode(F.array(F.struct(F.col("p").alias("place"), first.alias("item")), F.struct((F.col("p") + j).alias("place"), second.alias("item")))).alias("x")).select("x.*")
+            now = stored(now.groupBy(F.col("block").bitwiseAND(F.lit(~j))).applyInPandas(round_of(j, k), shape), "network")
             j //= 2
-        now = cut(now)
         k *= 2
-    return now.where(F.col("place") < n).select("place", F.col("item.key").alias(key))
+    return now.select((F.col("block") * block + F.col("pos")).alias("place"), F.col("k").alias(key))

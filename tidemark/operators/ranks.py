@@ -25,14 +25,7 @@ def sharded_rank(df: DataFrame, order: list[Column | str], keys: list[str] | tup
     keys = list(keys)
     by = [*[F.col(k) for k in keys], *order]
     spread = (df.repartitionByRange(chunks, *by) if chunks else df.repartitionByRange(*by)).sortWithinPartitions(*by)
-    # The number of the range in the upper bits, that of the row in the lower 33.
-    numbered = stored(spread.withColumn("_at", F.monotonically_increasing_id()), "ranks")
-    chunk = F.shiftright("_at", 33)
-    sizes = numbered.groupBy(chunk.alias("_chunk")).agg(F.count("*").alias("_n"))
-    before = Window.orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)  # one row for each range
-    offsets = sizes.select("_chunk", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
-    placed = numbered.join(F.broadcast(offsets), chunk == F.col("_chunk"))  # one row for each range
-    placed = placed.withColumn("_at", F.col("_before") + F.col("_at").bitwiseAND(F.lit(_INSIDE)))
+    placed = numbered(spread, "_at")
     if not keys:
         return placed.select(*df.columns, F.col("_at").alias(out))
     starts = small(stored(placed.groupBy(*[F.col(k).alias(f"_k_{k}") for k in keys]).agg(F.min("_at").alias("_start")), "rank-starts"))
@@ -42,6 +35,18 @@ def sharded_rank(df: DataFrame, order: list[Column | str], keys: list[str] | tup
     return placed.join(starts, same).select(*df.columns, (F.col("_at") - F.col("_start")).alias(out))
 
 
+def numbered(df: DataFrame, out: str) -> DataFrame:
+    """Adds `out`, the row's place (from 0) in df as it stands: partition after partition. df is written once, and numbered as it is written."""
+    # The number of the partition in the upper bits, that of the row in the lower 33.
+    made = stored(df.withColumn(out, F.monotonically_increasing_id()), "numbered")
+    chunk = F.shiftright(out, 33)
+    sizes = made.groupBy(chunk.alias("_chunk")).agg(F.count("*").alias("_n"))
+    before = Window.orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)  # one row for each partition
+    offsets = sizes.select("_chunk", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    met = made.join(F.broadcast(offsets), chunk == F.col("_chunk"))  # one row for each partition
+    return met.select(*[F.col(f"`{c}`") for c in df.columns], (F.col("_before") + F.col(out).bitwiseAND(F.lit(_INSIDE))).alias(out))
+
+
 def small(df: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
     """df with a hint to broadcast it, if it is counted to have at most `most` rows; df as it is beyond that. Use it on what is cheap to count."""
     return F.broadcast(df) if df.count() <= most else df
