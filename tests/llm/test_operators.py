@@ -324,6 +324,21 @@ def test_no_notice_hides_another(spark):
         assert r.labels == ",".join(sorted({x for _, x in index.base(w, frozenset(w))} | {x[0] for x in _every_start(index, w)}))
 
 
+def test_all_notices_in_a_long_file(spark):
+    """Every notice stands in a file of 1 MB of prose made of the notices' own words, beside the real rarities of a corpus."""
+    rng = random.Random(2)
+    vocabulary = sorted({w for _, t, _ in licenses.TEMPLATES for w in t.split()}) + [f"word{i}" for i in range(300)]
+    prose = lambda n: " ".join(rng.choice(vocabulary) for _ in range(n))
+    file = prose(10_000) + " ".join(" . " + t + " . " + prose(12_000) for _, t, _ in licenses.TEMPLATES)
+    assert len(file) > 1_000_000
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    out = licenses.scan(docs.unionByName(spark.createDataFrame([(-1, file)], "doc_id long, text string")).withColumn("license", F.lit("mine")).withColumn("a.b", F.lit(1)))
+    assert "a.b" in out.columns and out.columns.count("license") == 1
+    row = out.where("doc_id = -1").select("license.*").first()
+    assert set(row.labels.split(",")) == {x for x, _, _ in licenses.TEMPLATES} and sum(p.share == 1 for p in row.places) == len(licenses.TEMPLATES)
+    assert row.score == 1.0 and row.base_labels == "apache,gpl,mit"
+
+
 # 5
 
 

@@ -8,7 +8,7 @@ with enough votes are verified: the aligned words are compared and the template'
 near; a template with a key word that the file lacks does not vote. Beside that, fixed phrases give base labels.
 
 Defined results: a null text counts as empty: no words, no labels, score 0, null places. Repeated
-rows give repeated rows. An empty table gives no rows.
+rows give repeated rows. An empty table gives no rows. Texts of any length are scanned whole. Other columns pass through, one named like the output is replaced.
 """
 
 from __future__ import annotations

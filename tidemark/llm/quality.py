@@ -11,8 +11,8 @@ below it, which junk of less than half of a group does not move. Documents are t
 The SQL of `oracle` has no such limit: it gives the same verdicts as long as no threshold in use is above its floor.
 
 Defined results: a null text has no words and fails the base rule; null languages and sources are groups of their
-own; repeated rows get the same verdict; groups of fewer than LEAST documents take the thresholds of all documents;
-an empty table gives no rows.
+own; repeated rows get the same verdict; groups of fewer than LEAST documents, whose quantiles would be those of a few texts, take the thresholds of all documents;
+an empty table gives no rows; texts of any length are measured whole; other columns pass through, but for those named like a measure, which are replaced.
 """
 
 from __future__ import annotations

@@ -15,7 +15,7 @@ reader acts on, such as an end of text, then come from the writer alone. special
 
 Defined results: a null text counts as empty and has the end id alone; documents with the same
 doc_id stand in order of their texts; a null doc_id comes first and stays null; an empty table makes
-an empty store.
+an empty store; columns beyond doc_id and text are left out, whatever their names.
 """
 
 from __future__ import annotations
