@@ -505,7 +505,10 @@ def store_rows(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> DataF
 
 def laid_out(rows: DataFrame, segments: DataFrame, k: int, cfg: EngineConfig = EVENTS) -> DataFrame:
     """(lo, hi, index_bin, pos, bin, is_real, serial, ...) of all rows of the live stores after update k: dummies have a serial and no payload."""
-    live = stored(planner.live(rows.sparkSession, segments.drop("epoch"), I.cover_nodes(k, cfg.branching, cfg.levels)), "live-runs")
+    return _laid(rows, stored(planner.live(rows.sparkSession, segments.drop("epoch"), I.cover_nodes(k, cfg.branching, cfg.levels)), "live-runs"))
+
+
+def _laid(rows: DataFrame, live: DataFrame) -> DataFrame:
     real = planner.lay_out(blocks_ranked(rows), live).drop("update_no", "rank").withColumn("is_real", F.lit(True))
     return real.unionByName(planner.lay_out_dummies(live).withColumn("is_real", F.lit(False)), allowMissingColumns=True)
 
@@ -614,14 +617,13 @@ query_of("range_fetch_E", Q.run(EVENTS) + Q.fetched("ranges") + _FETCHED)(lambda
 def shared_store(spark: SparkSession, d: str, cfg: EngineConfig = EVENTS) -> query.SharedStore:
     """The live stores of all events after all updates, as two servers hold them; the index is of the realised layout, which every server sees."""
     segments, _, _, k = event_plan(spark, d, cfg)
+    live = stored(planner.live(spark, segments.drop("epoch"), I.cover_nodes(k, cfg.branching, cfg.levels)), "live-runs")
     rows = event_rows(spark, d, cfg).select("update_no", "bin", "event_id", F.floor(F.col("value") * 100).cast("long").alias("cents"))
-    whole = laid_out(rows, segments, k, cfg)
-    live = planner.live(spark, segments.drop("epoch"), I.cover_nodes(k, cfg.branching, cfg.levels))
-    wide = live.groupBy("lo", "hi", F.col("index_bin").alias("bin")).agg(F.sum("n").alias("est"))
+    whole = stored(_laid(rows, live), "store")  # what the servers hold
+    wide = stored(live.groupBy("lo", "hi", F.col("index_bin").alias("bin")).agg(F.sum("n").alias("est")), "widths")
     return query.SharedStore(whole, S.bin_index(wide), ["event_id", "cents"], cfg.seed)
 
 
-_POINTS = "SELECT range AS query_id, CAST(range AS INTEGER) AS bin FROM range(40)"
 _CENTS = "JOIN (SELECT event_id, CAST(floor(value * 100) AS BIGINT) AS cents FROM events) e ON e.event_id"
 
 
