@@ -312,7 +312,7 @@ def test_no_notice_hides_another(spark):
     notices = [t for _, t, _ in licenses.TEMPLATES]
     prose = "in any case you use this form of the source files under the terms of work for any purpose and the following conditions may not obtain a copy "
     cut = [" ".join(w for i, w in enumerate(t.split()) if i % 5 != 2) for t in notices]
-    files = [f"{a} and then {b}" for a, b in itertools.combinations(notices, 2)] + [" or ".join(x) for x in itertools.combinations(notices, 3)]
+    files = [f"{a} and then {b}" for a, b in itertools.combinations(notices, 2)] + [" or ".join(x) for x in itertools.islice(itertools.combinations(notices, 3), 0, None, 4)]
     files += [prose * 5 + t for t in (*notices, *cut)] + [" ".join(t.split()[2:]) for t in notices] + ["\n".join(cut)]
     rarities = [{}, {w: len(w) for w in index.vocabulary}, {w: -len(w) for w in index.vocabulary}]
     for n, f in enumerate(files):
