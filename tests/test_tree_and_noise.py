@@ -94,3 +94,12 @@ def test_binning(spark):
     assert [r[0] for r in words.select(BinSpec.ordinal("a", "b", "c").encode(F.col("v"))).collect()] == [0, 1, 2, None]
     q = BinSpec.quantiles(spark.range(1000).select(F.col("id").cast("double").alias("v")), "v", 4)
     assert np.allclose(q.points, [249, 499, 749], atol=3)
+
+
+def test_the_ledger_refuses_to_overspend():
+    ledger = privacy.LeakLedger(1.0)
+    ledger.record(1, "synopsis", 40, 0.75)
+    ledger.record(2, "synopsis", 40, 1.0)
+    with pytest.raises(ValueError, match="spend"):
+        ledger.record(1, "synopsis", 40, 0.5)
+    assert len(ledger.rows) == 2

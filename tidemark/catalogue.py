@@ -133,6 +133,13 @@ def _(spark, d):
     return blocks.encode(load(spark, d, "customer"), EVENTS.but(bins=BinSpec.equal_width(-1000.0, 10_000.0, 44)), "c_acctbal").groupBy("bin").agg(F.count("*").alias("n"))
 
 
+@query_of("encode_quantiles_C", "WITH e AS (SELECT DISTINCT unnest(quantile_disc(c_acctbal, [0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9])) AS edge FROM customer) SELECT CAST((SELECT count(*) FROM e WHERE c_acctbal >= edge) AS INTEGER) AS bin, count(*) AS n FROM customer GROUP BY 1")
+def _(spark, d):
+    """Equal-depth bins, with customers' balances as the public sample."""
+    rows = load(spark, d, "customer")
+    return blocks.encode(rows, EVENTS.but(bins=BinSpec.quantiles(rows, "c_acctbal", 10)), "c_acctbal").groupBy("bin").agg(F.count("*").alias("n"))
+
+
 @query_of("blocks_timer_E", "SELECT CAST(floor(epoch(ts - TIMESTAMP '2024-01-01') / 86400) AS BIGINT) + 1 AS update_no, count(*) AS n FROM events GROUP BY 1")
 def _(spark, d):
     return blocks.assign_updates(load(spark, d, "events"), Timer("ts", 86400)).groupBy("update_no").agg(F.count("*").alias("n"))
@@ -770,6 +777,17 @@ def _(spark, d):
     return B.static_index(event_rows(spark, d), EVENTS)
 
 
+@query_of("static_store_E", "WITH " + Q.enc_events() + f", h AS (SELECT b.bin, count(e.id) AS n FROM (SELECT CAST(range AS INTEGER) AS bin FROM range(40)) b LEFT JOIN enc e USING (bin) GROUP BY b.bin), s AS (SELECT bin, greatest(0, n + {Q.rounded(Q.laplace('1.0::DOUBLE', 'syn', '1', '1', 'bin', 'joint', numbers=('1',)))}) AS n FROM h) SELECT s.bin, s.n AS target, least(h.n, s.n) AS reals, least(7, s.n - least(h.n, s.n)) AS dummies, greatest(0, h.n - s.n) AS waiting FROM s JOIN h USING (bin)")
+def _(spark, d):
+    """All events laid out once by the static index: the store of one owner whose data never grow."""
+    rows = event_rows(spark, d).select("bin", F.lit(True).alias("is_real"), F.col("event_id").alias("item"))
+    targets = B.static_index(rows, EVENTS).select("bin", F.col("n").alias("target"))
+    more = layout.make_dummies(layout.dummy_counts(spark, EVENTS.but(height=1, max_updates=1))).select("bin", "is_real", F.col("serial").alias("item"))
+    out = layout.fit_to_bins(rows.unionByName(more), targets, ["item"], spill=False)
+    n = lambda a, b, name: F.count_if((F.col("placed") == a) & (F.col("is_real") == b)).alias(name)
+    return targets.join(out.groupBy("bin").agg(n(True, True, "reals"), n(True, False, "dummies"), n(False, True, "waiting")), "bin", "left").fillna(0)
+
+
 # Measures
 
 _ERROR = " SELECT c, count(*) AS queries, CAST(sum(abs(answer - exact)) AS BIGINT) AS abs_error FROM {} GROUP BY c"
@@ -828,6 +846,16 @@ _secure("secure_rows_full_E", FULL)
 _secure("secure_rows_tail_E", EVENTS)
 
 
+@query_of("secure_models_E", Q.run(EVENTS) + Q.work() + " SELECT update_no, model, work * weight AS weighted FROM work, (VALUES ('two_party', 1000.0::DOUBLE), ('enclave', 2.0::DOUBLE), ('he', 100000.0::DOUBLE)) m(model, weight)")
+def _(spark, d):
+    """Cost of each update under three back-ends."""
+    costs, out = stored(event_plan(spark, d)[1], "costs"), None
+    for model in metrics.COST_MODELS:
+        one = metrics.secure_cost(costs, EVENTS.m, model).select("update_no", F.lit(model).alias("model"), "weighted")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query_of("comparators_table", "SELECT n, CAST(pow(2, q) * q * (q + 1) / 4 AS BIGINT) AS comparators FROM (SELECT n, CAST(ceil(log2(n)) AS BIGINT) AS q FROM (SELECT unnest([1, 2, 3, 8, 1000, 1024, 26099, 145920]) AS n))")
 def _(spark, d):
     return spark.createDataFrame([(n,) for n in (1, 2, 3, 8, 1000, 1024, 26099, 145920)], "n int").select("n", metrics.comparators(F.col("n")).alias("comparators"))

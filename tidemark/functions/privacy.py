@@ -39,10 +39,15 @@ class LeakLedger:
 
     SCHEMA = "update_no long, artifact string, rows long, epsilon double"
 
-    def __init__(self):
+    def __init__(self, limit: float | None = None):
+        """limit: the budget of one record, which no update's releases may pass: a block lies in one node of each level."""
         self.rows: list[tuple] = []
+        self.limit = limit
 
     def record(self, update_no: int, artifact: str, rows: int, epsilon: float = 0.0) -> None:
+        spent = epsilon + sum(r[3] for r in self.rows if r[0] == update_no)
+        if self.limit is not None and spent > self.limit + 1e-9:
+            raise ValueError(f"update {update_no} would spend {spent} of {self.limit}")
         self.rows.append((update_no, artifact, rows, float(epsilon)))
 
     def frame(self, spark: SparkSession) -> DataFrame:

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from tidemark.config import EngineConfig
 from tidemark.functions.intervals import path_nodes, root_of, subtree_nodes
-from tidemark.functions.privacy import LeakLedger, node_epsilon
+from tidemark.functions.privacy import LeakLedger, node_epsilon, total_epsilon
 from tidemark.operators import synopsis as S
 from tidemark.operators.ranks import sharded_rank
 from tidemark.plans import planner as P
@@ -31,7 +31,7 @@ class GrowingEngine:
     def __init__(self, spark: SparkSession, cfg: EngineConfig, folder: str, value: str, row_id: str, volume: int | None = None):
         """volume: rows that the buffer needs before an update; None: every upload is one."""
         self.spark, self.cfg, self.folder, self.value, self.row_id, self.volume = spark, cfg, folder.rstrip("/"), value, row_id, volume
-        self.ledger = LeakLedger()
+        self.ledger = LeakLedger(total_epsilon(cfg))
         self._load()
 
     # State
