@@ -21,7 +21,6 @@ an empty store; columns beyond doc_id and text are left out, whatever their name
 from __future__ import annotations
 
 import struct
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
