@@ -28,6 +28,12 @@ def test_sharded_rank_with_ties_keys_and_nulls(spark):
     assert len(got) == len(rows)
 
 
+def test_ranks_beside_columns_of_any_name(spark):
+    df = spark.range(50).select((F.col("id") % 3).alias("_k_"), F.col("id").alias("_at"), (-F.col("id")).alias("_number"), F.lit("x").alias("_before"))
+    got = {r._at: (r.place, r._number, r._before) for r in sharded_rank(df, ["_number"], ["_k_"], "place", chunks=4).collect()}
+    assert got == {i: (len([j for j in range(50) if j % 3 == i % 3 and j > i]), -i, "x") for i in range(50)}
+
+
 def test_cell_join(spark):
     rows = spark.range(5000).select(F.lit(1).alias("k"), F.col("id").alias("at"))
     spans = spark.createDataFrame([(1, 10, 20, "a"), (1, 1000, 3100, "b"), (2, 0, 5000, "c"), (1, 30, 30, "d")], "k int, low long, high long, name string")

@@ -25,26 +25,36 @@ def sharded_rank(df: DataFrame, order: list[Column | str], keys: list[str] | tup
     keys = list(keys)
     by = [*[F.col(k) for k in keys], *order]
     spread = (df.repartitionByRange(chunks, *by) if chunks else df.repartitionByRange(*by)).sortWithinPartitions(*by)
-    placed = numbered(spread, "_at")
+    at = _fresh(df, "_at")
+    placed = numbered(spread, at)
     if not keys:
-        return placed.select(*df.columns, F.col("_at").alias(out))
-    starts = small(stored(placed.groupBy(*[F.col(k).alias(f"_k_{k}") for k in keys]).agg(F.min("_at").alias("_start")), "rank-starts"))
+        return placed.select(*df.columns, F.col(at).alias(out))
+    start, own = _fresh(df, "_start"), {k: _fresh(df, f"_of_{k}") for k in keys}
+    starts = small(stored(placed.groupBy(*[F.col(k).alias(own[k]) for k in keys]).agg(F.min(at).alias(start)), "rank-starts"))
     same = F.lit(True)
     for k in keys:
-        same = same & F.col(k).eqNullSafe(F.col(f"_k_{k}"))
-    return placed.join(starts, same).select(*df.columns, (F.col("_at") - F.col("_start")).alias(out))
+        same = same & F.col(k).eqNullSafe(F.col(own[k]))
+    return placed.join(starts, same).select(*df.columns, (F.col(at) - F.col(start)).alias(out))
+
+
+def _fresh(df: DataFrame, name: str) -> str:
+    """A name that df has no column of."""
+    while name in df.columns:
+        name += "_"
+    return name
 
 
 def numbered(df: DataFrame, out: str) -> DataFrame:
     """Adds `out`, the row's place (from 0) in df as it stands: partition after partition. df is written once, and numbered as it is written."""
     # The number of the partition in the upper bits, that of the row in the lower 33.
-    made = stored(df.withColumn(out, F.monotonically_increasing_id()), "numbered")
-    chunk = F.shiftright(out, 33)
-    sizes = made.groupBy(chunk.alias("_chunk")).agg(F.count("*").alias("_n"))
-    before = Window.orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)  # one row for each partition
-    offsets = sizes.select("_chunk", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
-    met = made.join(F.broadcast(offsets), chunk == F.col("_chunk"))  # one row for each partition
-    return met.select(*[F.col(f"`{c}`") for c in df.columns], (F.col("_before") + F.col(out).bitwiseAND(F.lit(_INSIDE))).alias(out))
+    at, of, before, n = (_fresh(df, name) for name in ("_number", "_chunk", "_before", "_n"))
+    made = stored(df.withColumn(at, F.monotonically_increasing_id()), "numbered")
+    chunk = F.shiftright(at, 33)
+    sizes = made.groupBy(chunk.alias(of)).agg(F.count("*").alias(n))
+    earlier = Window.orderBy(of).rowsBetween(Window.unboundedPreceding, -1)  # one row for each partition
+    offsets = sizes.select(of, F.coalesce(F.sum(n).over(earlier), F.lit(0)).alias(before))
+    met = made.join(F.broadcast(offsets), chunk == F.col(of))  # one row for each partition
+    return met.select(*[F.col(f"`{c}`") for c in df.columns], (F.col(before) + F.col(at).bitwiseAND(F.lit(_INSIDE))).alias(out))
 
 
 def small(df: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
